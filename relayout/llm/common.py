@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
+from ..session import ship
+
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
@@ -57,7 +59,8 @@ def arrow_map(df: DataFrame, per_batch: Callable[..., list], inputs: list[str],
 
     A narrow map: no shuffle, memory bounded by one Arrow batch.
     """
-    kept = [f for f in df.schema.fields if f.name in keep]
+    ship(df.sparkSession)
+    kept = [df.schema[c] for c in keep]
     made = T._parse_datatype_string(outputs)
     schema = T.StructType([*kept, *made.fields])
     source = df.select(*keep, *[F.col(c) for c in inputs if c not in keep])
@@ -82,6 +85,7 @@ class _Batches:
 
 def arrow_filter(df: DataFrame, wanted: Callable[[list], list[bool]], column: str) -> DataFrame:
     """Rows whose ``column`` value passes; all other columns go through untouched, whatever their names."""
+    ship(df.sparkSession)
     at = df.columns.index(column)
 
     def run(batches):
