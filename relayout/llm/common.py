@@ -8,6 +8,7 @@ import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -83,6 +84,41 @@ class _Batches:
             )
 
 
+def arrow_groups(df: DataFrame, keys: list[str], per_group: Callable[[pa.Table], list], outputs: str) -> DataFrame:
+    """``per_group(rows of one key) -> list of output columns`` for each value of ``keys`` (longs or ints, never null).
+
+    One shuffle and a sort by key; a partition's groups go by one after the other, so memory holds one group at a time.
+    """
+    ship(df.sparkSession)
+    schema = T._parse_datatype_string(outputs)
+
+    def run(batches):
+        made = to_arrow_schema(schema)
+        pending: list[pa.RecordBatch] = []
+        last = None
+
+        def close():
+            columns = per_group(pa.Table.from_batches(pending))
+            return pa.RecordBatch.from_arrays([pa.array(x, type=f.type) for x, f in zip(columns, made, strict=True)], schema=made)
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            values = np.stack([batch.column(k).to_numpy().astype(np.int64) for k in keys])
+            cuts = [0, *(np.flatnonzero((values[:, 1:] != values[:, :-1]).any(axis=0)) + 1).tolist(), batch.num_rows]
+            for start, end in zip(cuts, cuts[1:], strict=False):
+                key = tuple(values[:, start])
+                if pending and key != last:
+                    yield close()
+                    pending = []
+                last = key
+                pending.append(batch.slice(start, end - start))
+        if pending:
+            yield close()
+
+    return df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, schema)
+
+
 def arrow_filter(df: DataFrame, wanted: Callable[[list], list[bool]], column: str) -> DataFrame:
     """Rows whose ``column`` value passes; all other columns go through untouched, whatever their names."""
     ship(df.sparkSession)
@@ -131,6 +167,10 @@ def _clear() -> None:
             target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def _mark(edges: DataFrame) -> tuple:
+    return tuple(edges.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b"))).first())
+
+
 def connected_components(edges: DataFrame, *, name: str = "links", max_rounds: int = 60) -> DataFrame:
     """(node, component) for undirected ``edges(a, b)`` of longs; component is the smallest node reachable.
 
@@ -138,7 +178,10 @@ def connected_components(edges: DataFrame, *, name: str = "links", max_rounds: i
     node after partial aggregation, and a hub's edges are joined to its one minimum, so no group is gathered in a task.
     """
     edges = stored(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct(), name=name)
+    mark = _mark(edges)
     for _ in range(max_rounds):
+        if not mark[0]:
+            break
         both = edges.union(edges.select("b", "a"))  # (node, neighbour)
         low = both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.col("node")).alias("low"))
         large = both.join(low, both.a == low.node).where("b > a").select(F.col("low").alias("a"), "b").where("a < b").distinct()
@@ -150,10 +193,9 @@ def connected_components(edges: DataFrame, *, name: str = "links", max_rounds: i
             .where("a < b")
             .distinct()
         )
-        after = stored(small, name=name)
-        changed = not after.exceptAll(edges).limit(1).isEmpty() or not edges.exceptAll(after).limit(1).isEmpty()
-        edges = after
-        if not changed:
+        edges, before = stored(small, name=name), mark
+        mark = _mark(edges)
+        if mark == before:
             break
     else:
         raise RuntimeError("components did not settle")

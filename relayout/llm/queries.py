@@ -7,7 +7,7 @@ from collections.abc import Callable
 from relayout import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, language_id, licenses, media, mixing, token_counts, toxicity
+from . import byte_bpe, language_id, licenses, media, mixing, near_duplicates, token_counts, toxicity
 from .common import documents
 
 PIECE_MODEL, BYTE_RANKS = "piece_bpe_32k.model", "byte_bpe_50k.tiktoken"
@@ -33,6 +33,10 @@ def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_report(documents(spark, sf_dir))
 
 
+def op6_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates.near_duplicates(documents(spark, sf_dir))
+
+
 def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.language_id(documents(spark, sf_dir))
 
@@ -42,8 +46,8 @@ def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_counts, op2_byte_bpe, op3_toxicity, op4_media_columns, op5_source_mixing, op7_language_id, op9_license_scan)}
+    return {f.__name__: f for f in (op1_token_counts, op2_byte_bpe, op3_toxicity, op4_media_columns, op5_source_mixing, op6_near_duplicates, op7_language_id, op9_license_scan)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_source_mixing": mixing.SQL}
+    return {"op5_source_mixing": mixing.SQL, "op6_near_duplicates": near_duplicates.SQL}
