@@ -119,6 +119,24 @@ def arrow_groups(df: DataFrame, keys: list[str], per_group: Callable[[pa.Table],
     return df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, schema)
 
 
+def in_blocks(groups: DataFrame, rows: int, weight: Column, most: int) -> DataFrame:
+    """Rows (leader, cid, ...) with block numbers i <= j and own.
+
+    A group of more than ``rows`` rows or ``most`` weight is cut into blocks, and each two blocks, also of one block with itself,
+    meet under (leader, i, j). A row goes to as many keys as its group has blocks.
+    """
+    sizes = groups.groupBy("leader").agg(F.count(F.lit(1)).alias("rows"), F.sum(weight).alias("total"))
+    parts = F.greatest(F.ceil(F.col("rows") / rows), F.ceil(F.col("total") / most)).cast("int")
+    cut = groups.join(sizes.select(F.col("leader").alias("of"), parts.alias("parts")), F.col("leader") == F.col("of"))
+    own = F.pmod(F.xxhash64("cid"), F.col("parts")).cast("int")
+    other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
+    return (
+        cut.withColumns({"own": own, "other": other})
+        .withColumns({"i": F.least("own", "other"), "j": F.greatest("own", "other")})
+        .drop("of", "parts", "other")
+    )
+
+
 def arrow_filter(df: DataFrame, wanted: Callable[[list], list[bool]], column: str) -> DataFrame:
     """Rows whose ``column`` value passes; all other columns go through untouched, whatever their names."""
     ship(df.sparkSession)

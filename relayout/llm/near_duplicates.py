@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Memo, arrow_groups, arrow_map, connected_components, stored
+from .common import Memo, arrow_groups, arrow_map, connected_components, in_blocks, stored
 
 WIDTH, LEAST, OUT_OF = 5, 75, 100
 REGISTERS, BAND = 128, 4
@@ -124,20 +124,6 @@ def sketches(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     return arrow_map(source, batch, ["raw"], "n_shingles long, set_key binary, sketch binary", keep=["doc_id"])
 
 
-def _blocked(groups: DataFrame) -> DataFrame:
-    """Rows (leader, cid, n, ...) with block numbers i <= j: groups too large for one task are cut, and each two blocks meet once."""
-    sizes = groups.groupBy("leader").agg(F.count(F.lit(1)).alias("rows"), F.sum("n").alias("total"))
-    parts = F.greatest(F.ceil(F.col("rows") / BLOCK_ROWS), F.ceil(F.col("total") / BLOCK_ELEMENTS)).cast("int")
-    cut = groups.join(sizes.select(F.col("leader").alias("of"), parts.alias("parts")), F.col("leader") == F.col("of"))
-    own = F.pmod(F.xxhash64("cid"), F.col("parts")).cast("int")
-    other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
-    return (
-        cut.withColumns({"own": own, "other": other})
-        .withColumns({"i": F.least("own", "other"), "j": F.greatest("own", "other")})
-        .drop("of", "parts", "other")
-    )
-
-
 def _likely_pairs(table, least: float, margin: float):
     """Yields (row, rows after it) of pairs whose sizes allow the threshold and whose registers make it likely.
 
@@ -249,11 +235,11 @@ def near_duplicates(
     groups = stored(members.join(shared, "band").select("leader", "cid").distinct(), name="groups")
     described = classes.select(F.col("cid").alias("class_cid"), "n", "sketch")
     known = groups.join(described, F.col("cid") == F.col("class_cid")).drop("class_cid")
-    likely = stored(arrow_groups(_blocked(known), ["leader", "i", "j"], _Promising(least / out_of, margin), "leader long, cid long").distinct(), name="likely")
+    likely = stored(arrow_groups(in_blocks(known, BLOCK_ROWS, F.col("n"), BLOCK_ELEMENTS), ["leader", "i", "j"], _Promising(least / out_of, margin), "leader long, cid long").distinct(), name="likely")
 
     sets = _sets(likely, classes, docs, id_col, text_col, width)
     full = likely.join(described, F.col("cid") == F.col("class_cid")).drop("class_cid")
-    full = _blocked(full).join(sets, F.col("cid") == F.col("set_cid")).drop("set_cid")
+    full = in_blocks(full, BLOCK_ROWS, F.col("n"), BLOCK_ELEMENTS).join(sets, F.col("cid") == F.col("set_cid")).drop("set_cid")
     links = arrow_groups(full, ["leader", "i", "j"], _Linked(least, out_of, margin), "a long, b long")
     components = connected_components(links)
 

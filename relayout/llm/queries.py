@@ -7,7 +7,7 @@ from collections.abc import Callable
 from relayout import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, language_id, licenses, media, mixing, near_duplicates, token_counts, toxicity
+from . import byte_bpe, embedding_duplicates, language_id, licenses, media, mixing, near_duplicates, token_counts, toxicity
 from .common import documents
 
 PIECE_MODEL, BYTE_RANKS = "piece_bpe_32k.model", "byte_bpe_50k.tiktoken"
@@ -45,9 +45,13 @@ def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.license_scan(documents(spark, sf_dir))
 
 
+def op10_embedding_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_duplicates.embedding_duplicates(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_counts, op2_byte_bpe, op3_toxicity, op4_media_columns, op5_source_mixing, op6_near_duplicates, op7_language_id, op9_license_scan)}
+    return {f.__name__: f for f in (op1_token_counts, op2_byte_bpe, op3_toxicity, op4_media_columns, op5_source_mixing, op6_near_duplicates, op7_language_id, op9_license_scan, op10_embedding_duplicates)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_source_mixing": mixing.SQL, "op6_near_duplicates": near_duplicates.SQL}
+    return {"op5_source_mixing": mixing.SQL, "op6_near_duplicates": near_duplicates.SQL, "op10_embedding_duplicates": embedding_duplicates.SQL}
