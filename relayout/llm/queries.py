@@ -7,7 +7,7 @@ from collections.abc import Callable
 from relayout import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, embedding_duplicates, language_id, licenses, media, mixing, near_duplicates, token_counts, toxicity
+from . import byte_bpe, embedding_duplicates, language_id, language_model, licenses, media, mixing, near_duplicates, token_counts, toxicity
 from .common import documents
 
 PIECE_MODEL, BYTE_RANKS = "piece_bpe_32k.model", "byte_bpe_50k.tiktoken"
@@ -41,6 +41,10 @@ def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.language_id(documents(spark, sf_dir))
 
 
+def op8_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_model.language_model_scores(documents(spark, sf_dir))
+
+
 def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.license_scan(documents(spark, sf_dir))
 
@@ -50,7 +54,7 @@ def op10_embedding_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_counts, op2_byte_bpe, op3_toxicity, op4_media_columns, op5_source_mixing, op6_near_duplicates, op7_language_id, op9_license_scan, op10_embedding_duplicates)}
+    return {f.__name__: f for f in (op1_token_counts, op2_byte_bpe, op3_toxicity, op4_media_columns, op5_source_mixing, op6_near_duplicates, op7_language_id, op8_language_model, op9_license_scan, op10_embedding_duplicates)}
 
 
 def oracle_sql() -> dict[str, str]:
