@@ -53,8 +53,14 @@ def op10_embedding_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embedding_duplicates.embedding_duplicates(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline  # it takes its stages from this subpackage
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_counts, op2_byte_bpe, op3_toxicity, op4_media_columns, op5_source_mixing, op6_near_duplicates, op7_language_id, op8_language_model, op9_license_scan, op10_embedding_duplicates)}
+    return {f.__name__: f for f in (op1_token_counts, op2_byte_bpe, op3_toxicity, op4_media_columns, op5_source_mixing, op6_near_duplicates, op7_language_id, op8_language_model, op9_license_scan, op10_embedding_duplicates, pipeline)}
 
 
 def oracle_sql() -> dict[str, str]:
