@@ -5,7 +5,7 @@ from __future__ import annotations
 import importlib
 from collections.abc import Callable
 
-MODULES: list[str] = []
+MODULES = ["graph_queries", "layer_queries"]
 REGISTERED: dict[str, Callable] = {}
 ORACLES: dict[str, str] = {}
 
