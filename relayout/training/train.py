@@ -225,10 +225,11 @@ def _parallel_step(edges, features, labels, group, weights, activation):
         return pd.concat(rows)
 
     y = F.when(F.col("split") == "train", F.coalesce("y", F.lit(-1))).otherwise(-1)
+    group = group.select(F.col("batch_id").alias("batch"), "vid")
     nodes = group.join(features.withColumnRenamed("vid", "f_vid"), F.col("vid") == F.col("f_vid")).join(labels.select(F.col("vid").alias("y_vid"), y.cast("int").alias("y")), F.col("vid") == F.col("y_vid"), "left")
-    nodes = nodes.select("batch_id", "vid", "h", F.coalesce("y", F.lit(-1)).alias("y"))
-    links = sampling.induced_batches(edges, group)
-    made = nodes.groupBy("batch_id").cogroup(links.groupBy("batch_id")).applyInPandas(one, "layer int, i int, j int, val double")
+    nodes = nodes.select("batch", "vid", "h", F.coalesce("y", F.lit(-1)).alias("y"))
+    links = sampling.induced_batches(edges, group.withColumnRenamed("batch", "batch_id")).select(F.col("batch_id").alias("batch_e"), "src", "dst", "w")
+    made = nodes.groupBy("batch").cogroup(links.groupBy("batch_e")).applyInPandas(one, "layer int, i int, j int, val double")
     rows = made.groupBy("layer", "i", "j").agg(F.avg("val").alias("val")).collect()
     if not rows:
         return None, 0.0
