@@ -5,7 +5,7 @@ from __future__ import annotations
 import importlib
 from collections.abc import Callable
 
-MODULES = ["graph_queries", "layer_queries", "plan_queries", "sample_queries"]
+MODULES = ["graph_queries", "layer_queries", "plan_queries", "sample_queries", "relational_queries", "stream_queries"]
 REGISTERED: dict[str, Callable] = {}
 ORACLES: dict[str, str] = {}
 
