@@ -37,7 +37,8 @@ def sparse_product_grid(cells: DataFrame, grid: DataFrame, *, agg: str = "sum")
     """The same on a grid: each cell joins its panel's edges with its slice. Both sides are dealt by cell, and stay there."""
     columns = columns_of(grid)
     made = [AGGREGATES[agg](F.col("w") * F.col(c)).alias(c) for c in columns]
-    met = grid.join(cells.select(F.col("cell").alias("cell_e"), "src", "dst", "w"), (F.col("cell") == F.col("cell_e")) & (F.col("vid") == F.col("src")))
+    dealt = cells.select(F.col("cell").alias("cell_e"), "src", "dst", "w").hint("merge")  # a broadcast would lose where the rows are
+    met = grid.join(dealt, (F.col("cell") == F.col("cell_e")) & (F.col("vid") == F.col("src")))
     return met.groupBy("cell", "slice", "dst").agg(*made).withColumnRenamed("dst", "vid")
 
 

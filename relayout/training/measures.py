@@ -13,9 +13,15 @@ def geometric_mean(df: DataFrame, column: str, *keys: str) -> DataFrame:
 
 
 def exchanges(df: DataFrame) -> int:
-    """Exchanges in the plan before it runs; broadcasts do not count."""
-    plan = df._jdf.queryExecution().executedPlan().toString()
-    return len(re.findall(r"(?<!Broadcast)(?<!Reused)Exchange (?:hash|range|Single|Round|shufflepartition)", plan))
+    """Exchanges in the plan before it runs; broadcasts and what kept frames took to make do not count."""
+    found, kept = 0, None
+    for line in df._jdf.queryExecution().executedPlan().toString().splitlines():
+        depth = len(line) - len(line.lstrip(" +-:*()0123456789"))
+        if kept is not None and depth > kept:
+            continue
+        kept = depth if re.match(r"[ +\-:]*InMemoryRelation", line) else None
+        found += bool(re.match(r"[ +\-:*()0-9]*Exchange ", line))
+    return found
 
 
 def largest_difference(a: DataFrame, b: DataFrame) -> float:
