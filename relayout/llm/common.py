@@ -79,7 +79,7 @@ class _Batches:
             columns = self.per_batch(*(batch.column(c).to_pylist() for c in self.inputs))
             yield pa.RecordBatch.from_arrays(
                 [batch.column(c).cast(schema.field(i).type) for i, c in enumerate(self.keep)]
-                + [pa.array(x, type=schema.field(n + i).type) for i, x in enumerate(columns)],
+                + [x.cast(schema.field(n + i).type) if isinstance(x, pa.Array) else pa.array(x, type=schema.field(n + i).type) for i, x in enumerate(columns)],
                 schema=schema,
             )
 

@@ -20,6 +20,7 @@ the id and the text are read.
 from __future__ import annotations
 
 from collections import Counter
+from itertools import compress, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -35,8 +36,8 @@ SLOTS = 1 << SLOT_BITS
 GATES, STEPS = 32, 33
 #: Words that go along with the scoring, sampled tokens for the weights, words of a worker's memo, texts scored at a time.
 FREQUENT, SAMPLE, MEMO, TOGETHER = 400_000, 40_000, 600_000, 500
-#: Least count of a frequent word; share of the text's own words at first, and what of the shares is dealt anew after each word.
-LEAST, OWN, RENEWED = 4, 0.05, 0.01
+#: Least count of a frequent word; share of the text's own words at first and after a word that is new in it, and what it gives back.
+LEAST, OWN, RENEWED = 4, 0.0005, 0.01
 CHUNKS = 64
 PRIME = 0x100000001B3
 A, B, C = (np.uint32(x) for x in (0x9E3779B1, 0x85EBCA6B, 0xC2B2AE35))
@@ -164,12 +165,24 @@ class BitMixer:
                 np.clip(self.refined, 1e-4, 1 - 1e-4, out=self.refined)
 
     def log10(self, words: list[bytes]) -> np.ndarray:
-        """log10 of each word's probability, its blank included."""
+        """log10 of each word's probability, its blank included; single precision, one context after the other."""
         flat = Flat(words)
-        total = np.zeros(len(flat.bytes))
+        plain, trusted = (self.weights[:, k * CONTEXTS : (k + 1) * CONTEXTS].T.astype(np.float32).copy() for k in (0, 1))
+        constant = (0.3 * self.weights[:, -1]).astype(np.float32)
+        refined = self.refined.astype(np.float32).ravel()
+        total = np.zeros(len(flat.bytes), dtype=np.float32)
         for k in range(8):
-            final = self.mix(self.inputs(flat.slots(k)), flat.gate(k))[0]
-            total += np.log10(np.where(flat.bit(k) == 1, final, 1 - final))
+            gate = flat.gate(k)
+            mixed = constant[gate]
+            for i, slot in enumerate(flat.slots(k)):
+                mixed += self.tables[0][i][slot] * (plain[i][gate] + trusted[i][gate] * self.tables[1][i][slot])
+            at = np.clip(mixed, -7.999, 7.999) * np.float32((STEPS - 1) / 16) + np.float32((STEPS - 1) / 2)
+            low = at.astype(np.int32)
+            place = gate * STEPS + low
+            after = refined[place]
+            after += (refined[place + 1] - after) * (at - low)
+            p = np.clip(np.float32(0.5) / (1 + np.exp(-np.clip(mixed, -13.8, 13.8))) + np.float32(0.5) * after, 1e-7, 1 - 1e-7)
+            total += np.log10(np.where(flat.bit(k) == 1, p, 1 - p))
         return np.bincount(flat.word, weights=total, minlength=len(words))
 
 
@@ -205,42 +218,49 @@ class LanguageModel:
 
     def adapted(self, words: list[bytes], values: list[float]) -> float:
         """log10 of the words' probability, mixed with the text's own words so far."""
+        if len(set(words)) == len(words):
+            return sum(values) + len(words) * float(np.log10(1 - OWN))
         seen: dict[bytes, int] = {}
-        own, factors, total = OWN, [], 0.0
-        for t, (word, value) in enumerate(zip(words, values, strict=True)):
-            times = seen.get(word, 0)
+        count_of, own, factors, total = seen.get, OWN, [], 0.0
+        for t, (word, value) in enumerate(zip(words, values, strict=True), 1):
+            times = count_of(word, 0)
             seen[word] = times + 1
             if times:
-                repeated = own * times / (t + 1)
+                repeated = own * times / t
                 p = repeated + (1 - own) * 10.0**value
                 factors.append(p)
-                own = repeated / p
+                own = repeated / p * (1 - RENEWED) + OWN
             else:
                 factors.append(1 - own)
                 total += value
-                own = 0.0
-            own += RENEWED * (OWN - own) if own < OWN else -RENEWED * own
-            own = min(own, 0.999)
-        return total + (float(np.log10(factors).sum()) if factors else 0.0)
+                own = OWN
+        return total + float(np.log10(factors).sum())
 
-    def score(self, texts: list[bytes | None]) -> list[tuple]:
-        """(tokens, score, base score of the frequent words and the end, how many of those are known, rare words) of each text.
+    def score(self, texts: list[bytes | None]) -> list:
+        """Columns: tokens, score, base score of the frequent words and the end, how many of those are known, rare words.
 
         Rare words are (word, times, log10 of what its spelling alone gives); a count that is found for one adds to both scores.
         """
-        out = []
+        sizes, scores, bases, known = [], [], [], []
+        listed, times, spelled, ends = [], [], [], [0]
+        count_of, end = self.frequent.get, float(np.log10(self.end))
         for start in range(0, len(texts), TOGETHER):
             spoken = [tokens(t) for t in texts[start : start + TOGETHER]]
             memo = self.know(set().union(*spoken))
             for words in spoken:
-                rare = Counter(w for w in words if w not in self.frequent)
-                common = len(words) - sum(rare.values())
-                counts = np.fromiter((self.frequent[w] for w in words if w in self.frequent), dtype=np.float64, count=common)
-                base = float(np.log10(counts + 1).sum() + np.log10(self.texts + 1))
-                value = self.adapted(words, [memo[w] for w in words]) + float(np.log10(self.end))
-                listed = [{"word": w, "times": n, "spelled": memo[w]} for w, n in rare.items()]
-                out.append((len(words) + 1, value, base, common + (self.texts > 0), listed))
-        return out
+                counts = np.fromiter(map(count_of, words, repeat(0)), dtype=np.int64, count=len(words))
+                some = counts > 0
+                rare = Counter(compress(words, (~some).tolist()))
+                sizes.append(len(words) + 1)
+                scores.append(self.adapted(words, list(map(memo.__getitem__, words))) + end)
+                bases.append(float(np.log10(counts[some] + 1).sum() + np.log10(self.texts + 1)))
+                known.append(int(some.sum()) + (self.texts > 0))
+                listed += rare
+                times += rare.values()
+                spelled += map(memo.__getitem__, rare)
+                ends.append(len(listed))
+        rows = pa.StructArray.from_arrays([pa.array(listed, pa.binary()), pa.array(times, pa.int32()), pa.array(spelled, pa.float64())], names=["word", "times", "spelled"])
+        return [sizes, scores, bases, known, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), rows)]
 
 
 def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -332,7 +352,7 @@ def language_model_scores(docs: DataFrame, *, modulus: int = 7, remainder: int =
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def batch(texts):
-        return list(zip(*shared.value.score(texts))) or [[]] * 5
+        return shared.value.score(texts)
 
     source = docs.select(
         F.col(id_col).alias("doc_id"), spare.alias("held_out"), F.coalesce(F.octet_length(text_col), F.lit(0)).alias("n_bytes"), F.col(text_col).cast("binary").alias("raw")
