@@ -1,8 +1,8 @@
 """License scans by ordered signature rules over word sequences.
 
 A rule is a label, a priority, keywords and a pattern over the text's words joined by blanks. Rules are tried only where one
-of their keywords occurs. Detections are intervals of words; one that lies inside another of higher priority, or of the same
-priority and greater length, is suppressed. The rules come from a table of licenses and the phrasings in which they are named.
+of their keywords occurs. Detections are intervals of words; one that lies inside another of a higher tier, or of its own tier and greater
+length or, at equal length, higher priority, is suppressed. The rules come from a table of licenses and the phrasings in which they are named.
 
 Defined results: null and empty texts have no words, no labels and score 0; whole texts are scanned, whatever their length;
 equal texts have equal results; an empty table gives an empty result. Only the id and the text are read.
@@ -94,6 +94,11 @@ class Rule:
     keyword: str
     pattern: str
 
+    @property
+    def tier(self) -> int:
+        """Fixed phrases, then rules with versions or share terms, then bare names and wordings."""
+        return 2 if self.priority >= 1000 else int(self.priority >= 600)
+
 
 def rules() -> list[Rule]:
     """All rules, highest priority first: versions before bare names, whole phrasings before short ones."""
@@ -143,7 +148,7 @@ class Scanner:
         found = [
             (m.start(), m.end(), rule) for rule, pattern in self.rules if rule.keyword.encode() in present for m in pattern.finditer(line)
         ]
-        found.sort(key=lambda d: (-d[2].priority, d[0] - d[1], d[0]))
+        found.sort(key=lambda d: (-d[2].tier, d[0] - d[1], -d[2].priority, d[0]))
         kept: list[tuple[int, int, Rule]] = []
         starts: list[int] = []  # of kept intervals, sorted; reach[i]: the furthest end among the first i + 1
         reach: list[int] = []
