@@ -32,18 +32,23 @@ def split_of(vid: Column) -> Column:
     return F.when(place < 6, "train").when(place < 8, "valid").otherwise("test")
 
 
-def gram_bucket(gram: Column, buckets: int) -> Column:
-    code = lambda k: F.ascii(F.substring(gram, k + 1, 1)).cast("long")
-    return ((code(0) * 29791 + code(1) * 961 + code(2) * 31 + code(3)) % buckets).cast("int")
+def gram_buckets(text: Column, buckets: int) -> Column:
+    """Buckets of all letter 4-grams of a text. The text is cut into letters once: a substring at a place counts from the start."""
+    codes = F.transform(F.split(text, ""), lambda c: F.ascii(c).cast("long"))
+    at = lambda c, i: F.get(c, i)
+
+    def bucket(c):
+        one = lambda i: ((at(c, i) * 29791 + at(c, i + 1) * 961 + at(c, i + 2) * 31 + at(c, i + 3)) % buckets).cast("int")
+        return F.transform(F.sequence(F.lit(0), F.length(text) - GRAM), one)
+
+    # the codes are made once a text: they are the one element of an array that a lambda goes over
+    return F.when(F.length(text) >= GRAM, F.flatten(F.transform(F.array(codes), bucket))).otherwise(F.array().cast("array<int>"))
 
 
 def gram_counts(docs: DataFrame, buckets: int = BUCKETS) -> DataFrame:
-    """(vid, fid, n): hashed letter 4-grams of each text; counted per text before anything is shuffled."""
-    gram = lambda i: F.substring(F.col("text"), i, GRAM)
-    grams = F.when(F.length("text") >= GRAM, F.transform(F.sequence(F.lit(1), F.length("text") - GRAM + 1), gram)).otherwise(F.array().cast("array<string>"))
+    """(vid, fid, n): hashed letter 4-grams of each text; counted in each task before anything is shuffled."""
     return (
-        docs.select(F.col("doc_id").alias("vid"), F.explode(grams).alias("gram"))
-        .select("vid", gram_bucket(F.col("gram"), buckets).alias("fid"))
+        docs.select(F.col("doc_id").alias("vid"), F.explode(gram_buckets(F.col("text"), buckets)).alias("fid"))
         .groupBy("vid", "fid")
         .agg(F.count(F.lit(1)).alias("n"))
     )
