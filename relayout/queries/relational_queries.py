@@ -169,11 +169,14 @@ def _nations(spark, sf_dir):
     )
 
 
-N = F.count(F.lit(1)).alias("n")
-query(f"SELECT region, segment, count(*) AS n FROM ({NATIONS}) GROUP BY CUBE (region, segment)", "agg_cube")(lambda s, d: _nations(s, d).cube("region", "segment").agg(N))
-query(f"SELECT region, nation, count(*) AS n FROM ({NATIONS}) GROUP BY ROLLUP (region, nation)", "agg_rollup")(lambda s, d: _nations(s, d).rollup("region", "nation").agg(N))
+def rows():
+    return F.count(F.lit(1)).alias("n")
+
+
+query(f"SELECT region, segment, count(*) AS n FROM ({NATIONS}) GROUP BY CUBE (region, segment)", "agg_cube")(lambda s, d: _nations(s, d).cube("region", "segment").agg(rows()))
+query(f"SELECT region, nation, count(*) AS n FROM ({NATIONS}) GROUP BY ROLLUP (region, nation)", "agg_rollup")(lambda s, d: _nations(s, d).rollup("region", "nation").agg(rows()))
 query(f"SELECT region, segment, count(*) AS n FROM ({NATIONS}) GROUP BY GROUPING SETS ((region), (segment))", "agg_grouping_sets")(
-    lambda s, d: _nations(s, d).groupingSets([["region"], ["segment"]], "region", "segment").agg(N)
+    lambda s, d: _nations(s, d).groupingSets([["region"], ["segment"]], "region", "segment").agg(rows())
 )
 
 
@@ -205,7 +208,7 @@ SHARED = "SELECT a.l_partkey AS src, b.l_partkey AS dst, count(*) AS n FROM line
 def win_rank_neighbours(spark, sf_dir):
     items = table(spark, sf_dir, "lineitem")
     other = items.select("l_orderkey", F.col("l_partkey").alias("dst"))
-    pairs = items.select("l_orderkey", F.col("l_partkey").alias("src")).join(other, "l_orderkey").where("src <> dst").groupBy("src", "dst").agg(N)
+    pairs = items.select("l_orderkey", F.col("l_partkey").alias("src")).join(other, "l_orderkey").where("src <> dst").groupBy("src", "dst").agg(rows())
     w = Window.partitionBy("src").orderBy(F.desc("n"))
     numbered = pairs.withColumns({"place": F.row_number().over(Window.partitionBy("src").orderBy(F.desc("n"), "dst")), "rnk": F.rank().over(w), "dense": F.dense_rank().over(w)})
     return numbered.where("place <= 3")
@@ -290,7 +293,7 @@ def set_except_all(spark, sf_dir):
 
 @query("SELECT lang, substr(text, 1, 4) AS gram, count(*) AS n FROM documents GROUP BY 1, 2")
 def str_4grams(spark, sf_dir):
-    return table(spark, sf_dir, "documents").groupBy("lang", F.substring("text", 1, 4).alias("gram")).agg(N)
+    return table(spark, sf_dir, "documents").groupBy("lang", F.substring("text", 1, 4).alias("gram")).agg(rows())
 
 
 query(LINKS, "str_href")(graphs.page_links)
@@ -298,7 +301,7 @@ query(LINKS, "str_href")(graphs.page_links)
 
 @query("SELECT regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, count(*) AS n FROM pages GROUP BY 1")
 def str_url_host(spark, sf_dir):
-    return table(spark, sf_dir, "pages").groupBy(F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1).alias("host")).agg(N)
+    return table(spark, sf_dir, "pages").groupBy(F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1).alias("host")).agg(rows())
 
 
 @query("SELECT doc_id, len(string_split(text, chr(10))) AS n FROM documents")
@@ -308,7 +311,7 @@ def str_lines(spark, sf_dir):
 
 @query("SELECT date_trunc('month', o_orderdate)::TIMESTAMP AS month, count(*) AS n FROM orders GROUP BY 1")
 def date_buckets(spark, sf_dir):
-    return table(spark, sf_dir, "orders").groupBy(F.date_trunc("month", F.col("o_orderdate").cast("timestamp_ntz")).cast("timestamp_ntz").alias("month")).agg(N)
+    return table(spark, sf_dir, "orders").groupBy(F.date_trunc("month", F.col("o_orderdate").cast("timestamp_ntz")).cast("timestamp_ntz").alias("month")).agg(rows())
 
 
 @query("SELECT vec_id, round(exp(embedding[1]::DOUBLE) / list_sum(list_transform(embedding, lambda x : exp(x::DOUBLE))), 9) AS first FROM embeddings")
