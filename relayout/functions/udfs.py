@@ -8,11 +8,18 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..session import ship
 
+# Types as objects: text would need a session when this module is imported.
+VECTOR = T.ArrayType(T.DoubleType())
+WHOLE, TEXT = T.IntegerType(), T.StringType()
+GRAM = T.StructType([T.StructField("position", WHOLE), T.StructField("gram", TEXT)])
+STEP = T.StructType([T.StructField(n, t) for n, t in (("step", WHOLE), ("kind", TEXT), ("phase", TEXT), ("layer", WHOLE), ("width", WHOLE), ("layout", TEXT))])
 
-@F.pandas_udf("array<double>")
+
+@F.pandas_udf(VECTOR)
 def softmax(rows: pd.Series) -> pd.Series:
     """Stable softmax of each array."""
 
@@ -23,13 +30,13 @@ def softmax(rows: pd.Series) -> pd.Series:
     return rows.map(one)
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(VECTOR)
 def vec_sum(rows: pd.Series) -> list[float]:
     """Sum of arrays of equal length in a group."""
     return np.sum(np.stack(rows.to_numpy()), axis=0).tolist() if len(rows) else []
 
 
-@F.udtf(returnType="position int, gram string")
+@F.udtf(returnType=GRAM)
 class Ngrams:
     """The n-grams of a text's letters with their places."""
 
@@ -38,7 +45,7 @@ class Ngrams:
             yield i, text[i : i + n]
 
 
-@F.udtf(returnType="step int, kind string, phase string, layer int, width int, layout string")
+@F.udtf(returnType=STEP)
 class OrderSteps:
     """The step list of an order for two layers of given widths."""
 
