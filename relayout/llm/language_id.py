@@ -29,9 +29,9 @@ FAMILIES = {
     "turkic": ["tr", "az", "kk", "uz"],
 }
 FAMILY_OF = {code: family for family, codes in FAMILIES.items() for code in codes}
-DIMENSIONS, BLOCK = 8192, 1 << 20
+DIMENSIONS, BLOCK = 4096, 1 << 20
 #: Rows of the labelled sample: in all, and for each language its share of that.
-SAMPLE_ROWS = 2800
+SAMPLE_ROWS = 2000
 UNDETERMINED = "und"
 
 
@@ -46,9 +46,9 @@ def features(text: str) -> np.ndarray:
     for at in range(0, len(raw), BLOCK):
         b = raw[at : at + BLOCK + 2].astype(np.uint32)
         pair = b[:-1] << np.uint32(8) | b[1:]
-        codes = [pair * np.uint32(2654435761) >> np.uint32(19)]
+        codes = [pair * np.uint32(2654435761) >> np.uint32(20)]
         if len(b) > 2:
-            codes.append((pair[:-1] << np.uint32(8) | b[2:]) * np.uint32(2246822519) >> np.uint32(19))
+            codes.append((pair[:-1] << np.uint32(8) | b[2:]) * np.uint32(2246822519) >> np.uint32(20))
         for c in codes:
             counts += np.bincount(c, minlength=DIMENSIONS)
     root = np.sqrt(counts)
@@ -60,19 +60,19 @@ class LinearMachine:
 
     def __init__(self, x: np.ndarray, first: np.ndarray, *, penalty: float = 8.0, rounds: int = 12, seed: int = 3):
         y = np.where(first, 1.0, -1.0)
-        x = np.hstack([x, np.ones((len(x), 1), dtype=x.dtype)])
-        norm = np.einsum("ij,ij->i", x, x)
-        w, alpha = np.zeros(x.shape[1], dtype=np.float64), np.zeros(len(x))
+        norm = np.einsum("ij,ij->i", x, x) + 1  # a constant input of one is the bias
+        w, b, alpha = np.zeros(x.shape[1]), 0.0, np.zeros(len(x))
         limit = penalty * np.where(first, 0.5 / max(first.mean(), 1e-9), 0.5 / max(1 - first.mean(), 1e-9))
         order = np.random.default_rng(seed)
         for _ in range(rounds):
             for i in order.permutation(len(x)):
-                step = np.clip(alpha[i] + (1 - y[i] * (x[i] @ w)) / norm[i], 0, limit[i]) - alpha[i]
+                step = min(max(alpha[i] + (1 - y[i] * (x[i] @ w + b)) / norm[i], 0), limit[i]) - alpha[i]
                 if step:
                     alpha[i] += step
                     w += step * y[i] * x[i]
-        self.w, self.b = w[:-1].astype(np.float32), float(w[-1])
-        margin = y * (x @ w)
+                    b += step * y[i]
+        self.w, self.b = w.astype(np.float32), float(b)
+        margin = y * (x @ self.w + b)
         self.scale = min((1.0, 2.0, 4.0, 8.0), key=lambda k: np.logaddexp(0, -k * margin).mean())
 
 
@@ -141,17 +141,20 @@ def fit(docs: DataFrame, *, labelled: Column | None = None, id_col: str = "doc_i
         at = [np.flatnonzero(x).astype(np.int32) for x in found]
         return [at, [x[i] for x, i in zip(found, at, strict=True)]]
 
-    taken: dict[str, list] = {}
-    sample = arrow_map(chosen, batch, ["text"], "at array<int>, value array<float>", keep=["lang", "place", "id"]).toArrow()
-    for lang, at_place, own, at, value in sorted(zip(*(sample.column(c).to_pylist() for c in ("lang", "place", "id", "at", "value")), strict=True), key=lambda r: (r[0], r[1], r[2] is None, r[2] or 0)):
-        if len(mine := taken.setdefault(lang, [])) < each:
-            mine.append((at, value))
-    x = np.zeros((sum(map(len, taken.values())), DIMENSIONS), dtype=np.float32)
+    sample = arrow_map(chosen, batch, ["text"], "at array<int>, value array<float>", keep=["lang", "place", "id"]).toArrow().combine_chunks()
+    head = list(zip(*(sample.column(c).to_pylist() for c in ("lang", "place", "id")), range(sample.num_rows), strict=True))
+    order: dict[str, list[int]] = {}
+    for lang, _, _, row in sorted(head, key=lambda r: (r[0], r[1], r[2] is None, r[2] or 0)):
+        if len(mine := order.setdefault(lang, [])) < each:
+            mine.append(row)
+    x = np.zeros((sum(map(len, order.values())), DIMENSIONS), dtype=np.float32)
     labels = []
-    for lang, vectors in sorted(taken.items()):
-        for at, value in vectors:
-            x[len(labels), at] = value
+    at, value = sample.column("at"), sample.column("value")
+    for lang, rows_of in sorted(order.items()):
+        for row in rows_of:
+            x[len(labels), at[row].values.to_numpy()] = value[row].values.to_numpy()
             labels.append(lang)
+    del sample, at, value
     return LanguageModel(x, labels)
 
 
