@@ -6,6 +6,7 @@ import atexit
 import contextlib
 import tempfile
 import uuid
+import weakref
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -35,15 +36,36 @@ def held_out(doc_id: Column, modulus: int, remainder: int) -> Column:
 class Memo(dict):
     """Pure function memo of bounded size: ``memo[key]`` computes missing values, long keys are not kept.
 
-    Two generations of half the limit each: what was not asked for during a whole generation is forgotten.
+    Two generations of half the limit each: what was not asked for during a whole generation is forgotten. Python workers live on
+    from stage to stage; when another operator's memos come into use, those of the one before are emptied.
     """
 
+    in_use: str = ""
+    known: weakref.WeakSet = weakref.WeakSet()
+
     def __init__(self, compute: Callable, limit: int = 1_000_000, longest: int = 48):
         super().__init__()
         self.compute, self.half, self.longest = compute, limit // 2, longest
         self.older: dict = {}
+        self.owner = compute.__module__
+        Memo.known.add(self)
+
+    def __hash__(self):
+        return id(self)
+
+    def __eq__(self, other):
+        return self is other
+
+    def come_into_use(self) -> None:
+        for memo in list(Memo.known):
+            if memo.owner != self.owner:
+                memo.clear()
+                memo.older = {}
+        Memo.in_use = self.owner
 
     def __missing__(self, key):
+        if Memo.in_use != self.owner:
+            self.come_into_use()
         value = self.older.get(key)
         if value is None:
             value = self.compute(key)

@@ -44,7 +44,7 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-_hash_of = Memo(xxhash.xxh3_64_intdigest, 600_000)
+_hash_of = Memo(xxhash.xxh3_64_intdigest, 400_000)
 
 
 def shingle_set(text: bytes | None, width: int = WIDTH) -> np.ndarray:

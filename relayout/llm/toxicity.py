@@ -58,7 +58,7 @@ class LexiconAutomaton:
             self.ends[node].append(index)
         self.alphabet = frozenset(c for kids in self.children for c in kids)
         self.reset()
-        self.memo = Memo(self.match, 600_000)
+        self.memo = Memo(self.match, 300_000)
 
     def reset(self) -> None:
         self.number: dict[frozenset, int] = {}
