@@ -23,6 +23,10 @@ EDGES = """SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst, 1.0::DOUBLE A
 LINES = """SELECT id, line FROM (SELECT id, line, count(*) OVER (PARTITION BY line) AS uses FROM
   (SELECT DISTINCT doc_id AS id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 40) WHERE uses BETWEEN 2 AND 50"""
 OVERLAP = f"SELECT DISTINCT a.id AS src, b.id AS dst, 1.0::DOUBLE AS w FROM ({LINES}) a JOIN ({LINES}) b ON a.line = b.line WHERE a.id <> b.id"
+#: The same with every line of two documents or more.
+WHOLE_LINES = """SELECT id, line FROM (SELECT id, line, count(*) OVER (PARTITION BY line) AS uses FROM
+  (SELECT DISTINCT doc_id AS id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 40) WHERE uses > 1"""
+WHOLE_OVERLAP = f"SELECT DISTINCT a.id AS src, b.id AS dst, 1.0::DOUBLE AS w FROM ({WHOLE_LINES}) a JOIN ({WHOLE_LINES}) b ON a.line = b.line WHERE a.id <> b.id"
 LINKS = "SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS target FROM pages"
 
 

@@ -8,12 +8,15 @@ from ..operators import normalize
 from ..sources import features, graphs
 from ..sources.tables import table
 from . import query
-from .common import EDGES, LINES, LINKS, OVERLAP, parts
+from .common import EDGES, LINES, LINKS, OVERLAP, WHOLE_LINES, WHOLE_OVERLAP, parts
 
 query(EDGES, "graph_copurchase")(graphs.copurchase)
 query(OVERLAP, "graph_overlap")(graphs.overlap)
 query(f"SELECT * FROM ({OVERLAP}) WHERE src > dst", "graph_citation")(graphs.citation)
 query(f"SELECT * FROM ({OVERLAP}) WHERE src IN (SELECT doc_id FROM labels) AND dst IN (SELECT doc_id FROM labels)", "graph_labelled_overlap")(graphs.labelled_overlap)
+query(WHOLE_OVERLAP, "graph_overlap_whole")(lambda s, d: graphs.overlap(s, d, most=None))
+query(f"SELECT * FROM ({WHOLE_OVERLAP}) WHERE src > dst", "graph_citation_whole")(lambda s, d: graphs.citation(s, d, most=None))
+query(f"SELECT * FROM ({WHOLE_OVERLAP}) WHERE src IN (SELECT doc_id FROM labels) AND dst IN (SELECT doc_id FROM labels)", "graph_labelled_overlap_whole")(lambda s, d: graphs.labelled_overlap(s, d, most=None))
 query(
     f"""WITH links AS ({LINKS}), ids AS (SELECT target, row_number() OVER (ORDER BY target) - 1 + (SELECT max(page_id) + 1 FROM pages) AS dst FROM (SELECT DISTINCT target FROM links))
 SELECT DISTINCT page_id AS src, dst, 1.0::DOUBLE AS w FROM links JOIN ids USING (target)""",
@@ -108,6 +111,11 @@ def shared_lines(spark, sf_dir):
     return graphs.document_lines(spark, sf_dir).groupBy(F.col("id").alias("vid")).agg(F.count(F.lit(1)).alias("n_lines"))
 
 
+@query(f"SELECT id AS vid, count(*) AS n_lines FROM ({WHOLE_LINES}) GROUP BY id")
+def shared_lines_whole(spark, sf_dir):
+    return graphs.document_lines(spark, sf_dir, most=None).groupBy(F.col("id").alias("vid")).agg(F.count(F.lit(1)).alias("n_lines"))
+
+
 @query("SELECT doc_id AS vid, quality AS y, CASE WHEN doc_id * 48271 % 10 < 6 THEN 'train' WHEN doc_id * 48271 % 10 < 8 THEN 'valid' ELSE 'test' END AS split FROM labels")
 def vertex_labels(spark, sf_dir):
     return table(spark, sf_dir, "labels").select(F.col("doc_id").alias("vid"), F.col("quality").alias("y"), features.split_of(F.col("doc_id")).alias("split"))

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..sources import features, graphs, tables
 from ..sources.tables import table
 from . import query
-from .common import EDGES, LINKS, OVERLAP, PARTS, inputs, parts
+from .common import EDGES, LINKS, OVERLAP, PARTS, WHOLE_LINES, WHOLE_OVERLAP, inputs, parts
 
 DEGREE = f"SELECT dst AS vid, count(*) AS degree FROM ({EDGES}) GROUP BY dst"
 
@@ -87,6 +87,13 @@ def join_anti_isolated(spark, sf_dir):
     return table(spark, sf_dir, "documents").select("doc_id").join(graphs.overlap(spark, sf_dir), F.col("doc_id") == F.col("src"), "left_anti")
 
 
+@query(f"SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT id FROM ({WHOLE_LINES}))")
+def join_anti_isolated_whole(spark, sf_dir):
+    """Documents without a shared line of any use; no pair is made."""
+    shared = graphs.document_lines(spark, sf_dir, most=None).select("id").distinct()
+    return table(spark, sf_dir, "documents").select("doc_id").join(shared, F.col("doc_id") == F.col("id"), "left_anti")
+
+
 @query(f"SELECT p_partkey AS vid, coalesce(degree, 0) AS degree FROM part LEFT JOIN ({DEGREE}) ON vid = p_partkey")
 def join_left_isolated_zero(spark, sf_dir):
     d = degree(spark, sf_dir).withColumnRenamed("vid", "d_vid")
@@ -94,17 +101,26 @@ def join_left_isolated_zero(spark, sf_dir):
 
 
 CITES = f"SELECT * FROM ({OVERLAP}) WHERE src > dst"
+WHOLE_CITES = f"SELECT * FROM ({WHOLE_OVERLAP}) WHERE src > dst"
 
 
-@query(f"SELECT coalesce(i.vid, o.vid) AS vid, coalesce(n_in, 0) AS n_in, coalesce(n_out, 0) AS n_out FROM (SELECT dst AS vid, count(*) AS n_in FROM ({CITES}) GROUP BY dst) i FULL JOIN (SELECT src AS vid, count(*) AS n_out FROM ({CITES}) GROUP BY src) o ON i.vid = o.vid")
-def join_full_degree(spark, sf_dir):
-    e = graphs.citation(spark, sf_dir)
+def _full_degree(e):
     into = e.groupBy(F.col("dst").alias("v_in")).agg(F.count(F.lit(1)).alias("n_in"))
     out = e.groupBy(F.col("src").alias("v_out")).agg(F.count(F.lit(1)).alias("n_out"))
     zero = lambda c: F.coalesce(c, F.lit(0)).alias(c)
     return into.join(out, F.col("v_in") == F.col("v_out"), "full").select(F.coalesce("v_in", "v_out").alias("vid"), zero("n_in"), zero("n_out"))
 
 
+@query(f"SELECT coalesce(i.vid, o.vid) AS vid, coalesce(n_in, 0) AS n_in, coalesce(n_out, 0) AS n_out FROM (SELECT dst AS vid, count(*) AS n_in FROM ({CITES}) GROUP BY dst) i FULL JOIN (SELECT src AS vid, count(*) AS n_out FROM ({CITES}) GROUP BY src) o ON i.vid = o.vid")
+def join_full_degree(spark, sf_dir):
+    return _full_degree(graphs.citation(spark, sf_dir))
+
+
+@query(f"SELECT coalesce(i.vid, o.vid) AS vid, coalesce(n_in, 0) AS n_in, coalesce(n_out, 0) AS n_out FROM (SELECT dst AS vid, count(*) AS n_in FROM ({WHOLE_CITES}) GROUP BY dst) i FULL JOIN (SELECT src AS vid, count(*) AS n_out FROM ({WHOLE_CITES}) GROUP BY src) o ON i.vid = o.vid")
+def join_full_degree_whole(spark, sf_dir):
+    return _full_degree(graphs.citation(spark, sf_dir, most=None))
+
+
 @query(
     """SELECT least(a.user_id, b.user_id) AS u, greatest(a.user_id, b.user_id) AS v, count(*) AS n FROM events a JOIN events b
 ON a.event_type = b.event_type AND a.user_id <> b.user_id AND a.event_id < b.event_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 600000000 GROUP BY 1, 2"""
@@ -268,22 +284,31 @@ def limit_offset(spark, sf_dir):
 CITED = CITES
 
 
+def _turned(e):
+    return e.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+
+
 @query(f"SELECT src, dst FROM ({CITED}) UNION SELECT dst, src FROM ({CITED})")
-def set_symmetrise(spark, sf_dir):
-    e = graphs.citation(spark, sf_dir).select("src", "dst")
-    return e.union(e.select("dst", "src")).distinct()
+def set_symmetrise(spark, sf_dir, most=graphs.LINE_DOCUMENTS):
+    e = graphs.citation(spark, sf_dir, most=most).select("src", "dst")
+    return e.union(_turned(e)).distinct()
 
 
 @query(f"SELECT src, dst FROM ({OVERLAP}) INTERSECT SELECT dst, src FROM ({OVERLAP})")
-def set_reciprocal(spark, sf_dir):
-    e = graphs.overlap(spark, sf_dir).select("src", "dst")
-    return e.intersect(e.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+def set_reciprocal(spark, sf_dir, most=graphs.LINE_DOCUMENTS):
+    e = graphs.overlap(spark, sf_dir, most=most).select("src", "dst")
+    return e.intersect(_turned(e))
 
 
 @query(f"SELECT src, dst FROM ({CITED}) EXCEPT SELECT dst, src FROM ({CITED})")
-def set_one_way(spark, sf_dir):
-    e = graphs.citation(spark, sf_dir).select("src", "dst")
-    return e.subtract(e.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+def set_one_way(spark, sf_dir, most=graphs.LINE_DOCUMENTS):
+    e = graphs.citation(spark, sf_dir, most=most).select("src", "dst")
+    return e.subtract(_turned(e))
+
+
+query(f"SELECT src, dst FROM ({WHOLE_CITES}) UNION SELECT dst, src FROM ({WHOLE_CITES})", "set_symmetrise_whole")(lambda s, d: set_symmetrise(s, d, None))
+query(f"SELECT src, dst FROM ({WHOLE_OVERLAP}) INTERSECT SELECT dst, src FROM ({WHOLE_OVERLAP})", "set_reciprocal_whole")(lambda s, d: set_reciprocal(s, d, None))
+query(f"SELECT src, dst FROM ({WHOLE_CITES}) EXCEPT SELECT dst, src FROM ({WHOLE_CITES})", "set_one_way_whole")(lambda s, d: set_one_way(s, d, None))
 
 
 @query("SELECT l_partkey FROM lineitem EXCEPT ALL SELECT p_partkey FROM part")

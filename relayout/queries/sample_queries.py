@@ -93,7 +93,7 @@ def workload(spark, sf_dir, buckets: int = 64):
     training = labels.where("split = 'train'")
     long = features.standardised(features.gram_frequencies(spark, sf_dir, buckets), training, max(1, training.count()))
     bands = features.bands_of(long, v.select("vid"), buckets)
-    return graphs.overlap(spark, sf_dir), bands, buckets, labels
+    return graphs.overlap(spark, sf_dir, most=None), bands, buckets, labels
 
 
 def _normal(edges, bands):

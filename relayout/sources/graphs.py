@@ -10,6 +10,8 @@ from .tables import table
 #: Ids of suppliers, customers and nations in the typed graph lie this far above those of parts.
 SUPPLIERS, CUSTOMERS, NATIONS = 1 << 40, 2 << 40, 3 << 40
 LINE_LENGTH, LINE_DOCUMENTS = 40, 50
+#: About so many members of one key meet as many others in a task.
+BLOCK = 256
 
 
 def _weighted(pairs: DataFrame) -> DataFrame:
@@ -24,13 +26,22 @@ def sharing(members: DataFrame, *keys: str, ordered: bool = False) -> DataFrame:
     return _weighted(met.where("src > dst" if ordered else "src <> dst").select("src", "dst"))
 
 
+def sharing_in_blocks(members: DataFrame, key: str, *, size: int = BLOCK) -> DataFrame:
+    """As ``sharing``, from distinct (id, key, n), n the members of the key: each two blocks of a key's members meet on their own."""
+    blocks = F.ceil(F.col("n") / size).cast("int")
+    block = F.pmod(F.xxhash64("id"), blocks).cast("int")
+    each = F.explode(F.sequence(F.lit(0), blocks - 1))
+    left = members.select(F.col("id").alias("src"), key, block.alias("i"), each.alias("j"))
+    right = members.select(F.col("id").alias("dst"), key, each.alias("i"), block.alias("j"))
+    return _weighted(left.join(right, [key, "i", "j"]).where("src <> dst").select("src", "dst"))
+
+
 def copurchase(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Parts in one order."""
     return sharing(table(spark, sf_dir, "lineitem").select(F.col("l_partkey").alias("id"), "l_orderkey"), "l_orderkey")
 
 
-def document_lines(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
-    """(id, line) of lines of some length in two documents or more, and in at most ``most``, which bounds the pairs of a line."""
+def _used_lines(spark: SparkSession, sf_dir: str, most: int | None) -> DataFrame:
     lines = (
         table(spark, sf_dir, "documents")
         .select(F.col("doc_id").alias("id"), F.explode(F.split("text", "\n")).alias("line"))
@@ -38,23 +49,28 @@ def document_lines(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_
         .distinct()
     )
     uses = lines.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where("n > 1" if most is None else f"n between 2 and {most}")
-    return lines.join(uses.select("line"), "line")
+    return lines.join(uses, "line")
+
+
+def document_lines(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
+    """(id, line) of lines of some length in two documents or more, and in at most ``most``, which bounds the pairs of a line."""
+    return _used_lines(spark, sf_dir, most).select("line", "id")
 
 
 def overlap(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
     """Documents that share a line."""
-    return sharing(document_lines(spark, sf_dir, most=most), "line")
+    return sharing_in_blocks(_used_lines(spark, sf_dir, most), "line")
 
 
-def citation(spark: SparkSession, sf_dir: str) -> DataFrame:
+def citation(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
     """The overlap graph from later to earlier documents: directed, without cycles."""
-    return overlap(spark, sf_dir).where("src > dst")
+    return overlap(spark, sf_dir, most=most).where("src > dst")
 
 
-def labelled_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
+def labelled_overlap(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
     """The overlap graph among documents with labels."""
     some = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("id")).distinct()
-    return overlap(spark, sf_dir).join(some.withColumnRenamed("id", "src"), "src", "left_semi").join(some.withColumnRenamed("id", "dst"), "dst", "left_semi").select("src", "dst", "w")
+    return overlap(spark, sf_dir, most=most).join(some.withColumnRenamed("id", "src"), "src", "left_semi").join(some.withColumnRenamed("id", "dst"), "dst", "left_semi").select("src", "dst", "w")
 
 
 def customers(spark: SparkSession, sf_dir: str, *, every: int = 8) -> DataFrame:
