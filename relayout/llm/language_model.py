@@ -2,10 +2,10 @@
 
 A token is a word, coded bit by bit with a blank after it, or the end. Each bit is predicted in several hashed contexts: the one, two,
 three or four bytes before it in the word, and the whole of the word so far. A context's predictor is its counts of zeros and ones in
-the training tokens that are not frequent words. The predictions are stretched, weighed and summed; a gate chooses the set of weights
-by the bit's place. A last table refines what comes out. Weights and table are learned online, one small batch of sampled tokens after
-the other, each predicted without its own counts. The counts cover all training texts; the sample, its size a parameter, only sets the
-few hundred weights. A word's chance is its training count, discounted, and what the discounts leave times the chance of its spelling.
+all training tokens. The predictions are stretched, weighed and summed; a gate chooses the set of weights by the bit's place. A last
+table refines what comes out. The weights start from a sample of tokens, learned online in small batches. Steps over all training
+tokens then set them, and a last pass over all fills the table: tasks sum over their words, each as often as it occurs and predicted
+without one of its own counts, and the sums are added up. A word's chance is its training count, discounted, and what the discounts leave times the chance of its spelling.
 The text's own words so far are mixed in; their share is adapted from word to word, by how well each side has predicted. Spelling is
 computed once a worker and word.
 
@@ -34,11 +34,13 @@ from .mixing import place
 CONTEXTS, SLOT_BITS = 5, 19
 SLOTS = 1 << SLOT_BITS
 GATES, STEPS = 32, 33
-#: Words that go along with the scoring, sampled tokens for the weights, words of a worker's memo, texts scored at a time.
+#: Words that go along with the scoring, sampled tokens for the weights' start, words of a worker's memo, texts scored at a time.
 FREQUENT, SAMPLE, MEMO, TOGETHER = 400_000, 40_000, 600_000, 500
 #: Least count of a frequent word; share of the text's own words at first and after a word that is new in it, and what it gives back.
 LEAST, OWN, RENEWED = 4, 0.0005, 0.01
 CHUNKS = 64
+#: Steps of the weights over all training tokens; tokens that a place of the refining table counts as before any is seen.
+PASSES, HELD = 1, 20
 PRIME = 0x100000001B3
 A, B, C = (np.uint32(x) for x in (0x9E3779B1, 0x85EBCA6B, 0xC2B2AE35))
 BLANK = 32
@@ -164,6 +166,18 @@ class BitMixer:
                 np.add.at(self.refined, (gate, low + 1), step * part * (bit - self.refined[gate, low + 1]) * np.minimum(1, 16 / some))
                 np.clip(self.refined, 1e-4, 1 - 1e-4, out=self.refined)
 
+    def spared(self) -> tuple[np.ndarray, np.ndarray]:
+        """Stretched predictions [context, slot, bit] and trust [context, slot] without one occurrence of the bit; single precision."""
+        plain = np.empty((CONTEXTS, SLOTS, 2), dtype=np.float32)
+        trust = np.empty((CONTEXTS, SLOTS), dtype=np.float32)
+        for i, n in enumerate(self.counts):
+            for bit in (0, 1):
+                ones, zeros = np.maximum(n[:, 1] - bit, 0), np.maximum(n[:, 0] - (1 - bit), 0)
+                plain[i, :, bit] = stretch((ones + 0.4) / (ones + zeros + 0.8))
+            left = np.maximum(n.sum(axis=1) - 1, 0)
+            trust[i] = left / (left + 3.0)
+        return plain, trust
+
     def log10(self, words: list[bytes]) -> np.ndarray:
         """log10 of each word's probability, its blank included; single precision, one context after the other."""
         flat = Flat(words)
@@ -315,6 +329,87 @@ def bit_counts(words: DataFrame) -> np.ndarray:
     return out.reshape(CONTEXTS, SLOTS, 2)
 
 
+INPUTS = 2 * CONTEXTS + 1
+LENGTHS = np.array([0, 0.125, 0.25, 0.5, 0.75, 1])
+
+
+def slopes(x: np.ndarray, bit: np.ndarray, gate: np.ndarray, times: np.ndarray, weights: np.ndarray, sums: np.ndarray) -> None:
+    """Adds loss, gradient and curvature of each gate's weights to sums[gate]."""
+    p = squash(np.einsum("ij,ij->i", x, weights[gate]))
+    loss = -times * np.log(np.where(bit == 1, p, 1 - p))
+    pull, bend = times * (bit - p), times * p * (1 - p)
+    for g in np.unique(gate):
+        some = np.flatnonzero(gate == g)
+        rows = x[some]
+        sums[g, 0] += loss[some].sum()
+        sums[g, 1 : 1 + INPUTS] += pull[some] @ rows
+        sums[g, 1 + INPUTS :] += ((rows * bend[some, None]).T @ rows).ravel()
+
+
+def trials(x: np.ndarray, bit: np.ndarray, gate: np.ndarray, times: np.ndarray, weights: tuple, sums: np.ndarray) -> None:
+    """Adds each gate's loss after parts of a step, LENGTHS of it, to sums[gate]."""
+    now, step = (np.einsum("ij,ij->i", x, w[gate]) for w in weights)
+    for k, length in enumerate(LENGTHS):
+        p = squash(now + length * step)
+        sums[:, k] += np.bincount(gate, weights=-times * np.log(np.where(bit == 1, p, 1 - p)), minlength=GATES)
+
+
+def outcomes(x: np.ndarray, bit: np.ndarray, gate: np.ndarray, times: np.ndarray, weights: np.ndarray, sums: np.ndarray) -> None:
+    """Adds the tokens and the ones at each place of the refining table to sums[gate]."""
+    mixed = np.clip(np.einsum("ij,ij->i", x, weights[gate]), -7.999, 7.999)
+    at = (mixed + 8) * (STEPS - 1) / 16
+    low = at.astype(np.intp)
+    part = at - low
+    for place_, share in ((low, 1 - part), (low + 1, part)):
+        cell = gate * STEPS + place_
+        for k, value in enumerate((times * share, times * share * bit)):
+            sums[:, k * STEPS : (k + 1) * STEPS] += np.bincount(cell, weights=value, minlength=GATES * STEPS).reshape(GATES, STEPS)
+
+
+def over_all(words: DataFrame, add, width: int, weights, spared) -> np.ndarray:
+    """sums[gate, width] that ``add`` makes of the bits of all words, each word n times; every task sums its own."""
+    ship(words.sparkSession)
+
+    def run(batches):
+        plain, trust = spared.value
+        sums = np.zeros((GATES, width))
+        for batch in batches:
+            spoken, times = batch.column(0).to_pylist(), batch.column(1).to_numpy()
+            for start in range(0, len(spoken), 2_000):
+                flat = Flat(spoken[start : start + 2_000])
+                often = times[start : start + 2_000][flat.word].astype(np.float64)
+                x = np.empty((len(flat.bytes), INPUTS))
+                x[:, -1] = 0.3
+                for k in range(8):
+                    bit = flat.bit(k)
+                    for i, slot in enumerate(flat.slots(k)):
+                        x[:, i] = plain[i].ravel()[slot * 2 + bit]
+                        x[:, CONTEXTS + i] = x[:, i] * trust[i][slot]
+                    add(x, bit, flat.gate(k), often, weights, sums)
+        yield pa.RecordBatch.from_arrays([pa.array([sums.tobytes()], pa.binary())], names=["sums"])
+
+    parts = words.select("word", "n").mapInArrow(run, "sums binary").collect()
+    return sum((np.frombuffer(r["sums"]) for r in parts), np.zeros(GATES * width)).reshape(GATES, width)
+
+
+def learn_all(mixer: BitMixer, words: DataFrame, *, passes: int = PASSES) -> None:
+    """Newton steps of the weights, each gate's as long as lessens its loss most, then the refining table, over all training tokens."""
+    spared = words.sparkSession.sparkContext.broadcast(mixer.spared())
+    for _ in range(passes):
+        sums = over_all(words, slopes, 1 + INPUTS + INPUTS**2, mixer.weights, spared)
+        step = np.zeros_like(mixer.weights)
+        for g, row in enumerate(sums):
+            bend = row[1 + INPUTS :].reshape(INPUTS, INPUTS)
+            bend = bend + (1 + 1e-4 * np.trace(bend) / INPUTS) * np.eye(INPUTS)
+            step[g] = np.linalg.solve(bend, row[1 : 1 + INPUTS])
+        losses = over_all(words, trials, len(LENGTHS), (mixer.weights, step), spared)
+        mixer.weights = mixer.weights + LENGTHS[losses.argmin(axis=1)][:, None] * step
+    seen, ones = np.split(over_all(words, outcomes, 2 * STEPS, mixer.weights, spared), 2, axis=1)
+    even = squash(np.linspace(-8, 8, STEPS))
+    mixer.refined = np.clip((ones + HELD * even) / (seen + HELD), 1e-4, 1 - 1e-4)
+    spared.destroy()
+
+
 def fit(docs: DataFrame, training: Column, *, text_col: str = "text", frequent: int = FREQUENT, sample: int = SAMPLE, seed: int = 13) -> tuple[LanguageModel, DataFrame, int]:
     """(model, table of all training words' counts, count from which a word is frequent)."""
     chosen = docs.where(training)
@@ -331,15 +426,15 @@ def fit(docs: DataFrame, training: Column, *, text_col: str = "text", frequent:
     least = max(least, LEAST)
     table = words.where(F.col("n") >= least).toArrow()
     known = dict(zip(table.column("word").to_pylist(), table.column("n").to_pylist(), strict=True))
-    mixer = BitMixer(bit_counts(words.where(F.col("n") < least)))
-    rare_words = sum(r["words"] for r in sizes) - len(known)
-    share = min(1.0, sample / max(1, rare_words))
-    rare = words.where(F.col("n") < least).where(place(F.hex("word"), seed) < share * 2.0**32).limit(2 * sample).toArrow() if rare_words else table.slice(0, 0)
-    pool = sorted(zip(rare.column("word").to_pylist(), rare.column("n").to_pylist(), strict=True))
+    mixer = BitMixer(bit_counts(words))
+    share = min(1.0, sample / max(1, distinct))
+    some = words.where(place(F.hex("word"), seed) < share * 2.0**32).limit(2 * sample).toArrow()
+    pool = sorted(zip(some.column("word").to_pylist(), some.column("n").to_pylist(), strict=True))
     if pool:
         chance = np.array([n for _, n in pool], dtype=float)
         picks = np.random.default_rng(seed).choice(len(pool), size=min(sample, 4 * len(pool)), p=chance / chance.sum())
         mixer.learn([pool[i][0] for i in picks])
+        learn_all(mixer, words)
     mixer.freeze()
     once = sum(r["words"] for r in sizes if r["octave"] == 0)
     return LanguageModel(mixer, texts, total, distinct, once, known), words, least

@@ -13,6 +13,7 @@ import sentencepiece
 import tiktoken
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from relayout.llm import byte_bpe, language_model, licenses, media, token_counts
 
@@ -156,3 +157,24 @@ def test_spelling_is_a_distribution():
     mixer.freeze()
     ends = 10 ** mixer.log10([bytes([c]) for c in range(256) if c not in (9, 10, 11, 12, 13, 32)])
     assert ends.sum() < 1 and mixer.log10([b"ab"])[0] > mixer.log10([b"zq"])[0]
+
+
+def test_language_model_learns_from_frequent_words(spark):
+    docs = spark.createDataFrame([(i, "often again often") for i in range(40)], "doc_id long, text string")
+    model, words, least = language_model.fit(docs, F.lit(True))
+    assert words.where(F.col("n") < least).count() == 0
+    assert model.mixer.log10([b"often"])[0] > -3 > model.mixer.log10([b"other"])[0]
+
+
+def test_weights_learn_from_all_tokens(spark):
+    counts = {f"w{i % 7}{i}".encode(): 1 + i % 5 for i in range(500)}
+    words = spark.createDataFrame(list(counts.items()), "word binary, n long")
+    mixer = language_model.BitMixer(language_model.bit_counts(words))
+    shared = spark.sparkContext.broadcast(mixer.spared())
+    sums = language_model.over_all(words.repartition(3), language_model.outcomes, 2 * language_model.STEPS, mixer.weights, shared)
+    assert abs(sums[:, : language_model.STEPS].sum() - sum(8 * n * (len(w) + 1) for w, n in counts.items())) < 1e-6
+    width = 1 + language_model.INPUTS + language_model.INPUTS**2
+    losses = [language_model.over_all(words, language_model.slopes, width, mixer.weights, shared)[:, 0].sum()]
+    language_model.learn_all(mixer, words)
+    losses.append(language_model.over_all(words, language_model.slopes, width, mixer.weights, shared)[:, 0].sum())
+    assert losses[1] < losses[0]
