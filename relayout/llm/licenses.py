@@ -22,11 +22,11 @@ from .common import arrow_map
 #: Phrases that give a label wherever their words stand consecutively.
 BASE = {"mit": "under the mit license", "apache-2": "apache license version 2", "cc-by-nc": "cc by nc"}
 
-#: Label, keyword, names (patterns over words), version patterns by label suffix. An empty suffix needs no version.
+#: Label, keywords (each name contains one), names (patterns over words), version patterns by label suffix. An empty suffix needs no version.
 LICENSES = [
-    ("mit", "mit", ["mit", "mit x11", "expat"], {"": ""}),
+    ("mit", "mit expat", ["mit", "mit x11", "expat"], {"": ""}),
     ("apache", "apache", ["apache", "apache software"], {"-2": "2(?: 0)?", "-1.1": "1 1", "": ""}),
-    ("gpl", "general", ["gnu general public", "gnu gpl", "general public"], {"-3": "v?3(?: 0)?", "-2": "v?2(?: 0)?", "": ""}),
+    ("gpl", "general gpl", ["gnu general public", "gnu gpl", "general public"], {"-3": "v?3(?: 0)?", "-2": "v?2(?: 0)?", "": ""}),
     ("gpl", "gpl", ["gpl"], {"-3": "v?3(?: 0)?", "-2": "v?2(?: 0)?", "": ""}),
     ("lgpl", "lesser", ["gnu lesser general public", "lesser general public"], {"-3": "v?3(?: 0)?", "-2.1": "v?2 1", "": ""}),
     ("lgpl", "lgpl", ["lgpl", "gnu lgpl"], {"-3": "v?3(?: 0)?", "-2.1": "v?2 1", "": ""}),
@@ -48,7 +48,7 @@ LICENSES = [
     ("wtfpl", "wtfpl", ["wtfpl"], {"": ""}),
     ("ofl", "font", ["sil open font", "open font"], {"-1.1": "1 1", "": ""}),
     ("odbl", "database", ["open database"], {"-1": "1(?: 0)?", "": ""}),
-    ("psf", "python", ["python software foundation", "psf"], {"-2": "2(?: 0)?", "": ""}),
+    ("psf", "python psf", ["python software foundation", "psf"], {"-2": "2(?: 0)?", "": ""}),
     ("php", "php", ["php"], {"-3": "3(?: 0)?", "": ""}),
     ("ruby", "ruby", ["ruby"], {"": ""}),
     ("openssl", "openssl", ["openssl"], {"": ""}),
@@ -91,7 +91,7 @@ WORDINGS = [
 class Rule:
     label: str
     priority: int
-    keyword: str
+    keywords: tuple[str, ...]
     pattern: str
 
     @property
@@ -102,20 +102,20 @@ class Rule:
 
 def rules() -> list[Rule]:
     """All rules, highest priority first: versions before bare names, whole phrasings before short ones."""
-    made = [Rule(label, 1000, phrase.split()[-2 if label != "cc-by-nc" else -1], phrase) for label, phrase in BASE.items()]
-    for rank, (label, keyword, names, versions) in enumerate(LICENSES):
+    made = [Rule(label, 1000, (phrase.split()[-2 if label != "cc-by-nc" else -1],), phrase) for label, phrase in BASE.items()]
+    for rank, (label, keywords, names, versions) in enumerate(LICENSES):
         name = "(?:" + "|".join(sorted(names, key=len, reverse=True)) + ")"
         for suffix, version in versions.items():
             for k, phrasing in enumerate(PHRASINGS):
                 pattern = phrasing.format(name=name) + (rf"(?: version| v)? {version}" if version else "")
-                made.append(Rule(label + suffix, 500 + 200 * bool(version) - 10 * k - (rank + 1) % 10, keyword, pattern))
+                made.append(Rule(label + suffix, 500 + 200 * bool(version) - 10 * k - (rank + 1) % 10, tuple(keywords.split()), pattern))
     for order, (terms, wordings) in enumerate(SHARE.items()):
         for suffix, version in (("-4", "4 0"), ("-3", "3 0"), ("", "")):
             for head, keyword in (("cc", "cc"), ("creative commons", "commons")):
                 pattern = rf"{head} (?:{'|'.join(wordings)})(?: licen[sc]e)?" + (f" {version}" if version else "")
-                made.append(Rule(f"cc-{terms}{suffix}", 700 + 50 * bool(version) - order, keyword, pattern))
+                made.append(Rule(f"cc-{terms}{suffix}", 700 + 50 * bool(version) - order, (keyword,), pattern))
     for k, (label, keyword, pattern) in enumerate(WORDINGS):
-        made.append(Rule(label, 300 - k, keyword, pattern))
+        made.append(Rule(label, 300 - k, (keyword,), pattern))
     return sorted(made, key=lambda r: -r.priority)
 
 
@@ -130,7 +130,8 @@ def words_of(text: bytes | None) -> list[bytes]:
 class Scanner:
     def __init__(self):
         self.rules = [(r, re.compile(f"(?<= ){r.pattern}(?= )".encode())) for r in rules()]
-        self.keywords = sorted({r.keyword.encode() for r, _ in self.rules})
+        self.keys = {r: {k.encode() for k in r.keywords} for r, _ in self.rules}
+        self.keywords = sorted({k.encode() for r, _ in self.rules for k in r.keywords})
         self.base = {label: f" {phrase} ".encode() for label, phrase in BASE.items()}
 
     def base_places(self, line: bytes) -> list[tuple[int, str]]:
@@ -146,7 +147,7 @@ class Scanner:
     def detections(self, line: bytes, present: set[bytes]) -> list[tuple[int, int, Rule]]:
         """Intervals that no better one contains, by place."""
         found = [
-            (m.start(), m.end(), rule) for rule, pattern in self.rules if rule.keyword.encode() in present for m in pattern.finditer(line)
+            (m.start(), m.end(), rule) for rule, pattern in self.rules if not present.isdisjoint(self.keys[rule]) for m in pattern.finditer(line)
         ]
         found.sort(key=lambda d: (-d[2].tier, d[0] - d[1], -d[2].priority, d[0]))
         kept: list[tuple[int, int, Rule]] = []

@@ -178,3 +178,13 @@ def test_weights_learn_from_all_tokens(spark):
     language_model.learn_all(mixer, words)
     losses.append(language_model.over_all(words, language_model.slopes, width, mixer.weights, shared)[:, 0].sum())
     assert losses[1] < losses[0]
+
+
+def test_license_rules_have_keywords_of_all_their_names():
+    scan = licenses.Scanner().scan
+    for label, keywords, names, _ in licenses.LICENSES:
+        assert all(any(k in name for k in keywords.split()) for name in names), label
+    assert scan(b"Released under the GNU GPL v3")[5] == "gpl-3"
+    assert scan(b"licensed under the GNU GPL version 2")[5] == "gpl-2"
+    assert scan(b"licensed under the Expat License")[5] == "mit"
+    assert scan(b"PSF License Version 2")[5] == "psf-2"
