@@ -321,6 +321,22 @@ def str_4grams(spark, sf_dir):
     return table(spark, sf_dir, "documents").groupBy("lang", F.substring("text", 1, 4).alias("gram")).agg(rows())
 
 
+GRAMS = "SELECT doc_id, lang, unnest(list_transform(range(1, length(text) - 2), lambda p : substr(text, p, 4))) AS gram FROM documents WHERE length(text) >= 4"
+
+
+def _grams():
+    """All letter 4-grams of a text of four letters or more, which is cut into letters once."""
+    at = lambda c, i: F.concat(*(F.get(c, i + k) for k in range(4)))
+    each = lambda c: F.transform(F.sequence(F.lit(0), F.length("text") - 4), lambda i: at(c, i))
+    return F.flatten(F.transform(F.array(F.split("text", "")), each))
+
+
+@query(f"SELECT lang, gram, count(*) AS n FROM ({GRAMS}) GROUP BY 1, 2")
+def str_4grams_whole(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").where(F.length("text") >= 4)
+    return docs.select("lang", F.explode(_grams()).alias("gram")).groupBy("lang", "gram").agg(rows())
+
+
 query(LINKS, "str_href")(graphs.page_links)
 
 
@@ -365,6 +381,13 @@ def map_gram_counts(spark, sf_dir):
     return table(spark, sf_dir, "documents").where(F.length("text") >= 4).select("doc_id", F.size(counted).cast("long").alias("grams"))
 
 
+@query(f"SELECT doc_id, count(DISTINCT gram) AS grams FROM ({GRAMS}) GROUP BY doc_id")
+def map_gram_counts_whole(spark, sf_dir):
+    """Distinct 4-grams of each whole text."""
+    docs = table(spark, sf_dir, "documents").where(F.length("text") >= 4)
+    return docs.select("doc_id", F.size(F.array_distinct(_grams())).cast("long").alias("grams"))
+
+
 @query("SELECT user_id, sum((props->>'$.k')::INT) AS k FROM events GROUP BY user_id")
 def json_edge_weight(spark, sf_dir):
     return table(spark, sf_dir, "events").groupBy("user_id").agg(F.sum(F.get_json_object("props", "$.k").cast("int")).alias("k"))

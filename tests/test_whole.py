@@ -1,5 +1,7 @@
 """Whole jobs beside brute force: what frequent keys and long texts add is not left out."""
 
+from collections import Counter
+
 import pytest
 
 from relayout import queries
@@ -46,3 +48,12 @@ def test_training_graph_keeps_line_of_many_documents(spark, hot):
 def test_blocks_meet_once(spark, hot):
     members = graphs._used_lines(spark, hot, None)
     assert pairs(graphs.sharing_in_blocks(members, "line", size=7)) == PAIRS
+
+
+def test_grams_of_whole_texts(spark, hot):
+    docs = [(r.doc_id, r.lang, r.text) for r in spark.read.parquet(f"{hot}/documents.parquet").collect()]
+    grams = {i: [t[k : k + 4] for k in range(len(t) - 3)] for i, _, t in docs}
+    got = queries.queries()["map_gram_counts_whole"](spark, hot).collect()
+    assert {r.doc_id: r.grams for r in got} == {i: len(set(g)) for i, g in grams.items()}
+    want = Counter((lang, g) for i, lang, _ in docs for g in grams[i])
+    assert {(r.lang, r.gram): r.n for r in queries.queries()["str_4grams_whole"](spark, hot).collect()} == want
