@@ -33,6 +33,11 @@ query(
 SELECT DISTINCT x.id AS src, y.id AS dst, 1.0::DOUBLE AS w FROM s x JOIN s y USING (l_partkey) WHERE x.id <> y.id""",
     "graph_customers",
 )(graphs.customers)
+query(
+    """WITH s AS (SELECT DISTINCT o_custkey AS id, l_partkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey)
+SELECT DISTINCT x.id AS src, y.id AS dst, 1.0::DOUBLE AS w FROM s x JOIN s y USING (l_partkey) WHERE x.id <> y.id""",
+    "graph_customers_whole",
+)(lambda s, d: graphs.customers(s, d, every=1))
 TYPED = f"""SELECT DISTINCT 'supplies' AS rel, l_suppkey + {graphs.SUPPLIERS} AS src, l_partkey AS dst, 1.0::DOUBLE AS w FROM lineitem
 UNION ALL SELECT DISTINCT 'buys', o_custkey + {graphs.CUSTOMERS}, l_partkey, 1.0 FROM lineitem JOIN orders ON l_orderkey = o_orderkey
 UNION ALL SELECT DISTINCT 'in', s_suppkey + {graphs.SUPPLIERS}, s_nationkey + {graphs.NATIONS}, 1.0 FROM supplier

@@ -1,6 +1,6 @@
 """Whole jobs beside brute force: what frequent keys and long texts add is not left out."""
 
-from collections import Counter
+from collections import Counter, defaultdict
 
 import pytest
 
@@ -57,3 +57,14 @@ def test_grams_of_whole_texts(spark, hot):
     assert {r.doc_id: r.grams for r in got} == {i: len(set(g)) for i, g in grams.items()}
     want = Counter((lang, g) for i, lang, _ in docs for g in grams[i])
     assert {(r.lang, r.gram): r.n for r in queries.queries()["str_4grams_whole"](spark, hot).collect()} == want
+
+
+def test_customers_of_all_parts(spark, data):
+    items = spark.read.parquet(f"{data}/lineitem.parquet").select("l_orderkey", "l_partkey").collect()
+    buyer = {r.o_orderkey: r.o_custkey for r in spark.read.parquet(f"{data}/orders.parquet").select("o_orderkey", "o_custkey").collect()}
+    bought = defaultdict(set)
+    for r in items:
+        if r.l_orderkey in buyer:
+            bought[r.l_partkey].add(buyer[r.l_orderkey])
+    want = {(a, b) for some in bought.values() for a in some for b in some if a != b}
+    assert pairs(queries.queries()["graph_customers_whole"](spark, data)) == want
