@@ -23,14 +23,17 @@ from pyspark.sql import functions as F
 from .common import Memo, arrow_filter, arrow_map, held_out, stored
 from .mixing import place
 
-TOKEN = re.compile(r"[^\W_]+")
-#: Labelled rows in the sample, at most about; terms in the lexicon, at most; tokens of a window.
-SAMPLE_ROWS, TERMS, WINDOW = 8000, 2000, 40
-SHORTEST, LONGEST = 4, 12
+#: Letters and digits, and signs that stand for a letter inside a word.
+TOKEN = re.compile(r"[^\W_]+(?:[*@$#+!]+[^\W_]+)*")
+#: Labelled rows in the sample, at most about; tokens of a window.
+SAMPLE_ROWS, WINDOW = 8000, 40
+#: Letters of the shortest word and of the shortest and longest beginning that can be a term.
+SHORTEST, STEM, LONGEST = 2, 5, 12
 OTHER = "\0"
 #: Words of reporting, and opening and closing quotation marks.
 REPORTING = frozenset("said says wrote writes called quoted quote reported sagte schrieb nannte dit écrit appelé dijo escribió llamó".split())
-OPENING, CLOSING = "«“„‹‘", "»”›"
+OPENING, CLOSING, EITHER = "«“„‹‘", "»”›", '"'
+MARKS = re.compile(f"[\n{OPENING}{CLOSING}{EITHER}]")
 
 
 class LexiconAutomaton:
@@ -121,15 +124,33 @@ def term_set(text: str | None) -> set[tuple[str, bool]]:
     for word in set(TOKEN.findall((text or "").lower())):
         if SHORTEST <= len(word) <= 24:
             found.add((word, False))
-        found.update((word[:k], True) for k in range(SHORTEST + 1, min(len(word), LONGEST + 1)))
+        found.update((word[:k], True) for k in range(STEM, min(len(word), LONGEST + 1)))
     return found
 
 
-def quoted(text: str, at: int) -> bool:
-    """Whether the place stands between quotation marks of its line."""
-    before = text[max(text.rfind("\n", 0, at) + 1, at - 400) : at]
-    opened = sum(map(before.count, OPENING)) - sum(map(before.count, CLOSING))
-    return before.count('"') % 2 == 1 or opened > 0
+def quoted(text: str, places: list[int]) -> list[bool]:
+    """Whether each of the ascending places stands between quotation marks of its line; one pass over the marks.
+
+    A mark of ``OPENING`` closes what the low mark „ opened; a straight mark opens and closes by turns.
+    """
+    out: list[bool] = []
+    depth, straight, low = 0, False, False
+    marks = MARKS.finditer(text)
+    mark = next(marks, None)
+    for at in places:
+        while mark is not None and mark.start() < at:
+            c = mark.group()
+            if c == "\n":
+                depth, straight, low = 0, False, False
+            elif c == EITHER:
+                straight = not straight
+            elif c in CLOSING or (low and c in "“‘"):
+                depth, low = max(0, depth - 1), False
+            else:
+                depth, low = depth + 1, c == "„"
+            mark = next(marks, None)
+        out.append(straight or depth > 0)
+    return out
 
 
 class ToxicityModel:
@@ -155,13 +176,13 @@ class ToxicityModel:
         out = np.zeros(6)
         if not at:
             return out
-        spans = [m.start() for m in TOKEN.finditer(low)]
-        words = TOKEN.findall(low)
+        words, spans = zip(*((m.group(), m.start()) for m in TOKEN.finditer(low)), strict=True)
+        spoken_of = quoted(low, [spans[i] for i in at])
         plain = reported = misspelled = 0.0
         strength = []
-        for i in at:
+        for i, inside in zip(at, spoken_of, strict=True):
             weight = self.weights[abs(found[i]) - 1]
-            calm = quoted(low, spans[i]) or not REPORTING.isdisjoint(words[max(0, i - 4) : i])
+            calm = inside or not REPORTING.isdisjoint(words[max(0, i - 4) : i])
             if calm:
                 reported += weight
             elif found[i] < 0:
@@ -205,16 +226,21 @@ def choose_terms(counts: list[tuple[str, bool, int, int]], toxic: int, clean: in
         if odds - 2 * np.sqrt(1 / (a + 0.5) + 1 / (b + 0.5)) >= 1.5:
             rated.append((odds, term, beginning))
     words = {term: a for term, beginning, a, _ in counts if not beginning}
-    alone = {word[:k]: a for word, a in sorted(words.items(), key=lambda w: w[1]) for k in range(SHORTEST, len(word) + 1)}
+    alone = {word[:k]: a for word, a in sorted(words.items(), key=lambda w: w[1]) for k in range(STEM, len(word) + 1)}
     rows = {term: a for term, beginning, a, _ in counts if beginning}
     chosen: dict[tuple[str, bool], float] = {}
     for odds, term, beginning in sorted(rated, key=lambda r: (len(r[1]), not r[2], r[1])):
         if beginning and alone.get(term, 0) >= 0.8 * rows[term]:
             continue  # one word makes up the beginning: that word is the term
-        if not any((term[:k], True) in chosen for k in range(SHORTEST, len(term) + (not beginning))):
+        if not any((term[:k], True) in chosen for k in range(STEM, len(term) + (not beginning))):
             chosen[term, beginning] = float(odds)
-    best = sorted(chosen, key=lambda t: (-chosen[t], t))[:TERMS]
-    return [(t, b, int(not b and len(t) >= 5)) for t, b in best], [chosen[t] for t in best]
+    best = sorted(chosen, key=lambda t: (-chosen[t], t))
+    return [(t, b, edits_for(t, b)) for t, b in best], [chosen[t] for t in best]
+
+
+def edits_for(term: str, beginning: bool) -> int:
+    """Edits that a match may need: one from five letters of a word or seven of a beginning on, two from nine letters of a word on."""
+    return int(len(term) >= 7) if beginning else (len(term) >= 5) + (len(term) >= 9)
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, *, modulus: int | None, remainder: int, rows: int, seed: int) -> DataFrame:
@@ -230,7 +256,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, *, modulus: int | None,
     def batch(texts):
         return [[zlib.crc32(" ".join(sorted({w for w in TOKEN.findall((t or "").lower())}, key=lambda w: zlib.crc32(w.encode()))[:2]).encode()) for t in texts]]
 
-    joined = docs.join(ids, docs.doc_id == ids.label_id).select(docs.doc_id.alias("id"), docs.text.alias("text"), "toxic")
+    joined = docs.select(F.col("doc_id").alias("id"), F.col("text").alias("text")).join(ids, F.col("id") == F.col("label_id")).drop("label_id")
     marked = arrow_map(joined, batch, ["text"], "mark long", keep=["id", "toxic", "text"])
     first = marked.groupBy("mark", "toxic").agg(F.min_by(F.struct("id", "text"), F.struct("id", "text")).alias("row"))
     return stored(first.select("row.text", (F.col("toxic") > 0).cast("int").alias("toxic")), name="labelled")
@@ -262,8 +288,7 @@ def fit(docs: DataFrame, labels: DataFrame, *, modulus: int | None = 3, remainde
         .groupBy("term", "beginning")
         .agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
         .where("a >= 4 and a > 2 * b * {}".format(sizes[1] / sizes[0]))
-        .orderBy(F.desc("a"), "term", "beginning")
-        .limit(50 * TERMS)
+        .orderBy(F.desc("a"), "term", "beginning")  # the sample bounds the terms
     )
     terms, weights = choose_terms([tuple(r) for r in counted.collect()], sizes[1], sizes[0])
     model = ToxicityModel(terms, weights)
