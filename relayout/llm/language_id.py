@@ -29,9 +29,10 @@ FAMILIES = {
     "turkic": ["tr", "az", "kk", "uz"],
 }
 FAMILY_OF = {code: family for family, codes in FAMILIES.items() for code in codes}
-DIMENSIONS, BLOCK = 4096, 1 << 20
+DIMENSIONS, BLOCK = 8192, 1 << 20
+SHIFT = np.uint32(32 - DIMENSIONS.bit_length() + 1)
 #: Rows of the labelled sample: in all, and for each language its share of that.
-SAMPLE_ROWS = 2000
+SAMPLE_ROWS = 2800
 UNDETERMINED = "und"
 
 
@@ -46,9 +47,9 @@ def features(text: str) -> np.ndarray:
     for at in range(0, len(raw), BLOCK):
         b = raw[at : at + BLOCK + 2].astype(np.uint32)
         pair = b[:-1] << np.uint32(8) | b[1:]
-        codes = [pair * np.uint32(2654435761) >> np.uint32(20)]
+        codes = [pair * np.uint32(2654435761) >> SHIFT]
         if len(b) > 2:
-            codes.append((pair[:-1] << np.uint32(8) | b[2:]) * np.uint32(2246822519) >> np.uint32(20))
+            codes.append((pair[:-1] << np.uint32(8) | b[2:]) * np.uint32(2246822519) >> SHIFT)
         for c in codes:
             counts += np.bincount(c, minlength=DIMENSIONS)
     root = np.sqrt(counts)
@@ -58,33 +59,36 @@ def features(text: str) -> np.ndarray:
 class LinearMachine:
     """Two classes: positive margins are the first. ``scale`` makes a logistic probability of a margin."""
 
-    def __init__(self, x: np.ndarray, first: np.ndarray, *, penalty: float = 8.0, rounds: int = 12, seed: int = 3):
+    def __init__(self, x: np.ndarray, rows: np.ndarray, first: np.ndarray, *, penalty: float = 8.0, rounds: int = 12, seed: int = 3):
+        """Of the rows of ``x`` with these numbers, which are not copied."""
         y = np.where(first, 1.0, -1.0)
-        norm = np.einsum("ij,ij->i", x, x) + 1  # a constant input of one is the bias
-        w, b, alpha = np.zeros(x.shape[1]), 0.0, np.zeros(len(x))
+        norm = np.array([x[i] @ x[i] for i in rows], dtype=np.float64) + 1  # a constant input of one is the bias
+        w, b, alpha = np.zeros(x.shape[1]), 0.0, np.zeros(len(rows))
         limit = penalty * np.where(first, 0.5 / max(first.mean(), 1e-9), 0.5 / max(1 - first.mean(), 1e-9))
         order = np.random.default_rng(seed)
         for _ in range(rounds):
-            for i in order.permutation(len(x)):
-                step = min(max(alpha[i] + (1 - y[i] * (x[i] @ w + b)) / norm[i], 0), limit[i]) - alpha[i]
+            for i in order.permutation(len(rows)):
+                own = x[rows[i]]
+                step = min(max(alpha[i] + (1 - y[i] * (own @ w + b)) / norm[i], 0), limit[i]) - alpha[i]
                 if step:
                     alpha[i] += step
-                    w += step * y[i] * x[i]
+                    w += step * y[i] * own
                     b += step * y[i]
         self.w, self.b = w.astype(np.float32), float(b)
-        margin = y * (x @ self.w + b)
+        margin = y * ((x @ self.w)[rows] + b)
         self.scale = min((1.0, 2.0, 4.0, 8.0), key=lambda k: np.logaddexp(0, -k * margin).mean())
 
 
 class Votes:
     """One machine for each two classes; the class with the most votes wins, of equals that with the larger sum of margins."""
 
-    def __init__(self, x: np.ndarray, labels: np.ndarray):
-        self.classes = sorted(set(labels.tolist()))
+    def __init__(self, x: np.ndarray, labels: np.ndarray, rows: np.ndarray | None = None):
+        rows = np.arange(len(x)) if rows is None else rows
+        self.classes = sorted(set(labels[rows].tolist()))
         self.pairs = []
         for a, b in combinations(range(len(self.classes)), 2):
-            own = (labels == self.classes[a]) | (labels == self.classes[b])
-            self.pairs.append((a, b, LinearMachine(x[own], labels[own] == self.classes[a])))
+            own = rows[(labels[rows] == self.classes[a]) | (labels[rows] == self.classes[b])]
+            self.pairs.append((a, b, LinearMachine(x, own, labels[own] == self.classes[a])))
         if self.pairs:
             self.w = np.stack([m.w for *_, m in self.pairs])
             self.bias = np.array([m.b for *_, m in self.pairs])
@@ -109,7 +113,7 @@ class LanguageModel:
         labels = np.asarray(labels, dtype=object)
         families = np.array([FAMILY_OF.get(c, c) for c in labels], dtype=object)
         self.family = Votes(x, families) if len(x) else None
-        self.language = {f: Votes(x[families == f], labels[families == f]) for f in sorted(set(families.tolist()))}
+        self.language = {f: Votes(x, labels, np.flatnonzero(families == f)) for f in sorted(set(families.tolist()))}
 
     def predict(self, text: str | None) -> tuple[str, float]:
         if self.family is None or not has_letter(text):
@@ -121,7 +125,7 @@ class LanguageModel:
 
 
 def fit(docs: DataFrame, *, labelled: Column | None = None, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", rows: int = SAMPLE_ROWS, seed: int = 11) -> LanguageModel:
-    """A model of at most ``rows`` labelled rows, dealt evenly to the languages by a seeded place of the id.
+    """A model of at most ``rows`` labelled rows, or one of each language if there are more languages, dealt evenly to them by a seeded place of the id.
 
     Only vectors of fixed size reach the driver.
     """
@@ -129,7 +133,7 @@ def fit(docs: DataFrame, *, labelled: Column | None = None, id_col: str = "doc_i
     if labelled is not None:
         usable = usable.where(labelled)
     usable = usable.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
-    counts = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy("lang").limit(rows).collect()}
+    counts = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy("lang").collect()}
     if not counts:
         return LanguageModel(np.zeros((0, DIMENSIONS)), [])
     each = max(1, rows // len(counts))
@@ -171,7 +175,11 @@ def identify(docs: DataFrame, model: LanguageModel, *, id_col: str = "doc_id", t
 
 
 def keep_identified(docs: DataFrame, model: LanguageModel, *, text_col: str = "text", least: float = 0.2) -> DataFrame:
-    """Rows whose language is found with a score of ``least`` or more, all columns unchanged."""
+    """Rows whose language is found with a score of ``least`` or more, all columns unchanged.
+
+    A score is the product of two chances that each belong to a winner. With two families of two languages no text with a letter falls
+    under the default; with more classes, a text that no machine is sure of does.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(model)
     return arrow_filter(docs, lambda texts: [s >= least and c != UNDETERMINED for c, s in map(shared.value.predict, texts)], text_col)
 
