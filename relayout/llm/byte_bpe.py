@@ -21,11 +21,13 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Memo, arrow_map
+from .common import Memo, arrow_map, on_release
 
 #: A match border of every usual pattern: a blank between two characters that are no white space.
 BLANK = re.compile(r"(?<=\S) (?=\S)")
 NEVER = 1 << 60
+#: Pairs of tokens whose compatibility a worker remembers.
+FITS = 400_000
 
 
 class ByteBpe:
@@ -52,10 +54,12 @@ class ByteBpe:
             self.sizes[i] = len(token)
         self.starts = np.cumsum(self.sizes) - self.sizes
         self.letters = np.frombuffer(b"".join(self.bytes_of.get(i, b"") for i in range(len(self.sizes))), dtype=np.uint8)
+        self.reach = max(map(len, ranks))  # no token is longer
         self.fits: dict[int, bool] = {}
-        self.piece_ids = Memo(lambda piece: self.pack(self.encode_piece(piece.encode())), 600_000)
-        self.first = Memo(lambda chunk: b"".join(map(self.piece_ids.__getitem__, self.pieces(chunk))), 20_000)
-        self.later = Memo(lambda chunk: b"".join(map(self.piece_ids.__getitem__, self.pieces(" " + chunk))), 600_000)
+        self.later = Memo(lambda chunk: self.packed_pieces(" " + chunk), 400_000)
+
+    def packed_pieces(self, chunk: str) -> bytes:
+        return b"".join(self.pack(self.encode_piece(piece.encode())) for piece in self.pieces(chunk))
 
     def by_ranks(self, piece: bytes, below: int = NEVER) -> list[int]:
         """Plain merging by ranks under ``below``: the definition."""
@@ -72,7 +76,7 @@ class ByteBpe:
         key = a << 20 | b
         known = self.fits.get(key)
         if known is None:
-            if len(self.fits) > 2_000_000:
+            if len(self.fits) >= FITS:
                 self.fits.clear()
             known = self.fits[key] = self._beside(self.right[a], self.left[b])
         return known
@@ -95,7 +99,7 @@ class ByteBpe:
                 j += 1
 
     def longest(self, text: str, at: int) -> int:
-        return next(self.automaton.iter_long(text, at))[1]
+        return next(self.automaton.iter_long(text[at : at + self.reach]))[1]
 
     def encode_piece(self, piece: bytes) -> list[int]:
         whole = self.ranks.get(piece)
@@ -131,7 +135,7 @@ class ByteBpe:
         if not text:
             return b""
         chunks = BLANK.split(text)
-        return self.first[chunks[0]] + b"".join(map(self.later.__getitem__, chunks[1:]))
+        return self.packed_pieces(chunks[0]) + b"".join(map(self.later.__getitem__, chunks[1:]))
 
     def encode(self, text: str | None) -> list[int]:
         return np.frombuffer(self.encode_packed(text), dtype="<u4").tolist()
@@ -151,6 +155,7 @@ def read_ranks(raw: bytes) -> dict[bytes, int]:
 
 
 _coders: dict[tuple[bytes, str], ByteBpe] = {}
+on_release(__name__, _coders.clear)
 
 
 def coder_of(raw: bytes, pattern: str) -> ByteBpe:

@@ -4,6 +4,9 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import ctypes
+import gc
+import sys
 import tempfile
 import uuid
 import weakref
@@ -36,17 +39,17 @@ def held_out(doc_id: Column, modulus: int, remainder: int) -> Column:
 class Memo(dict):
     """Pure function memo of bounded size: ``memo[key]`` computes missing values, long keys are not kept.
 
-    Two generations of half the limit each: what was not asked for during a whole generation is forgotten. Python workers live on
-    from stage to stage; when another operator's memos come into use, those of the one before are emptied.
+    Two generations, each of half the entries and half the bytes allowed: what was not asked for during a whole generation is
+    forgotten. Python workers live on from stage to stage; what one operator keeps is released when another begins.
     """
 
-    in_use: str = ""
     known: weakref.WeakSet = weakref.WeakSet()
 
-    def __init__(self, compute: Callable, limit: int = 1_000_000, longest: int = 48):
+    def __init__(self, compute: Callable, limit: int = 1_000_000, longest: int = 48, most_bytes: int = 64_000_000):
         super().__init__()
-        self.compute, self.half, self.longest = compute, limit // 2, longest
+        self.compute, self.half, self.longest, self.half_bytes = compute, limit // 2, longest, most_bytes // 2
         self.older: dict = {}
+        self.held = 0
         self.owner = compute.__module__
         Memo.known.add(self)
 
@@ -56,27 +59,57 @@ class Memo(dict):
     def __eq__(self, other):
         return self is other
 
-    def come_into_use(self) -> None:
-        for memo in list(Memo.known):
-            if memo.owner != self.owner:
-                memo.clear()
-                memo.older = {}
-        Memo.in_use = self.owner
+    def forget(self) -> None:
+        self.clear()
+        self.older, self.held = {}, 0
 
     def __missing__(self, key):
-        if Memo.in_use != self.owner:
-            self.come_into_use()
         value = self.older.get(key)
         if value is None:
             value = self.compute(key)
         if len(key) <= self.longest:
-            if len(self) >= self.half:
+            if len(self) >= self.half or self.held >= self.half_bytes:
                 self.older = dict(self)
                 self.clear()
+                self.held = 0
             self[key] = value
+            self.held += ENTRY + sys.getsizeof(key) + sys.getsizeof(value)
         return value
 
 
+#: Bytes of a dictionary's entry beside its key and value.
+ENTRY = 100
+_keepers: dict[str, Callable[[], None]] = {}
+_at_work: list[str] = [""]
+
+
+def on_release(owner: str, drop: Callable[[], None]) -> None:
+    """``drop`` is called in a worker process when an operator of another module than ``owner`` begins there."""
+    _keepers[owner] = drop
+
+
+def begin(owner: str) -> None:
+    """Releases what other operators kept in this worker process; nothing happens while the same one goes on."""
+    if _at_work[0] == owner:
+        return
+    _at_work[0] = owner
+    for memo in list(Memo.known):
+        if memo.owner != owner:
+            memo.forget()
+    for module, drop in _keepers.items():
+        if module != owner:
+            drop()
+    relieve()
+
+
+def relieve() -> None:
+    """Gives memory that is free back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def arrow_map(df: DataFrame, per_batch: Callable[..., list], inputs: list[str], outputs: str, keep: list[str] = ()) -> DataFrame:
     """``per_batch(*input columns as lists) -> list of output columns``, each batch; ``keep`` columns go through unchanged.
 
@@ -97,13 +130,30 @@ class _Batches:
     def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = to_arrow_schema(self.schema)
         n = len(self.keep)
-        for batch in batches:
+        begin(self.per_batch.__module__)
+        for batch in (part for whole in batches for part in portions(whole, self.inputs)):
             columns = self.per_batch(*(batch.column(c).to_pylist() for c in self.inputs))
             yield pa.RecordBatch.from_arrays(
                 [batch.column(c).cast(schema.field(i).type) for i, c in enumerate(self.keep)]
                 + [x.cast(schema.field(n + i).type) if isinstance(x, pa.Array) else pa.array(x, type=schema.field(n + i).type) for i, x in enumerate(columns)],
                 schema=schema,
             )
+        relieve()
+
+
+#: Bytes of the input columns that are turned into Python objects at a time.
+PORTION = 4_000_000
+
+
+def portions(batch: pa.RecordBatch, columns: list) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch, each of about ``PORTION`` bytes in the columns, one row at least."""
+    size = sum(batch.column(c).nbytes for c in columns)
+    rows = max(1, batch.num_rows * PORTION // max(size, PORTION))
+    if rows >= batch.num_rows:
+        yield batch
+        return
+    for start in range(0, batch.num_rows, rows):
+        yield batch.slice(start, rows)
 
 
 def arrow_groups(df: DataFrame, keys: list[str], per_group: Callable[[pa.Table], list], outputs: str) -> DataFrame:
@@ -115,6 +165,7 @@ def arrow_groups(df: DataFrame, keys: list[str], per_group: Callable[[pa.Table],
     schema = T._parse_datatype_string(outputs)
 
     def run(batches):
+        begin(per_group.__module__)
         made = to_arrow_schema(schema)
         pending: list[pa.RecordBatch] = []
         last = None
@@ -137,6 +188,8 @@ def arrow_groups(df: DataFrame, keys: list[str], per_group: Callable[[pa.Table],
                 pending.append(batch.slice(start, end - start))
         if pending:
             yield close()
+        pending.clear()
+        relieve()
 
     return df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, schema)
 
@@ -165,8 +218,11 @@ def arrow_filter(df: DataFrame, wanted: Callable[[list], list[bool]], column: st
     at = df.columns.index(column)
 
     def run(batches):
+        begin(wanted.__module__)
         for batch in batches:
-            yield batch.filter(pa.array(wanted(batch.column(at).to_pylist()), type=pa.bool_()))
+            for part in portions(batch, [at]):
+                yield part.filter(pa.array(wanted(part.column(at).to_pylist()), type=pa.bool_()))
+        relieve()
 
     return df.mapInArrow(run, df.schema)
 
@@ -180,6 +236,8 @@ def shared_folder(spark: SparkSession) -> str:
     """spark.checkpoint.dir of the session; a temporary folder only where that is unset, as in tests."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir names no folder that all executors share")
         folder = tempfile.mkdtemp(prefix="checkpoints-")
         spark.conf.set("spark.checkpoint.dir", folder)
     return folder.rstrip("/")

@@ -17,7 +17,7 @@ from heapq import heapify, heappop, heappush
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Memo, arrow_map
+from .common import Memo, arrow_map, on_release
 
 SPACE = "▁"
 # Fixed values of the public model format: piece kinds and field numbers.
@@ -158,6 +158,7 @@ class PieceCounter:
 
 
 _counters: dict[bytes, PieceCounter] = {}
+on_release(__name__, _counters.clear)
 
 
 def counter_of(raw: bytes) -> PieceCounter:
