@@ -1,20 +1,16 @@
-"""Language-model scores by logistic context mixing of bit predictors, beside an add-one word model.
+"""Language-model scores by online logistic context mixing over bits, beside an add-one word model.
 
-A token is a word, coded bit by bit with a blank after it, or the end. Each bit is predicted in several hashed contexts: the one, two,
-three or four bytes before it in the word, and the whole of the word so far. A context's predictor is its counts of zeros and ones in
-all training tokens. The predictions are stretched, weighed and summed; a gate chooses the set of weights by the bit's place. A last
-table refines what comes out. The weights start from a sample of tokens, learned online in small batches. Steps over all training
-tokens then set them, and a last pass over all fills the table: tasks sum over their words, each as often as it occurs and predicted
-without one of its own counts, and the sums are added up. A word's chance is its training count, discounted, and what the discounts leave times the chance of its spelling.
-The text's own words so far are mixed in; their share is adapted from word to word, by how well each side has predicted. Spelling is
-computed once a worker and word.
+``bit_mixing`` predicts a text bit by bit from hashed contexts; a text's score is the sum of the bits' log10 chances, and of the chance at
+every word that the text ends there or goes on. All training texts are learned from, online and in every task on its own; the tasks' counts are
+summed slot by slot, in pieces, and their weights averaged by what they saw. A few tasks of bounded number learn, so that what they
+send stays small beside the texts.
 
-The word counts are a table, joined to the rare words of the texts; frequent words, up to a bounded number, go along with the
-scoring. What is gathered from the corpus so grows with it, and no task or driver holds more than the bounded tables.
+The add-one model needs every word's count: a table of all training words, joined to the rare words of the texts; frequent words, up to a
+bounded number, go along with the scoring. That table grows with the corpus, and no task or driver holds more than the bounded tables.
 
 Defined results: null and empty texts consist of the end alone; words of any length are coded whole; without training texts all
-counts are 0 and every bit is even; rows with equal ids stand for themselves each; an empty table gives an empty result. Only
-the id and the text are read.
+counts are 0, every bit is about even and the end's chance a half; rows with equal ids stand for themselves each; an empty table gives an
+empty result. Only the id and the text are read.
 """
 
 from __future__ import annotations
@@ -28,253 +24,23 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..session import ship
-from .common import arrow_groups, arrow_map, held_out, stored
-from .mixing import place
-
-CONTEXTS, SLOT_BITS = 5, 19
-SLOTS = 1 << SLOT_BITS
-GATES, STEPS = 32, 33
-#: Words that go along with the scoring, sampled tokens for the weights' start, words of a worker's memo, texts scored at a time.
-FREQUENT, SAMPLE, MEMO, TOGETHER = 400_000, 40_000, 600_000, 500
-#: Least count of a frequent word; share of the text's own words at first and after a word that is new in it, and what it gives back.
-LEAST, OWN, RENEWED = 4, 0.0005, 0.01
-CHUNKS = 64
-#: Steps of the weights over all training tokens; tokens that a place of the refining table counts as before any is seen.
-PASSES, HELD = 1, 20
-PRIME = 0x100000001B3
-A, B, C = (np.uint32(x) for x in (0x9E3779B1, 0x85EBCA6B, 0xC2B2AE35))
-BLANK = 32
+from . import bit_mixing as mixing
+from .common import arrow_map, begin, held_out, portions, relieve, stored
+
+#: Words that go along with the scoring at most, and the least count of one.
+FREQUENT, LEAST = 400_000, 4
+#: Slots of a piece of the tables; partitions of the texts that one task learns from at least, where there are many, and bytes, where there are few.
+PIECE, TOGETHER, LESSON = 1 << 18, 16, 8_000_000
+MODEL = -1
 
 
 def tokens(text: bytes | None) -> list[bytes]:
     return (text or b"").lower().split()
 
 
-class Flat:
-    """Words one after the other, each with a blank behind it, and the context of every byte."""
-
-    def __init__(self, words: list[bytes]):
-        self.bytes = b = np.frombuffer(b" ".join(words) + b" ", dtype=np.uint8)
-        ends = np.flatnonzero(b == BLANK)
-        sizes = np.diff(ends, prepend=-1)
-        self.word = np.repeat(np.arange(len(words)), sizes)
-        starts = ends - sizes + 1
-        self.place = np.arange(len(b)) - np.repeat(starts, sizes)
-        context = np.zeros(len(b), dtype=np.uint32)
-        self.contexts = []
-        for back in range(1, CONTEXTS):
-            before = np.full(len(b), BLANK, dtype=np.uint32)
-            before[back:] = b[:-back]
-            before[self.place < back] = BLANK
-            context = context | before << np.uint32(8 * (back - 1))
-            self.contexts.append(context)
-        power = np.full(len(b) + 1, PRIME, dtype=np.uint64)
-        power[0] = 1
-        power = np.multiply.accumulate(power)
-        inverse = np.full(len(b) + 1, pow(PRIME, -1, 1 << 64), dtype=np.uint64)
-        inverse[0] = 1
-        inverse = np.multiply.accumulate(inverse)
-        sums = np.concatenate([[np.uint64(0)], np.add.accumulate((b.astype(np.uint64) + np.uint64(1)) * power[:-1])])
-        first = np.repeat(starts, sizes)
-        prefix = (sums[:-1] - sums[first]) * inverse[first]
-        self.contexts.append(((prefix ^ prefix >> np.uint64(32)) & np.uint64(0xFFFFFFFF)).astype(np.uint32))
-
-    def bit(self, k: int) -> np.ndarray:
-        return self.bytes >> (7 - k) & 1
-
-    def slots(self, k: int) -> list[np.ndarray]:
-        """Slot of each byte's bit k in the tables of the contexts."""
-        partial = (1 << k | self.bytes.astype(np.uint32) >> np.uint32(8 - k)).astype(np.uint32) * A
-        found = []
-        for c in self.contexts:
-            h = (c ^ partial) * B
-            h = (h ^ h >> np.uint32(15)) * C
-            found.append((h >> np.uint32(32 - SLOT_BITS)).astype(np.intp))
-        return found
-
-    def gate(self, k: int) -> np.ndarray:
-        return np.minimum(self.place, GATES // 8 - 1) * 8 + k
-
-
-def count_bits(words: list[bytes], times: np.ndarray, counts: np.ndarray) -> None:
-    """Adds the words' bits, each word so many times, to counts[context, slot, bit]."""
-    flat = Flat(words)
-    weight = times[flat.word].astype(np.float64)
-    for k in range(8):
-        bit = flat.bit(k)
-        for table, slot in zip(counts, flat.slots(k), strict=True):
-            table += np.bincount(slot * 2 + bit, weights=weight, minlength=2 * SLOTS).reshape(SLOTS, 2)
-
-
-def stretch(p: np.ndarray) -> np.ndarray:
-    return np.log(p / (1 - p))
-
-
-def squash(x: np.ndarray) -> np.ndarray:
-    return 1 / (1 + np.exp(-np.clip(x, -20, 20)))
-
-
-class BitMixer:
-    def __init__(self, counts: np.ndarray):
-        self.counts = counts
-        self.weights = np.zeros((GATES, 2 * CONTEXTS + 1))
-        self.weights[:, CONTEXTS : 2 * CONTEXTS] = 0.3
-        self.refined = np.tile(squash(np.linspace(-8, 8, STEPS)), (GATES, 1))
-        self.tables = None
-
-    def freeze(self) -> None:
-        """Keeps what scoring needs: stretched predictions and trust, in single precision."""
-        total = self.counts.sum(axis=2)
-        self.tables = (stretch((self.counts[..., 1] + 0.4) / (total + 0.8)).astype(np.float32), (total / (total + 3.0)).astype(np.float32))
-        self.counts = None
-
-    def inputs(self, slots: list[np.ndarray], bit: np.ndarray | None = None) -> np.ndarray:
-        """Stretched predictions, plain and scaled by trust, and a constant. With ``bit``, one such occurrence is left out."""
-        columns = []
-        for i, slot in enumerate(slots):
-            if self.tables is not None:
-                s, trust = self.tables[0][i][slot], self.tables[1][i][slot]
-            else:
-                n = self.counts[i][slot].copy()
-                if bit is not None:
-                    n[np.arange(len(n)), bit] = np.maximum(n[np.arange(len(n)), bit] - 1, 0)
-                total = n.sum(axis=1)
-                s, trust = stretch((n[:, 1] + 0.4) / (total + 0.8)), total / (total + 3.0)
-            columns.append((s, s * trust))
-        return np.stack([*(s for s, _ in columns), *(t for _, t in columns), np.full(len(slots[0]), 0.3)], axis=1)
-
-    def mix(self, x: np.ndarray, gate: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """(final, mixed, table place, share of the next place) probabilities of a one."""
-        mixed = squash(np.einsum("ij,ij->i", x, self.weights[gate]))
-        at = (np.clip(stretch(np.clip(mixed, 1e-6, 1 - 1e-6)), -7.999, 7.999) + 8) * (STEPS - 1) / 16
-        low = at.astype(np.intp)
-        part = at - low
-        refined = self.refined[gate, low] * (1 - part) + self.refined[gate, low + 1] * part
-        return np.clip(0.5 * mixed + 0.5 * refined, 1e-7, 1 - 1e-7), mixed, low, part
-
-    def learn(self, words: list[bytes], *, rate: float = 0.01, step: float = 0.02, together: int = 64) -> None:
-        """Online: small batches of tokens, each predicted without itself and then learned."""
-        for start in range(0, len(words), together):
-            flat = Flat(words[start : start + together])
-            for k in range(8):
-                bit, gate = flat.bit(k), flat.gate(k)
-                x = self.inputs(flat.slots(k), bit)
-                _, mixed, low, part = self.mix(x, gate)
-                some = np.bincount(gate, minlength=GATES)[gate]
-                np.add.at(self.weights, gate, rate * (bit - mixed)[:, None] * x * np.minimum(1, 16 / some)[:, None])
-                np.add.at(self.refined, (gate, low), step * (1 - part) * (bit - self.refined[gate, low]) * np.minimum(1, 16 / some))
-                np.add.at(self.refined, (gate, low + 1), step * part * (bit - self.refined[gate, low + 1]) * np.minimum(1, 16 / some))
-                np.clip(self.refined, 1e-4, 1 - 1e-4, out=self.refined)
-
-    def spared(self) -> tuple[np.ndarray, np.ndarray]:
-        """Stretched predictions [context, slot, bit] and trust [context, slot] without one occurrence of the bit; single precision."""
-        plain = np.empty((CONTEXTS, SLOTS, 2), dtype=np.float32)
-        trust = np.empty((CONTEXTS, SLOTS), dtype=np.float32)
-        for i, n in enumerate(self.counts):
-            for bit in (0, 1):
-                ones, zeros = np.maximum(n[:, 1] - bit, 0), np.maximum(n[:, 0] - (1 - bit), 0)
-                plain[i, :, bit] = stretch((ones + 0.4) / (ones + zeros + 0.8))
-            left = np.maximum(n.sum(axis=1) - 1, 0)
-            trust[i] = left / (left + 3.0)
-        return plain, trust
-
-    def log10(self, words: list[bytes]) -> np.ndarray:
-        """log10 of each word's probability, its blank included; single precision, one context after the other."""
-        flat = Flat(words)
-        plain, trusted = (self.weights[:, k * CONTEXTS : (k + 1) * CONTEXTS].T.astype(np.float32).copy() for k in (0, 1))
-        constant = (0.3 * self.weights[:, -1]).astype(np.float32)
-        refined = self.refined.astype(np.float32).ravel()
-        total = np.zeros(len(flat.bytes), dtype=np.float32)
-        for k in range(8):
-            gate = flat.gate(k)
-            mixed = constant[gate]
-            for i, slot in enumerate(flat.slots(k)):
-                mixed += self.tables[0][i][slot] * (plain[i][gate] + trusted[i][gate] * self.tables[1][i][slot])
-            at = np.clip(mixed, -7.999, 7.999) * np.float32((STEPS - 1) / 16) + np.float32((STEPS - 1) / 2)
-            low = at.astype(np.int32)
-            place = gate * STEPS + low
-            after = refined[place]
-            after += (refined[place + 1] - after) * (at - low)
-            p = np.clip(np.float32(0.5) / (1 + np.exp(-np.clip(mixed, -13.8, 13.8))) + np.float32(0.5) * after, 1e-7, 1 - 1e-7)
-            total += np.log10(np.where(flat.bit(k) == 1, p, 1 - p))
-        return np.bincount(flat.word, weights=total, minlength=len(words))
-
-
-class LanguageModel:
-    """What scoring takes along: the mixer, the chance of the end, frequent words' counts, corpus sizes."""
-
-    def __init__(self, mixer: BitMixer, texts: int, total: int, distinct: int, once: int, frequent: dict[bytes, int]):
-        self.mixer, self.texts, self.total, self.distinct, self.frequent = mixer, texts, total, distinct, frequent
-        self.end = (texts + 0.5) / (total + 1)
-        self.words = max(1, total - texts)
-        types = distinct - (texts > 0)
-        self.discount = min(0.95, max(0.05, once / types)) if types else 0.0
-        self.left = self.discount * types / self.words if types else 1.0
-        self.memo: dict[bytes, float] = {}
-
-    def __getstate__(self):
-        return self.__dict__ | {"memo": {}}
-
-    def know(self, words: set[bytes]) -> dict[bytes, float]:
-        """A memo that holds all of ``words``."""
-        new = [w for w in words if w not in self.memo]
-        if len(self.memo) + len(new) > MEMO:
-            self.memo.clear()
-            new = list(words)
-        for start in range(0, len(new), 20_000):
-            part = new[start : start + 20_000]
-            value = self.mixer.log10(part) + np.log10(self.left)
-            for i, word in enumerate(part):
-                if word in self.frequent:
-                    value[i] = np.log10((self.frequent[word] - self.discount) / self.words + 10.0 ** value[i])
-            self.memo.update(zip(part, (value + np.log10(1 - self.end)).tolist(), strict=True))
-        return self.memo
-
-    def adapted(self, words: list[bytes], values: list[float]) -> float:
-        """log10 of the words' probability, mixed with the text's own words so far."""
-        if len(set(words)) == len(words):
-            return sum(values) + len(words) * float(np.log10(1 - OWN))
-        seen: dict[bytes, int] = {}
-        count_of, own, factors, total = seen.get, OWN, [], 0.0
-        for t, (word, value) in enumerate(zip(words, values, strict=True), 1):
-            times = count_of(word, 0)
-            seen[word] = times + 1
-            if times:
-                repeated = own * times / t
-                p = repeated + (1 - own) * 10.0**value
-                factors.append(p)
-                own = repeated / p * (1 - RENEWED) + OWN
-            else:
-                factors.append(1 - own)
-                total += value
-                own = OWN
-        return total + float(np.log10(factors).sum())
-
-    def score(self, texts: list[bytes | None]) -> list:
-        """Columns: tokens, score, base score of the frequent words and the end, how many of those are known, rare words.
-
-        Rare words are (word, times, log10 of what its spelling alone gives); a count that is found for one adds to both scores.
-        """
-        sizes, scores, bases, known = [], [], [], []
-        listed, times, spelled, ends = [], [], [], [0]
-        count_of, end = self.frequent.get, float(np.log10(self.end))
-        for start in range(0, len(texts), TOGETHER):
-            spoken = [tokens(t) for t in texts[start : start + TOGETHER]]
-            memo = self.know(set().union(*spoken))
-            for words in spoken:
-                counts = np.fromiter(map(count_of, words, repeat(0)), dtype=np.int64, count=len(words))
-                some = counts > 0
-                rare = Counter(compress(words, (~some).tolist()))
-                sizes.append(len(words) + 1)
-                scores.append(self.adapted(words, list(map(memo.__getitem__, words))) + end)
-                bases.append(float(np.log10(counts[some] + 1).sum() + np.log10(self.texts + 1)))
-                known.append(int(some.sum()) + (self.texts > 0))
-                listed += rare
-                times += rare.values()
-                spelled += map(memo.__getitem__, rare)
-                ends.append(len(listed))
-        rows = pa.StructArray.from_arrays([pa.array(listed, pa.binary()), pa.array(times, pa.int32()), pa.array(spelled, pa.float64())], names=["word", "times", "spelled"])
-        return [sizes, scores, bases, known, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), rows)]
+def spoken(words: list[bytes]) -> bytes:
+    """What is coded of a text: its words, each with a blank after it."""
+    return b" ".join(words) + b" " if words else b""
 
 
 def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
@@ -299,124 +65,146 @@ def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     return docs.select(F.col(text_col).cast("binary")).mapInArrow(run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def bit_counts(words: DataFrame) -> np.ndarray:
-    """counts[context, slot, bit] over all words; every task counts in tables of fixed size, whose pieces are then summed."""
+def neighbours(words: DataFrame) -> np.ndarray:
+    """[before, value] counts of neighbouring bytes in all words, each as often as it occurs."""
     ship(words.sparkSession)
-    piece = CONTEXTS * SLOTS * 2 // CHUNKS
 
     def run(batches):
-        counts = np.zeros((CONTEXTS, SLOTS, 2))
-        some = False
+        total = np.zeros(1 << 16)
         for batch in batches:
-            spoken, times = batch.column(0).to_pylist(), batch.column(1).to_numpy()
-            for start in range(0, len(spoken), 20_000):
-                count_bits(spoken[start : start + 20_000], times[start : start + 20_000], counts)
-                some = True
-        if some:
-            flat = counts.reshape(CHUNKS, piece).astype(np.float32)
-            yield pa.RecordBatch.from_arrays([pa.array(range(CHUNKS), pa.int32()), pa.array([x.tobytes() for x in flat], pa.binary())], names=["chunk", "counts"])
-
-    def add(table):
-        total = np.zeros(piece)
-        for x in table.column("counts"):
-            total += np.frombuffer(x.as_py(), dtype=np.float32)
-        return [[table.column("chunk")[0].as_py()], [total.tobytes()]]
-
-    parts = words.select("word", "n").mapInArrow(run, "chunk int, counts binary")
-    out = np.zeros((CHUNKS, piece))
-    for row in arrow_groups(parts, ["chunk"], add, "chunk int, counts binary").collect():
-        out[row["chunk"]] = np.frombuffer(row["counts"])
-    return out.reshape(CONTEXTS, SLOTS, 2)
-
-
-INPUTS = 2 * CONTEXTS + 1
-LENGTHS = np.array([0, 0.125, 0.25, 0.5, 0.75, 1])
-
-
-def slopes(x: np.ndarray, bit: np.ndarray, gate: np.ndarray, times: np.ndarray, weights: np.ndarray, sums: np.ndarray) -> None:
-    """Adds loss, gradient and curvature of each gate's weights to sums[gate]."""
-    p = squash(np.einsum("ij,ij->i", x, weights[gate]))
-    loss = -times * np.log(np.where(bit == 1, p, 1 - p))
-    pull, bend = times * (bit - p), times * p * (1 - p)
-    for g in np.unique(gate):
-        some = np.flatnonzero(gate == g)
-        rows = x[some]
-        sums[g, 0] += loss[some].sum()
-        sums[g, 1 : 1 + INPUTS] += pull[some] @ rows
-        sums[g, 1 + INPUTS :] += ((rows * bend[some, None]).T @ rows).ravel()
-
-
-def trials(x: np.ndarray, bit: np.ndarray, gate: np.ndarray, times: np.ndarray, weights: tuple, sums: np.ndarray) -> None:
-    """Adds each gate's loss after parts of a step, LENGTHS of it, to sums[gate]."""
-    now, step = (np.einsum("ij,ij->i", x, w[gate]) for w in weights)
-    for k, length in enumerate(LENGTHS):
-        p = squash(now + length * step)
-        sums[:, k] += np.bincount(gate, weights=-times * np.log(np.where(bit == 1, p, 1 - p)), minlength=GATES)
-
-
-def outcomes(x: np.ndarray, bit: np.ndarray, gate: np.ndarray, times: np.ndarray, weights: np.ndarray, sums: np.ndarray) -> None:
-    """Adds the tokens and the ones at each place of the refining table to sums[gate]."""
-    mixed = np.clip(np.einsum("ij,ij->i", x, weights[gate]), -7.999, 7.999)
-    at = (mixed + 8) * (STEPS - 1) / 16
-    low = at.astype(np.intp)
-    part = at - low
-    for place_, share in ((low, 1 - part), (low + 1, part)):
-        cell = gate * STEPS + place_
-        for k, value in enumerate((times * share, times * share * bit)):
-            sums[:, k * STEPS : (k + 1) * STEPS] += np.bincount(cell, weights=value, minlength=GATES * STEPS).reshape(GATES, STEPS)
-
-
-def over_all(words: DataFrame, add, width: int, weights, spared) -> np.ndarray:
-    """sums[gate, width] that ``add`` makes of the bits of all words, each word n times; every task sums its own."""
-    ship(words.sparkSession)
+            for part in portions(batch, ["word"]):
+                if part.num_rows:
+                    total += mixing.neighbours_of(part.column(0).to_pylist(), part.column(1).to_numpy()).ravel()
+        some = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some].astype(np.int64))], names=["pair", "n"])
+
+    found = words.select("word", "n").mapInArrow(run, "pair int, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(1 << 16)
+    out[found.column("pair").to_numpy()] = found.column("n").to_numpy()
+    return out.reshape(256, 256)
+
+
+def pieces() -> list[tuple[int, int]]:
+    """(context, first slot) of each piece of the tables."""
+    return [(i, start) for i, bits in enumerate(mixing.SLOT_BITS) for start in range(0, 1 << bits, PIECE)]
+
+
+def squeezed(counts: np.ndarray) -> bytes:
+    """Counts byte by byte, low bytes first, compressed: most are small."""
+    return pa.compress(np.ascontiguousarray(counts.view(np.uint8).reshape(-1, 4).T).tobytes(), codec="zstd", asbytes=True)
+
+
+def unsqueezed(raw: bytes, size: int) -> np.ndarray:
+    planes = np.frombuffer(pa.decompress(raw, decompressed_size=4 * size, codec="zstd", asbytes=True), dtype=np.uint8)
+    return np.ascontiguousarray(planes.reshape(4, size).T).view(np.uint32).ravel()
+
+
+def learned(texts: DataFrame, code: mixing.Code) -> DataFrame:
+    """(piece, payload): what each task learned from its texts, the counts in pieces and the rest under ``MODEL``."""
+    ship(texts.sparkSession)
+    shared = texts.sparkSession.sparkContext.broadcast(code)
+
+    def run(batches):
+        begin(__name__)
+        learner = mixing.Learner(shared.value)
+        for batch in batches:
+            for part in portions(batch, [0]):
+                for block, _ in mixing.blocks_of([spoken(tokens(t)) for t in part.column(0).to_pylist()], shared.value):
+                    learner.learn(block)
+        names = ["piece", "payload"]
+        if learner.model.seen:
+            yield pa.RecordBatch.from_arrays([pa.array([MODEL], pa.int32()), pa.array([learner.model.pack()], pa.binary())], names=names)
+            learner.states.clear()
+            for number, (i, start) in enumerate(pieces()):
+                own = learner.counts[i][2 * start : 2 * (start + PIECE)]
+                if own.any():
+                    yield pa.RecordBatch.from_arrays([pa.array([number], pa.int32()), pa.array([squeezed(own)], pa.binary())], names=names)
+        del learner
+        relieve()
+
+    return texts.mapInArrow(run, "piece int, payload binary")
+
+
+def merged(parts: DataFrame) -> DataFrame:
+    """(piece, payload, tallies) summed over the tasks, one row a time: states of the slots and what they are worth, or the model's sums."""
 
     def run(batches):
-        plain, trust = spared.value
-        sums = np.zeros((GATES, width))
+        begin(__name__)
+        last, total = None, None
+
+        def close():
+            if last == MODEL:
+                out = [total.tobytes()], [b""]
+            else:
+                counts = np.minimum(total, 0xFFFFFFFF).astype(np.uint32).reshape(-1, 2)
+                out = [mixing.states_of(counts).tobytes()], [mixing.tallies_of(counts).tobytes()]
+            return pa.RecordBatch.from_arrays([pa.array([last], pa.int32()), *(pa.array(x, pa.binary()) for x in out)], names=["piece", "payload", "tallies"])
+
         for batch in batches:
-            spoken, times = batch.column(0).to_pylist(), batch.column(1).to_numpy()
-            for start in range(0, len(spoken), 2_000):
-                flat = Flat(spoken[start : start + 2_000])
-                often = times[start : start + 2_000][flat.word].astype(np.float64)
-                x = np.empty((len(flat.bytes), INPUTS))
-                x[:, -1] = 0.3
-                for k in range(8):
-                    bit = flat.bit(k)
-                    for i, slot in enumerate(flat.slots(k)):
-                        x[:, i] = plain[i].ravel()[slot * 2 + bit]
-                        x[:, CONTEXTS + i] = x[:, i] * trust[i][slot]
-                    add(x, bit, flat.gate(k), often, weights, sums)
-        yield pa.RecordBatch.from_arrays([pa.array([sums.tobytes()], pa.binary())], names=["sums"])
-
-    parts = words.select("word", "n").mapInArrow(run, "sums binary").collect()
-    return sum((np.frombuffer(r["sums"]) for r in parts), np.zeros(GATES * width)).reshape(GATES, width)
-
-
-def learn_all(mixer: BitMixer, words: DataFrame, *, passes: int = PASSES) -> None:
-    """Newton steps of the weights, each gate's as long as lessens its loss most, then the refining table, over all training tokens."""
-    spared = words.sparkSession.sparkContext.broadcast(mixer.spared())
-    for _ in range(passes):
-        sums = over_all(words, slopes, 1 + INPUTS + INPUTS**2, mixer.weights, spared)
-        step = np.zeros_like(mixer.weights)
-        for g, row in enumerate(sums):
-            bend = row[1 + INPUTS :].reshape(INPUTS, INPUTS)
-            bend = bend + (1 + 1e-4 * np.trace(bend) / INPUTS) * np.eye(INPUTS)
-            step[g] = np.linalg.solve(bend, row[1 : 1 + INPUTS])
-        losses = over_all(words, trials, len(LENGTHS), (mixer.weights, step), spared)
-        mixer.weights = mixer.weights + LENGTHS[losses.argmin(axis=1)][:, None] * step
-    seen, ones = np.split(over_all(words, outcomes, 2 * STEPS, mixer.weights, spared), 2, axis=1)
-    even = squash(np.linspace(-8, 8, STEPS))
-    mixer.refined = np.clip((ones + HELD * even) / (seen + HELD), 1e-4, 1 - 1e-4)
-    spared.destroy()
-
-
-def fit(docs: DataFrame, training: Column, *, text_col: str = "text", frequent: int = FREQUENT, sample: int = SAMPLE, seed: int = 13) -> tuple[LanguageModel, DataFrame, int]:
+            for number, payload in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                if number != last:
+                    if last is not None:
+                        yield close()
+                    last, total = number, 0
+                raw = payload.as_py()
+                total = total + (np.frombuffer(raw) if number == MODEL else unsqueezed(raw, 2 * min(PIECE, 1 << mixing.SLOT_BITS[pieces()[number][0]])).astype(np.uint64))
+        if last is not None:
+            yield close()
+        relieve()
+
+    return parts.repartition("piece").sortWithinPartitions("piece").mapInArrow(run, "piece int, payload binary, tallies binary")
+
+
+class LanguageModel:
+    """What scoring takes along: the bit scorer, the chance of the end, frequent words' counts, corpus sizes."""
+
+    def __init__(self, code: mixing.Code, model: mixing.Model, states: np.ndarray, texts: int, total: int, distinct: int, frequent: dict[bytes, int]):
+        self.parts = code, model, states
+        self.texts, self.total, self.distinct, self.frequent = texts, total, distinct, frequent
+        self.end = (texts + 0.5) / (total + 1)
+        self._scorer = None
+
+    def __getstate__(self):
+        return self.__dict__ | {"_scorer": None}
+
+    @property
+    def scorer(self) -> mixing.Scorer:
+        if self._scorer is None:
+            self._scorer = mixing.Scorer(*self.parts)
+        return self._scorer
+
+    def score(self, texts: list[bytes | None]) -> list:
+        """Columns: tokens, log10 probability, the coded bytes' part of it, base score of the frequent words and the end, how many of those are
+        known, rare words with their numbers."""
+        said = [tokens(t) for t in texts]
+        bits = np.zeros(len(texts))
+        for block, who in mixing.blocks_of([spoken(words) for words in said], self.scorer.code):
+            bits[who] += self.scorer.log10(block, len(who))
+        bases, known = [], []
+        listed, times, ends = [], [], [0]
+        count_of = self.frequent.get
+        for words in said:
+            counts = np.fromiter(map(count_of, words, repeat(0)), dtype=np.int64, count=len(words))
+            some = counts > 0
+            rare = Counter(compress(words, (~some).tolist()))
+            bases.append(float(np.log10(counts[some] + 1).sum() + np.log10(self.texts + 1)))
+            known.append(int(some.sum()) + (self.texts > 0))
+            listed += rare
+            times += rare.values()
+            ends.append(len(listed))
+        sizes = np.array([len(words) for words in said], dtype=np.int64)
+        scores = bits + sizes * np.log10(1 - self.end) + np.log10(self.end)
+        rows = pa.StructArray.from_arrays([pa.array(listed, pa.binary()), pa.array(times, pa.int32())], names=["word", "times"])
+        return [(sizes + 1).tolist(), scores.tolist(), bits.tolist(), bases, known, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), rows)]
+
+
+def fit(docs: DataFrame, training: Column, *, text_col: str = "text", frequent: int = FREQUENT) -> tuple[LanguageModel, DataFrame, int]:
     """(model, table of all training words' counts, count from which a word is frequent)."""
-    chosen = docs.where(training)
+    chosen = docs.where(training).select(F.col(text_col).cast("binary").alias("text"))
     texts = chosen.count()
-    words = stored(word_counts(chosen, text_col), name="words")
+    words = stored(word_counts(chosen), name="words")
     octave = F.floor(F.log2("n") * 8).cast("int")
-    sizes = words.groupBy(octave.alias("octave")).agg(F.count(F.lit(1)).alias("words"), F.sum("n").alias("tokens")).collect()
+    sizes = words.groupBy(octave.alias("octave")).agg(F.count(F.lit(1)).alias("words"), F.sum("n").alias("tokens"), F.sum(F.col("n") * (F.octet_length("word") + 1)).alias("bytes")).collect()
     total, distinct = sum(r["tokens"] for r in sizes) + texts, sum(r["words"] for r in sizes) + (texts > 0)
     kept, least = 0, 1 << 62
     for r in sorted(sizes, key=lambda r: -r["octave"]):
@@ -426,18 +214,23 @@ def fit(docs: DataFrame, training: Column, *, text_col: str = "text", frequent:
     least = max(least, LEAST)
     table = words.where(F.col("n") >= least).toArrow()
     known = dict(zip(table.column("word").to_pylist(), table.column("n").to_pylist(), strict=True))
-    mixer = BitMixer(bit_counts(words))
-    share = min(1.0, sample / max(1, distinct))
-    some = words.where(place(F.hex("word"), seed) < share * 2.0**32).limit(2 * sample).toArrow()
-    pool = sorted(zip(some.column("word").to_pylist(), some.column("n").to_pylist(), strict=True))
-    if pool:
-        chance = np.array([n for _, n in pool], dtype=float)
-        picks = np.random.default_rng(seed).choice(len(pool), size=min(sample, 4 * len(pool)), p=chance / chance.sum())
-        mixer.learn([pool[i][0] for i in picks])
-        learn_all(mixer, words)
-    mixer.freeze()
-    once = sum(r["words"] for r in sizes if r["octave"] == 0)
-    return LanguageModel(mixer, texts, total, distinct, once, known), words, least
+
+    code = mixing.Code(neighbours(words))
+    enough = max(1, sum(r["bytes"] for r in sizes) // LESSON)
+    tasks = max(min(docs.sparkSession.sparkContext.defaultParallelism, enough), -(-chosen.rdd.getNumPartitions() // TOGETHER))
+    states = np.zeros(mixing.SLOTS, dtype=np.uint8)
+    tallies = np.zeros((mixing.CONTEXTS, mixing.STATES, 2))
+    packed = mixing.Model().pack()
+    of_piece = pieces()
+    for row in merged(learned(chosen.coalesce(tasks), code)).toLocalIterator():
+        if row["piece"] == MODEL:
+            packed = row["payload"]
+            continue
+        i, start = of_piece[row["piece"]]
+        own = np.frombuffer(row["payload"], dtype=np.uint8)
+        states[mixing.OFFSETS[i] + start : mixing.OFFSETS[i] + start + len(own)] = own
+        tallies[i] += np.frombuffer(row["tallies"]).reshape(mixing.STATES, 2)
+    return LanguageModel(code, mixing.Model.unpack(bytes(packed), tallies), states, texts, total, distinct, known), words, least
 
 
 def language_model_scores(docs: DataFrame, *, modulus: int = 7, remainder: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -452,20 +245,15 @@ def language_model_scores(docs: DataFrame, *, modulus: int = 7, remainder: int =
     source = docs.select(
         F.col(id_col).alias("doc_id"), spare.alias("held_out"), F.coalesce(F.octet_length(text_col), F.lit(0)).alias("n_bytes"), F.col(text_col).cast("binary").alias("raw")
     )
-    made = "n_tokens long, score double, base double, known long, rare array<struct<word: binary, times: int, spelled: double>>"
+    made = "n_tokens long, score double, bits double, base double, known long, rare array<struct<word: binary, times: int>>"
     scored = stored(
         arrow_map(source, batch, ["raw"], made, keep=["doc_id", "held_out", "n_bytes"]).withColumn("row", F.monotonically_increasing_id()), name="scored"
     )
     rare = scored.select("row", F.explode("rare").alias("rare")).select("row", "rare.*")
-    counted = (F.col("n") - F.lit(model.discount)) / F.lit(model.words) * F.lit(1 - model.end)
     met = (
         rare.join(words.where(F.col("n") < least).select("word", "n"), "word")
         .groupBy("row")
-        .agg(
-            F.sum(F.col("times") * F.log10(F.col("n") + 1)).alias("rare_base"),
-            F.sum("times").alias("rare_known"),
-            F.sum(F.log10(counted + F.pow(F.lit(10.0), "spelled")) - F.col("spelled")).alias("rare_score"),
-        )
+        .agg(F.sum(F.col("times") * F.log10(F.col("n") + 1)).alias("rare_base"), F.sum("times").alias("rare_known"))
         .withColumnRenamed("row", "rare_row")
     )
     out = scored.drop("rare").join(met, F.col("row") == F.col("rare_row"), "left")
@@ -477,6 +265,6 @@ def language_model_scores(docs: DataFrame, *, modulus: int = 7, remainder: int =
         (F.col("known") + F.coalesce("rare_known", F.lit(0))).cast("long").alias("n_known"),
         F.lit(model.total).cast("long").alias("train_tokens"),
         (F.col("base") + F.coalesce("rare_base", F.lit(0.0)) - F.col("n_tokens") * F.lit(norm)).alias("base_score"),
-        (F.col("score") + F.coalesce("rare_score", F.lit(0.0))).alias("score"),
-        F.when(F.col("n_bytes") > 0, -(F.col("score") + F.coalesce("rare_score", F.lit(0.0))) * F.lit(float(np.log2(10))) / F.col("n_bytes")).alias("bits_per_byte"),
+        "score",
+        F.when(F.col("n_bytes") > 0, -F.col("bits") * F.lit(float(np.log2(10))) / F.col("n_bytes")).alias("bits_per_byte"),
     )

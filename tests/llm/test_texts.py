@@ -15,7 +15,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from relayout.llm import byte_bpe, language_model, licenses, media, token_counts
+from relayout.llm import bit_mixing, byte_bpe, language_model, licenses, media, token_counts
 
 PIECES = token_counts.PieceCounter(token_counts.PieceModel(open(P.path("piece_bpe_32k.model"), "rb").read()))
 SENTENCES = sentencepiece.SentencePieceProcessor(model_file=P.path("piece_bpe_32k.model"))
@@ -150,34 +150,118 @@ def test_language_model_base_by_brute_force(spark):
     assert language_model.language_model_scores(df.where("false")).count() == 0
 
 
-def test_spelling_is_a_distribution():
-    mixer = language_model.BitMixer(np.zeros((language_model.CONTEXTS, language_model.SLOTS, 2)))
-    language_model.count_bits([b"ab", b"ac", b"b"], np.array([5, 3, 1]), mixer.counts)
-    mixer.learn([b"ab", b"ac"] * 50)
-    mixer.freeze()
-    ends = 10 ** mixer.log10([bytes([c]) for c in range(256) if c not in (9, 10, 11, 12, 13, 32)])
-    assert ends.sum() < 1 and mixer.log10([b"ab"])[0] > mixer.log10([b"zq"])[0]
-
-
-def test_language_model_learns_from_frequent_words(spark):
-    docs = spark.createDataFrame([(i, "often again often") for i in range(40)], "doc_id long, text string")
-    model, words, least = language_model.fit(docs, F.lit(True))
-    assert words.where(F.col("n") < least).count() == 0
-    assert model.mixer.log10([b"often"])[0] > -3 > model.mixer.log10([b"other"])[0]
-
-
-def test_weights_learn_from_all_tokens(spark):
-    counts = {f"w{i % 7}{i}".encode(): 1 + i % 5 for i in range(500)}
-    words = spark.createDataFrame(list(counts.items()), "word binary, n long")
-    mixer = language_model.BitMixer(language_model.bit_counts(words))
-    shared = spark.sparkContext.broadcast(mixer.spared())
-    sums = language_model.over_all(words.repartition(3), language_model.outcomes, 2 * language_model.STEPS, mixer.weights, shared)
-    assert abs(sums[:, : language_model.STEPS].sum() - sum(8 * n * (len(w) + 1) for w, n in counts.items())) < 1e-6
-    width = 1 + language_model.INPUTS + language_model.INPUTS**2
-    losses = [language_model.over_all(words, language_model.slopes, width, mixer.weights, shared)[:, 0].sum()]
-    language_model.learn_all(mixer, words)
-    losses.append(language_model.over_all(words, language_model.slopes, width, mixer.weights, shared)[:, 0].sum())
-    assert losses[1] < losses[0]
+def small_learner(texts):
+    counts = Counter(w for t in texts for w in t.split())
+    code = bit_mixing.Code(bit_mixing.neighbours_of(list(counts), np.array(list(counts.values()), dtype=float)))
+    learner = bit_mixing.Learner(code)
+    for _ in range(3):  # three blocks: each is predicted by those before
+        for block, _ in bit_mixing.blocks_of(texts, code):
+            learner.learn(block)
+        learner.refresh()
+    tallies = np.stack([bit_mixing.tallies_of(x.reshape(-1, 2)) for x in learner.counts])
+    return code, learner, bit_mixing.Model.unpack(learner.model.pack(), tallies), np.concatenate(learner.states)
+
+
+MIXED = [b"the cat sat on the mat ", b"the dog sat on the log ", "d\u00e9j\u00e0 vu ".encode(), b"a b ab ba " * 40]
+
+
+def bits_by_hand(text, code, model, states):
+    """log10 of a text's probability, byte by byte and bit by bit, after the description of the method."""
+    worths, refined, total = model.worths().astype(np.float32), model.refined(), 0.0
+    wide, full = (1 << 64) - 1, (1 << 32) - 1
+    hashed = lambda raw: sum((c + 1) * pow(bit_mixing.PRIME, k, 1 << 64) for k, c in enumerate(raw)) & wide
+    for at, value in enumerate(text):
+        past = b" " * 8 + text[:at]
+        first = text[:at].rfind(b" ") + 1
+        previous = text[: first - 1].rfind(b" ") + 1 if first else 0
+        whole = hashed(text[previous:first]) if first else 33
+        pair = hashed(text[first:at]) + whole * int(bit_mixing.K2) & wide
+        hashes = [((int.from_bytes(past[-k:], "little") + k) * int(bit_mixing.K3) & wide) >> 32 for k in bit_mixing.ORDERS]
+        hashes.append((pair * int(bit_mixing.K1) & wide) >> 32)
+        path = past[-1] << 8 | value
+        for d in range(code.sizes[path]):
+            z = np.float32(0)
+            gate = min(d, bit_mixing.DEPTHS - 1) * bit_mixing.PLACES + min(at - first, bit_mixing.PLACES - 1)
+            for i, h in enumerate(hashes):
+                slot = (h + int(code.nodes[d, path]) & full) >> (32 - bit_mixing.SLOT_BITS[i])
+                z += np.float32(model.weights[gate, i] * model.worths()[i][states[bit_mixing.OFFSETS[i] + slot]])
+            p = refined[gate, int(bit_mixing.bin_of(np.array([z]))[0])]
+            total += math.log10(p if code.bits[d, path] else 1 - p)
+    assert worths.shape == (bit_mixing.CONTEXTS, bit_mixing.STATES)
+    return total
+
+
+def test_mixed_bits_by_hand():
+    code, learner, model, states = small_learner(MIXED)
+    scorer = bit_mixing.Scorer(code, model, states)
+    texts = [*MIXED, b"the cat ", b"unseen words ", b"x "]
+    got = np.zeros(len(texts))
+    for block, who in bit_mixing.blocks_of(texts, code):
+        got[who] += scorer.log10(block, len(who))
+    for text, value in zip(texts, got, strict=True):
+        assert abs(value - bits_by_hand(text, code, model, states)) < 1e-3 * len(text)
+    assert got[4] > got[6] * 8
+
+
+def test_next_bytes_are_a_distribution():
+    code, learner, model, states = small_learner(MIXED)
+    scorer = bit_mixing.Scorer(code, model, states)
+    score = lambda t: sum(float(scorer.log10(b, len(w)).sum()) for b, w in bit_mixing.blocks_of([t], code))
+    for prefix in (b"", b"the ", b"the ca", b"zzz"):
+        before = score(prefix) if prefix else 0.0
+        assert abs(sum(10 ** (score(prefix + bytes([c])) - before) for c in range(256)) - 1) < 1e-4
+
+
+def test_tallies_leave_each_bit_out():
+    counts = np.array([[0, 0], [1, 0], [2, 1], [0, 3]], dtype=np.uint32)
+    state = lambda a, b: int(bit_mixing.states_of(np.array([[a, b]], dtype=np.uint32))[0])
+    want = np.zeros((bit_mixing.STATES, 2))
+    for zeros, ones in counts.tolist():
+        for bit, n in ((0, zeros), (1, ones)):
+            if n:
+                want[state(zeros - (bit == 0), ones - (bit == 1)), bit] += n
+    assert (bit_mixing.tallies_of(counts) == want).all()
+
+
+def test_long_texts_are_cut_alike():
+    code, learner, model, states = small_learner(MIXED)
+    scorer = bit_mixing.Scorer(code, model, states)
+    text = b"the cat sat on the mat " * 300
+    whole = sum(float(scorer.log10(b, len(w)).sum()) for b, w in bit_mixing.blocks_of([text], code))
+    cut = sum(float(scorer.log10(b, len(w)).sum()) for b, w in bit_mixing.blocks_of([text], code, size=1000))
+    assert abs(whole - cut) < 1e-3 * abs(whole)
+
+
+def test_learners_merge(spark):
+    texts = [t.decode() for t in MIXED] * 3
+    docs = spark.createDataFrame([(t,) for t in texts], "text string").select(F.col("text").cast("binary").alias("text")).repartition(3)
+    words = language_model.word_counts(docs)
+    code = bit_mixing.Code(language_model.neighbours(words))
+    rows = {r.piece: r for r in language_model.merged(language_model.learned(docs, code)).collect()}
+    bits = sum(int(code.sizes[past << 8 | c]) for t in MIXED for past, c in zip(b" " + t[:-1], t)) * 3
+    for i in range(bit_mixing.CONTEXTS):
+        own = [rows[n] for n, (k, _) in enumerate(language_model.pieces()) if k == i and n in rows]
+        assert sum(np.frombuffer(r.tallies).sum() for r in own) == bits
+    model = bit_mixing.Model.unpack(bytes(rows[language_model.MODEL].payload), np.zeros((bit_mixing.CONTEXTS, bit_mixing.STATES, 2)))
+    assert model.seen == sum(map(len, MIXED)) * 3 and model.outcomes.sum() == bits
+
+
+def test_mixture_beats_the_base_on_held_out_texts(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    out = language_model.language_model_scores(docs).where("held_out").agg(F.sum("score").alias("score"), F.sum("base_score").alias("base")).first()
+    assert out.score > out.base
+
+
+def test_language_model_odd_rows(spark):
+    long = "word " * 50_000
+    rows = [(None, None, 1.0, "s"), (1, "", 2.0, "s"), (2, long, 3.0, "s"), (2, long, 4.0, "t"), (2, "other", 5.0, "t"), (None, "x", 6.0, "u")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, score double, word string")  # columns with clashing names
+    out = language_model.language_model_scores(df).collect()
+    assert len(out) == 6 and all(math.isfinite(r.score) for r in out)
+    assert [r.score for r in out if r.n_tokens == 50_001][0] == [r.score for r in out if r.n_tokens == 50_001][1]
+    assert all((r.doc_id is not None and zlib.crc32(str(r.doc_id).encode()) % 7 == 2) == r.held_out for r in out)
+    untrained = language_model.fit(df, F.lit(False))[0]
+    assert untrained.total == 0 and math.isfinite(untrained.score([b"a b"])[1][0])
 
 
 def test_license_rules_have_keywords_of_all_their_names():
