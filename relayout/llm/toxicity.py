@@ -239,8 +239,8 @@ def choose_terms(counts: list[tuple[str, bool, int, int]], toxic: int, clean: in
 
 
 def edits_for(term: str, beginning: bool) -> int:
-    """Edits that a match may need: one from five letters of a word or seven of a beginning on, two from nine letters of a word on."""
-    return int(len(term) >= 7) if beginning else (len(term) >= 5) + (len(term) >= 9)
+    """Edits that a match may need: one from five letters of a word or nine of a beginning on, two from nine letters of a word on."""
+    return int(len(term) >= 9) if beginning else (len(term) >= 5) + (len(term) >= 9)
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, *, modulus: int | None, remainder: int, rows: int, seed: int) -> DataFrame:
