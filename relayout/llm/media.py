@@ -12,16 +12,14 @@ text are read.
 
 from __future__ import annotations
 
-import hashlib
 import io
 import wave
-import zlib
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map
+from .common import arrow_map, stored
 
 UNIT, RATE = 64, 8000
 FRAME, HOP, BLOCK = 256, 128, 4096
@@ -106,39 +104,35 @@ def store_media(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     return arrow_map(_bytes_of(docs, id_col, text_col), batch, ["raw"], "n_bytes long, media binary", keep=["id"]).withColumnRenamed("id", id_col)
 
 
-def read_media(stored: DataFrame, *, id_col: str = "doc_id", media_col: str = "media") -> DataFrame:
-    """(id, payload, frames, codes): the bytes of WAV files and their time-coded fingerprints; null media give nulls."""
+def read_media(stored_media: DataFrame, *, id_col: str = "doc_id", media_col: str = "media", keep: list[str] = ()) -> DataFrame:
+    """(id, payload, frames, codes) and the ``keep`` columns: the bytes of WAV files and their time-coded fingerprints; null media give nulls."""
 
     def batch(files):
         payloads = [None if m is None else from_wav(m) for m in files]
         marks = [(None, None) if p is None else fingerprints(p) for p in payloads]
         return [payloads, [t for t, _ in marks], [c for _, c in marks]]
 
-    source = stored.select(F.col(id_col).alias("id"), F.col(media_col).alias("media"))
-    return arrow_map(source, batch, ["media"], "payload binary, frames array<int>, codes array<int>", keep=["id"]).withColumnRenamed("id", id_col)
+    source = stored_media.select(F.col(id_col).alias("id"), F.col(media_col).alias("media"), *[F.col(c) for c in keep if c != "media"])
+    made = arrow_map(source, batch, ["media"], "payload binary, frames array<int>, codes array<int>", keep=["id", *keep])
+    return made.withColumnRenamed("id", id_col)
 
 
 def media_digests(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Stores, reads back and fingerprints every text in one pass; keeps lengths and digests of what the steps hold."""
-
-    def batch(texts):
-        rows = []
-        for text in texts:
-            media = to_wav(padded(text))
-            payload = from_wav(media)
-            frames, codes = fingerprints(payload)
-            rows.append(
-                (
-                    len(text or b""),
-                    len(payload),
-                    hashlib.sha256(payload).hexdigest(),
-                    zlib.crc32(payload[-UNIT:]),
-                    len(media),
-                    hashlib.sha256(media).hexdigest(),
-                    f"{len(codes)}:{hashlib.sha1(frames.tobytes() + codes.tobytes()).hexdigest()}",
-                )
-            )
-        return list(zip(*rows)) if rows else [[]] * 7
-
-    made = "n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
-    return arrow_map(_bytes_of(docs, id_col, text_col), batch, ["raw"], made, keep=["id"]).withColumnRenamed("id", id_col)
+    """Stores every text as a WAV file in a table of the shared folder, reads it back, and gives lengths and digests of what is stored and
+    read, beside the time-coded fingerprints (frames, codes)."""
+    kept = stored(store_media(docs, id_col=id_col, text_col=text_col), name="media", compression="zstd")
+    read = read_media(kept, id_col=id_col, keep=["n_bytes", "media"])
+    payload, media = F.col("payload"), F.col("media")
+    marks = F.sha1(F.concat_ws(",", F.col("frames").cast("array<string>"), F.col("codes").cast("array<string>")))
+    return read.select(
+        id_col,
+        "n_bytes",
+        F.octet_length(payload).cast("long").alias("payload_bytes"),
+        F.sha2(payload, 256).alias("payload_sha256"),
+        F.crc32(F.substring(payload, -UNIT, UNIT)).alias("tail_crc32"),
+        F.octet_length(media).cast("long").alias("media_bytes"),
+        F.sha2(media, 256).alias("media_sha256"),
+        F.concat_ws(":", F.size("codes").cast("string"), marks).alias("feature"),
+        "frames",
+        "codes",
+    )
