@@ -194,21 +194,40 @@ def arrow_groups(df: DataFrame, keys: list[str], per_group: Callable[[pa.Table],
     return df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, schema)
 
 
+#: Rows of one key from which on its rows stay where they are in a join, and keys that are sent to every executor for that, at most.
+HOT, SENT = 1000, 1_000_000
+
+
+def hub_join(rows: DataFrame, per_key: DataFrame, key: str, *, times: str, total: int) -> DataFrame:
+    """``rows`` with the one row that ``per_key`` has of their key; ``times`` there is the number of rows that have the key.
+
+    Rows of frequent keys are not dealt out: what belongs to those keys is broadcast. There are at most ``SENT`` of them, as a key counts as
+    frequent only from total / ``SENT`` rows on, ``total`` being the number of all rows.
+    """
+    limit = max(HOT, total // SENT + 1)
+    hot = F.broadcast(per_key.where(F.col(times) >= limit).drop(times))
+    rest = rows.join(hot.select(key), key, "left_anti").join(per_key.where(F.col(times) < limit).drop(times), key)
+    return rows.join(hot, key).unionByName(rest)
+
+
 def in_blocks(groups: DataFrame, rows: int, weight: Column, most: int) -> DataFrame:
     """Rows (leader, cid, ...) with block numbers i <= j and own.
 
     A group of more than ``rows`` rows or ``most`` weight is cut into blocks, and each two blocks, also of one block with itself,
-    meet under (leader, i, j). A row goes to as many keys as its group has blocks.
+    meet under (leader, i, j). A row goes to as many keys as its group has blocks. Only the numbers of blocks of the groups that
+    are cut are joined to the rows, broadcast if there are few.
     """
     sizes = groups.groupBy("leader").agg(F.count(F.lit(1)).alias("rows"), F.sum(weight).alias("total"))
     parts = F.greatest(F.ceil(F.col("rows") / rows), F.ceil(F.col("total") / most)).cast("int")
-    cut = groups.join(sizes.select(F.col("leader").alias("of"), parts.alias("parts")), F.col("leader") == F.col("of"))
+    cuts = stored(sizes.select(F.col("leader").alias("of"), parts.alias("cut")).where("cut > 1"), name="cuts")
+    cuts = F.broadcast(cuts) if cuts.count() <= SENT else cuts
+    cut = groups.join(cuts, F.col("leader") == F.col("of"), "left").withColumn("parts", F.coalesce("cut", F.lit(1)))
     own = F.pmod(F.xxhash64("cid"), F.col("parts")).cast("int")
     other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
     return (
         cut.withColumns({"own": own, "other": other})
         .withColumns({"i": F.least("own", "other"), "j": F.greatest("own", "other")})
-        .drop("of", "parts", "other")
+        .drop("of", "cut", "parts", "other")
     )
 
 
@@ -243,14 +262,14 @@ def shared_folder(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
-def stored(df: DataFrame, *, name: str = "table") -> DataFrame:
+def stored(df: DataFrame, *, name: str = "table", compression: str = "snappy") -> DataFrame:
     """The rows of ``df``, computed once and read again from a Parquet table in the shared folder.
 
     Cuts the lineage: a lost executor costs only the tasks it was running. Files go when the session's process ends.
     """
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.parquet(path, compression=compression)
     if not _LEFT:
         atexit.register(_clear)
     _LEFT.append((spark, path))
@@ -272,21 +291,21 @@ def _mark(edges: DataFrame) -> tuple:
 def connected_components(edges: DataFrame, *, name: str = "links", max_rounds: int = 60) -> DataFrame:
     """(node, component) for undirected ``edges(a, b)`` of longs; component is the smallest node reachable.
 
-    Alternating large-star and small-star rounds; every round is written to the shared folder. Each step only groups by a
-    node after partial aggregation, and a hub's edges are joined to its one minimum, so no group is gathered in a task.
+    Alternating large-star and small-star rounds; every round is written to the shared folder. Each step groups by a node after
+    partial aggregation, and a hub's edges meet its one minimum where they are (``hub_join``), so no group is gathered in a task.
     """
     edges = stored(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct(), name=name)
     mark = _mark(edges)
     for _ in range(max_rounds):
         if not mark[0]:
             break
-        both = edges.union(edges.select("b", "a"))  # (node, neighbour)
-        low = both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.col("node")).alias("low"))
-        large = both.join(low, both.a == low.node).where("b > a").select(F.col("low").alias("a"), "b").where("a < b").distinct()
-        down = large.select(F.col("b").alias("node"), F.col("a").alias("near"))
-        least = down.groupBy("node").agg(F.min("near").alias("low"))
+        both = edges.union(edges.select("b", "a")).toDF("node", "near")
+        low = both.groupBy("node").agg(F.least(F.min("near"), F.col("node")).alias("low"), F.count(F.lit(1)).alias("n"))
+        large = hub_join(both, low, "node", times="n", total=2 * mark[0])
+        large = large.where("near > node").select(F.col("low").alias("near"), F.col("near").alias("node")).where("near < node").distinct()
+        least = large.groupBy("node").agg(F.min("near").alias("low"), F.count(F.lit(1)).alias("n"))
         small = (
-            down.join(least, "node")
+            hub_join(large, least, "node", times="n", total=2 * mark[0])
             .select(F.col("low").alias("a"), F.explode(F.array("node", "near")).alias("b"))
             .where("a < b")
             .distinct()

@@ -1,9 +1,9 @@
 """Near duplicates among embeddings of one label by randomly rotated binary codes with stored correction factors.
 
 A unit vector, rotated at random, is coded by the signs of its components. The inner product of a vector with another's code,
-divided by the other's own product with its code, estimates the cosine without bias; as the code's angle to its vector is
-known, the angles also bound the cosine from above, and that bound holds for every pair. Pairs whose bound reaches the threshold are
-computed exactly in double precision, no others.
+divided by the other's own product with its code, estimates the cosine without bias. That product, the correction factor, is stored
+with the code; it also tells how far the estimate may be off, but for a chance that is a parameter. Pairs whose confidence bounds
+reach the threshold, from either side's code, are computed exactly in double precision, no others.
 
 Candidates come from the same signs: runs of them from several rotations are bands, and vectors of one label that share a band
 are compared. Their number follows from the largest label, so that a random vector shares few bands, and from the chance of
@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_groups, arrow_map, connected_components, in_blocks, stored
+from .common import arrow_groups, arrow_map, connected_components, hub_join, in_blocks, stored
 
 THRESHOLD, MISS = 0.93, 1e-5
 BLOCK_ROWS, CHUNK = 2000, 512
@@ -62,23 +62,32 @@ def band_codes(vectors: np.ndarray, bits: int, bands: int) -> np.ndarray:
     return turned.reshape(len(vectors), bands, bits) @ (1 << np.arange(bits))
 
 
+def coded(unit: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Packed signs of the rotated unit vectors, and the cosine of each with its code: the correction factor."""
+    turned = _rotated(unit, 1)
+    return np.packbits(turned > 0, axis=1), np.abs(turned).sum(axis=1) / math.sqrt(unit.shape[1])
+
+
 class Codes:
-    """Sign codes of unit vectors and their correction factors."""
+    """Stored sign codes and correction factors of unit vectors, met by the rotated vectors themselves."""
 
-    def __init__(self, unit: np.ndarray):
+    def __init__(self, unit: np.ndarray, bits: np.ndarray, factor: np.ndarray, miss: float = MISS):
         size = unit.shape[1]
         self.turned = _rotated(unit, 1)
-        self.code = np.where(self.turned > 0, 1.0, -1.0) / math.sqrt(size)
-        self.factor = np.einsum("ij,ij->i", self.turned, self.code)  # cosine of a vector and its code
+        self.code = np.where(np.unpackbits(bits, axis=1, count=size) > 0, 1.0, -1.0) / math.sqrt(size)
+        self.factor = factor
+        # what a code leaves of its vector is turned at random, so its part along another vector is that small, but for a chance of ``miss``
+        self.spread = math.sqrt(2 * math.log(2 / miss)) * np.sqrt(np.maximum(0, 1 - factor**2)) / factor / math.sqrt(max(1, size - 1))
 
     def estimate(self, rows: slice) -> np.ndarray:
-        """Unbiased cosines of the vectors in ``rows`` with all."""
+        """Unbiased cosines of the vectors in ``rows`` with all, from the others' codes."""
         return self.turned[rows] @ self.code.T / self.factor
 
-    def bound(self, rows: slice) -> np.ndarray:
-        """Upper bounds: the angle between two vectors is at least the difference of their angles to the second's code."""
-        met = np.clip(self.turned[rows] @ self.code.T, -1, 1)
-        return np.cos(np.maximum(0, np.arccos(met) - np.arccos(np.clip(self.factor, -1, 1))))
+    def undecided(self, rows: slice, threshold: float) -> np.ndarray:
+        """Pairs of ``rows`` with all that the confidence bounds do not put under the threshold; the other way round as well."""
+        one = self.estimate(rows) + self.spread >= threshold
+        back = (self.code[rows] @ self.turned.T) / self.factor[rows, None] + self.spread[rows, None] >= threshold
+        return one & back
 
 
 def usable(vector) -> bool:
@@ -94,8 +103,8 @@ def unit_vectors(rows: list) -> np.ndarray:
 class _Linked:
     """Rows (cid, linked, links): links of a class in this group, and links that join components."""
 
-    def __init__(self, threshold: float):
-        self.threshold = threshold
+    def __init__(self, threshold: float, miss: float):
+        self.threshold, self.miss = threshold, miss
 
     def __call__(self, table) -> list:
         table = table.sort_by("cid")
@@ -107,10 +116,11 @@ class _Linked:
         copies, own = table.column("copies").to_numpy(), table.column("own").to_numpy()
         leaders = table.column("leaders").to_pylist()
         across = table.column("i")[0].as_py() != table.column("j")[0].as_py()
-        codes, links, root, forest = Codes(unit), np.zeros(n, dtype=np.int64), np.arange(n), []
+        bits = np.frombuffer(b"".join(table.column("bits").to_pylist()), dtype=np.uint8).reshape(n, -1)
+        codes, links, root, forest = Codes(unit, bits, table.column("factor").to_numpy(), self.miss), np.zeros(n, dtype=np.int64), np.arange(n), []
         for start in range(0, n, CHUNK):
             rows = slice(start, min(n, start + CHUNK))
-            maybe = codes.bound(rows) >= self.threshold - 1e-9
+            maybe = codes.undecided(rows, self.threshold)
             maybe &= np.arange(n) > np.arange(rows.start, rows.stop)[:, None]
             if across:
                 maybe &= own[rows, None] != own
@@ -165,27 +175,29 @@ def embedding_duplicates(
     bits, bands = bands_for(largest, threshold, miss)
 
     def code(units):
-        out: list = [None] * len(units)
+        out: list = [[None] * len(units) for _ in range(3)]
         for size in set(map(len, units)):
             own = [i for i, u in enumerate(units) if len(u) == size]
             x = np.frombuffer(b"".join(units[i] for i in own), dtype=np.float64).reshape(len(own), -1)
-            for i, c in zip(own, band_codes(x, bits, bands), strict=True):
-                out[i] = c
-        return [out]
+            signs, factors = coded(x)
+            for i, *made in zip(own, band_codes(x, bits, bands), signs, factors, strict=True):
+                out[0][i], out[1][i], out[2][i] = made[0], made[1].tobytes(), float(made[2])
+        return out
 
-    coded = arrow_map(classes.withColumn("size", F.octet_length("unit")), code, ["unit"], "codes array<int>", keep=["cid", "label", "size"])
-    members = coded.select("cid", "label", "size", F.posexplode("codes").alias("number", "code"))
+    codes = stored(arrow_map(classes.withColumn("size", F.octet_length("unit")), code, ["unit"], "codes array<int>, bits binary, factor double", keep=["cid", "label", "size", "copies", "unit"]), name="codes")
+    members = codes.select("cid", "label", "size", F.posexplode("codes").alias("number", "code"))
     members = members.select("cid", F.xxhash64(F.col("label").cast("string"), "size", "number", "code").alias("band"))
-    shared = members.groupBy("band").agg(F.min("cid").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    groups = stored(members.join(shared, "band").select("leader", "cid").distinct(), name="groups")
+    shared = members.groupBy("band").agg(F.min("cid").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    total = codes.count() * bands
+    groups = stored(hub_join(members, shared, "band", times="n", total=total).select("leader", "cid").distinct(), name="groups")
     described = (
         groups.groupBy("cid")
         .agg(F.array_sort(F.collect_list("leader")).alias("leaders"))
-        .join(classes.select(F.col("cid").alias("class_cid"), "copies", "unit"), F.col("cid") == F.col("class_cid"))
+        .join(codes.select(F.col("cid").alias("class_cid"), "copies", "unit", "bits", "factor"), F.col("cid") == F.col("class_cid"))
         .drop("cid")
     )
     full = in_blocks(groups, BLOCK_ROWS, F.lit(1), BLOCK_ROWS).join(described, F.col("cid") == F.col("class_cid")).drop("class_cid")
-    found = stored(arrow_groups(full, ["leader", "i", "j"], _Linked(threshold), "cid long, linked long, links long"), name="found")
+    found = stored(arrow_groups(full, ["leader", "i", "j"], _Linked(threshold, miss), "cid long, linked long, links long"), name="found")
     components = connected_components(found.where("linked is not null").select(F.col("cid").alias("a"), F.col("linked").alias("b")))
     counts = found.groupBy("cid").agg(F.sum("links").alias("links"))
 

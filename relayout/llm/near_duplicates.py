@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Memo, arrow_groups, arrow_map, connected_components, in_blocks, stored
+from .common import Memo, arrow_groups, arrow_map, connected_components, hub_join, in_blocks, stored
 
 WIDTH, LEAST, OUT_OF = 5, 75, 100
 REGISTERS, BAND = 128, 4
@@ -109,7 +109,7 @@ def likeliest(greater: np.ndarray, less: np.ndarray, size_a: np.ndarray, size_b:
 
 
 def sketches(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH) -> DataFrame:
-    """(doc_id, n_shingles, set_key, sketch) of each row; key and sketch are null for empty sets."""
+    """(doc_id, digest, n_shingles, set_key, sketch) of each row; key and sketch are null for empty sets, the digest is the text's."""
 
     def batch(texts):
         sizes, keys, marks = [], [], []
@@ -120,21 +120,23 @@ def sketches(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
             marks.append(sketch(own).tobytes() if len(own) else None)
         return [sizes, keys, marks]
 
-    source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("raw"))
-    return arrow_map(source, batch, ["raw"], "n_shingles long, set_key binary, sketch binary", keep=["doc_id"])
+    source = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(F.col(text_col)).alias("digest"), F.col(text_col).cast("binary").alias("raw"))
+    return arrow_map(source, batch, ["raw"], "n_shingles long, set_key binary, sketch binary", keep=["doc_id", "digest"])
 
 
-def _likely_pairs(table, least: float, margin: float):
+def _likely_pairs(table, least: float, margin: float, wanted):
     """Yields (row, rows after it) of pairs whose sizes allow the threshold and whose registers make it likely.
 
-    Where two blocks meet, only pairs of the one and the other.
+    ``wanted(row)`` marks the rows after it that are still worth a comparison. Where two blocks meet, only pairs of the one and the other.
     """
     sizes, own = table.column("n").to_numpy(), table.column("own").to_numpy()
     registers = np.frombuffer(b"".join(table.column("sketch").to_pylist()), dtype=np.uint16).reshape(table.num_rows, -1)
     across = table.column("i")[0].as_py() != table.column("j")[0].as_py()
     for row in range(len(sizes) - 1):
-        low, high = np.minimum(sizes[row], sizes[row + 1 :]), np.maximum(sizes[row], sizes[row + 1 :])
-        near = np.flatnonzero((low >= least * high) & ((own[row + 1 :] != own[row]) | (not across))) + row + 1
+        near = np.flatnonzero(wanted(row)) + row + 1
+        if len(near):
+            low, high = np.minimum(sizes[row], sizes[near]), np.maximum(sizes[row], sizes[near])
+            near = near[(low >= least * high) & ((own[near] != own[row]) | (not across))]
         if len(near):
             others = registers[near]
             greater, less = (registers[row] > others).sum(axis=1), (registers[row] < others).sum(axis=1)
@@ -148,7 +150,7 @@ def _likely_pairs(table, least: float, margin: float):
 
 
 class _Promising:
-    """Members of a group that have a likely partner in it."""
+    """Members of a group that have a likely partner in it. Two that are known to have one are not compared."""
 
     def __init__(self, least: float, margin: float):
         self.least, self.margin = least, margin
@@ -157,14 +159,18 @@ class _Promising:
         table = table.sort_by("cid")
         stay = np.zeros(table.num_rows, dtype=bool)
         if table.num_rows > 1:
-            for row, near in _likely_pairs(table, self.least, self.margin):
+            everyone = np.ones(table.num_rows, dtype=bool)
+            for row, near in _likely_pairs(table, self.least, self.margin, lambda row: ~stay[row + 1 :] if stay[row] else everyone[row + 1 :]):
                 stay[row] = True
                 stay[near] = True
         return [table.column("leader").to_numpy()[stay], table.column("cid").to_numpy()[stay]]
 
 
 class _Linked:
-    """Links within a group, confirmed on full sets; of links that close a circle none is given."""
+    """Links within a group, confirmed on full sets; of links that close a circle none is given.
+
+    The least class comes first: whoever links to it is not compared with the others that do, nor are any two that are joined already.
+    """
 
     def __init__(self, least: int, out_of: int, margin: float):
         self.least, self.out_of, self.margin = least, out_of, margin
@@ -180,10 +186,7 @@ class _Linked:
             values, codes = np.unique(np.concatenate(sets), return_inverse=True)
             marked = np.zeros(len(values), dtype=bool)
             root = np.arange(n)
-            for row, near in _likely_pairs(table, self.least / self.out_of, self.margin):
-                near = near[root[near] != root[row]]
-                if not len(near):
-                    continue
+            for row, near in _likely_pairs(table, self.least / self.out_of, self.margin, lambda row: root[row + 1 :] != root[row]):
                 own = codes[starts[row] : starts[row] + sizes[row]]
                 marked[own] = True
                 if sizes[near].sum() * 4 > len(codes):
@@ -216,10 +219,10 @@ def _sets(groups: DataFrame, classes: DataFrame, docs: DataFrame, id_col: str, t
     return stored(met.dropDuplicates(["cid"]).select(F.col("cid").alias("set_cid"), "elements"), name="sets")
 
 
-def near_duplicates(
+def components_of(
     docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, least: int = LEAST, out_of: int = OUT_OF, margin: float = MARGIN
 ) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) of each row; links are pairs with out_of * intersection >= least * union."""
+    """(doc_id, digest, n_shingles, component, component_id) of each row; both are null for rows without words."""
     rows = stored(sketches(docs, id_col=id_col, text_col=text_col, width=width), name="sketches")
     classes = (
         rows.where("set_key is not null")
@@ -230,9 +233,10 @@ def near_duplicates(
     classes = stored(classes, name="classes")
     bands = F.array(*[F.xxhash64(F.lit(j), F.substring("sketch", 2 * BAND * j + 1, 2 * BAND)) for j in range(REGISTERS // BAND)])
     members = classes.select("cid", F.explode(bands).alias("band"))
-    shared = members.groupBy("band").agg(F.min("cid").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+    shared = members.groupBy("band").agg(F.min("cid").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    total = classes.count() * (REGISTERS // BAND)
     # Classes that share a band also share its leader; a leader's group is far smaller than its bands together.
-    groups = stored(members.join(shared, "band").select("leader", "cid").distinct(), name="groups")
+    groups = stored(hub_join(members, shared, "band", times="n", total=total).select("leader", "cid").distinct(), name="groups")
     described = classes.select(F.col("cid").alias("class_cid"), "n", "sketch")
     known = groups.join(described, F.col("cid") == F.col("class_cid")).drop("class_cid")
     likely = stored(arrow_groups(in_blocks(known, BLOCK_ROWS, F.col("n"), BLOCK_ELEMENTS), ["leader", "i", "j"], _Promising(least / out_of, margin), "leader long, cid long").distinct(), name="likely")
@@ -245,22 +249,34 @@ def near_duplicates(
 
     belongs = classes.join(components.select(F.col("node").alias("cid"), "component"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
     smallest = belongs.groupBy("component").agg(F.min("low").alias("component_id"))
-    by_key = belongs.join(smallest, "component").select(F.col("set_key").alias("key"), "component_id")
-    out = rows.select("doc_id", "n_shingles", "set_key").join(by_key, F.col("set_key") == F.col("key"), "left")
-    return out.select(
+    by_key = belongs.join(smallest, "component").select(F.col("set_key").alias("key"), "component", "component_id")
+    out = rows.select("doc_id", "digest", "n_shingles", "set_key").join(by_key, F.col("set_key") == F.col("key"), "left")
+    return out.select("doc_id", "digest", "n_shingles", "component", "component_id")
+
+
+def near_duplicates(docs: DataFrame, **options) -> DataFrame:
+    """(doc_id, n_shingles, component_id, kept) of each row; links are pairs with out_of * intersection >= least * union."""
+    alone = F.col("component").isNull()
+    return components_of(docs, **options).select(
         "doc_id",
         "n_shingles",
-        F.when(F.col("set_key").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"),
-        F.when(F.col("set_key").isNull(), F.lit(True)).otherwise(F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("kept"),
+        F.when(alone, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"),
+        F.when(alone, F.lit(True)).otherwise(F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("kept"),
     )
 
 
 def keep_one_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """One document of each group, all columns unchanged; of rows equal in id and text one."""
-    kept = near_duplicates(docs, id_col=id_col, text_col=text_col, **options).where("kept").select(F.col("doc_id").alias("kept_doc_id")).distinct()
-    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(id_col).alias("same_id"))
-    stay = rows.join(kept, F.col("same_id").eqNullSafe(F.col("kept_doc_id")), "left_semi").withColumn("same_text", F.xxhash64(f"row.{text_col}"))
-    return stay.dropDuplicates(["same_id", "same_text"]).select("row.*")
+    """One document of each group, all columns unchanged: that of the smallest id, null last, and of the least text digest among equal ids.
+
+    Rows without words are no one's duplicates. Of rows equal in id and text one stays.
+    """
+    found = components_of(docs, id_col=id_col, text_col=text_col, **options)
+    first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "digest")).alias("first")
+    kept = found.where("component is not null").groupBy("component").agg(first).select("first.doc_id", "first.digest")
+    kept = kept.union(found.where("component is null").select("doc_id", "digest").distinct()).toDF("kept_doc_id", "kept_digest")
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(id_col).alias("same_id"), F.xxhash64(F.col(text_col)).alias("digest"))
+    stay = rows.join(kept, F.col("same_id").eqNullSafe(F.col("kept_doc_id")) & (F.col("digest") == F.col("kept_digest")), "left_semi")
+    return stay.dropDuplicates(["same_id", "digest"]).select("row.*")
 
 
 #: The same rows in DuckDB's SQL, for a table ``documents`` and the default options.
