@@ -1,6 +1,9 @@
 """Mixing, near duplicates, languages, toxicity and the pipeline on small fixtures, against brute force."""
 
 import random
+import re
+import time
+import zlib
 from collections import defaultdict
 
 import numpy as np
@@ -104,13 +107,61 @@ def test_embeddings_by_brute_force(spark, monkeypatch):
     assert embedding_duplicates.embedding_duplicates(df.where("false")).count() == 0
 
 
-def test_code_bounds_hold():
+def test_estimates_are_unbiased_and_bounds_hold():
     rng = np.random.default_rng(4)
-    unit = embedding_duplicates.unit_vectors(rng.standard_normal((200, 32)).tolist())
-    codes = embedding_duplicates.Codes(unit)
+    unit = embedding_duplicates.unit_vectors(rng.standard_normal((300, 64)).tolist())
+    codes = embedding_duplicates.Codes(unit, *embedding_duplicates.coded(unit))
+    every = slice(0, 300)
     cosine = unit @ unit.T
-    assert (codes.bound(slice(0, 200)) >= cosine - 1e-9).all()
-    assert abs((codes.estimate(slice(0, 200)) - cosine).mean()) < 0.02
+    assert abs((codes.estimate(every) - cosine).mean()) < 0.01
+    assert (codes.estimate(every) + codes.spread >= cosine - 1e-9).mean() > 1 - 1e-4
+    assert codes.undecided(every, 0.93)[cosine >= 0.93].all()
+    assert codes.undecided(every, 0.93).mean() < 0.5  # most pairs need no exact cosine
+
+
+def test_recall_of_embeddings():
+    """Ids divisible by 50 against all rows: bands and bounds beside exact cosines."""
+    import duckdb
+
+    table = duckdb.sql("select vec_id, embedding, label from '/root/testdata/sf0.1/embeddings.parquet'").fetchall()
+    unit = embedding_duplicates.unit_vectors([v for _, v, _ in table])
+    rng = np.random.default_rng(5)
+    unit = np.vstack([unit, embedding_duplicates.unit_vectors((unit[:400] + 0.04 * rng.standard_normal((400, 64))).tolist())])
+    codes = embedding_duplicates.Codes(unit, *embedding_duplicates.coded(unit))
+    bands = embedding_duplicates.band_codes(unit, *embedding_duplicates.bands_for(len(unit)))
+    found = wanted = 0
+    for i in range(0, len(unit), 50):
+        near = np.flatnonzero(unit @ unit[i] >= 0.93)
+        near = near[near != i]
+        wanted += len(near)
+        found += int(((bands[near] == bands[i]).any(axis=1) & codes.undecided(slice(i, i + 1), 0.93)[0, near]).sum())
+    assert wanted and found >= 0.9 * wanted
+
+
+def test_equal_ids_stand_for_themselves(spark):
+    texts = [(1, "a b c d e f g"), (1, "other words stand here in this text"), (2, "a b c d e f g"), (None, "a b c d e f g"), (3, ""), (3, None), (3, "")]
+    df = spark.createDataFrame([(i, t, "en", "s", "x") for i, t in texts], "doc_id long, text string, lang string, source string, digest string")
+    out = near_duplicates.near_duplicates(df).collect()
+    assert len(out) == 7 and sorted((r.doc_id or 0, r.n_shingles, r.component_id or 0) for r in out) == [(0, 3, 1), (1, 3, 1), (1, 3, 1), (2, 3, 1), (3, 0, 3), (3, 0, 3), (3, 0, 3)]
+    kept = sorted((r.doc_id, r.text or "") for r in near_duplicates.keep_one_each(df).collect())
+    assert kept == [(1, "a b c d e f g"), (1, "other words stand here in this text"), (3, ""), (3, "")]
+    assert near_duplicates.keep_one_each(df).columns == df.columns
+    assert mixing.mix_report(df).count() == 7
+    vectors = spark.createDataFrame([(1, [1.0, 0.0], 1), (1, [1.0, 0.01], 1), (None, [1.0, 0.0], 1), (2, [0.0, 1.0], 1)], "vec_id long, embedding array<float>, label int")
+    found = sorted((r.vec_id or 0, r.n_links, r.component_id or 0) for r in embedding_duplicates.embedding_duplicates(vectors).collect())
+    assert found == [(0, 2, 1), (1, 2, 1), (1, 2, 1), (2, 0, 2)]
+
+
+def test_frequent_keys_join_alike(spark, monkeypatch):
+    from relayout.llm import common
+
+    monkeypatch.setattr(common, "HOT", 5)
+    rows = spark.createDataFrame([(k, i) for k, n in ((1, 40), (2, 3), (3, 5), (4, 1)) for i in range(n)], "k long, v long")
+    keys = rows.groupBy("k").agg(F.max("v").alias("top"), F.count(F.lit(1)).alias("n"))
+    got = common.hub_join(rows, keys, "k", times="n", total=49)
+    assert sorted(map(tuple, got.collect())) == sorted((r.k, r.v, {1: 39, 2: 2, 3: 4, 4: 0}[r.k]) for r in rows.collect())
+    star = spark.createDataFrame([(0, i) for i in range(1, 60)] + [(100, 101), (101, 59)], "a long, b long")
+    assert {r.component for r in connected_components(star).collect()} == {0}
 
 
 def test_water_filling_and_takes(spark):
@@ -172,14 +223,72 @@ def test_quotation_counts_less_than_abuse():
     assert model.score(None) == model.score("")
 
 
+def remainder(doc_id, modulus):
+    return None if doc_id is None else zlib.crc32(str(doc_id).encode()) % modulus
+
+
 def test_toxicity_on_held_out_rows(spark, data):
+    data = "/root/testdata/sf0.01"
     docs, labels = (spark.read.parquet(f"{data}/{t}.parquet") for t in ("documents", "labels"))
     out = toxicity.toxicity(docs, labels)
-    assert out.count() == docs.count() and out.where("score < 0 or score > 1 or predicted <> int(score >= 0.7)").isEmpty()
+    rows = out.join(labels, "doc_id", "left").collect()
+    assert out.count() == docs.count() and all(0 <= r.score <= 1 and r.predicted == (r.score >= 0.7) and r.held_out == (remainder(r.doc_id, 3) == 1) for r in rows)
+    spare = [r for r in rows if r.held_out and r.toxic is not None]
+    bad, good = [r.score for r in spare if r.toxic], [r.score for r in spare if not r.toxic]
+    assert len(bad) > 5 and sum(x >= 0.7 for x in bad) >= 0.75 * len(bad) and sum(x >= 0.7 for x in good) <= 0.02 * len(good)
+    assert np.mean([(b > g) + 0.5 * (b == g) for b in bad for g in good]) > 0.85  # about one toxic label in twenty is on a text without a term
     empty = toxicity.fit(docs, labels.where("false"))
     assert empty.score("idiot") == 0.0
 
 
+def test_misspelled_stem_and_signs():
+    terms = [("beleidigung", True, toxicity.edits_for("beleidigung", True)), ("stupid", False, toxicity.edits_for("stupid", False)), ("disgusting", False, toxicity.edits_for("disgusting", False))]
+    match = toxicity.LexiconAutomaton(terms).match
+    for text in ("beleidigungen", "beleidgungen", "st*pid", "disgsuting", "stupid"):
+        (word,) = toxicity.TOKEN.findall(text)
+        assert match(word), text
+    assert not match("beleidigt") and not match("stood")
+
+
+def test_quotation_state_is_carried_along_a_line():
+    line = "„" + "x " * 400 + "idiot“ idiot \n idiot"
+    places = [m.start() for m in re.finditer("idiot", line)]
+    assert toxicity.quoted(line, places) == [True, False, False]
+    model = toxicity.ToxicityModel([("idiot", False, 1)], [6.0])
+    model.coefficients = np.ones(7)
+    began = time.perf_counter()
+    model.score("idiot " * 300_000)
+    assert time.perf_counter() - began < 20
+
+
+def odd_documents(spark):
+    long = "the word of " * 60_000
+    rows = [(None, None), (1, ""), (2, long), (2, long), (3, "the the the"), (3, "le la les"), (4, "123"), (None, "the of and")]
+    rows = [(i, t, "en" if i != 4 else None, "s", 0, 1, "n", "k") for i, t in rows]
+    return spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, toxic int, label_id long, mark string, place string")
+
+
+def test_odd_rows_and_clashing_columns(spark):
+    df, none = odd_documents(spark), odd_documents(spark).where("false")
+    labels = spark.createDataFrame([(1, 0), (2, 1), (3, 0), (3, 1), (None, 1), (4, None)], "doc_id long, toxic int")
+    for docs in (df, none):
+        scored = toxicity.toxicity(docs, labels).collect()
+        assert len(scored) == docs.count()
+        model = toxicity.fit(docs, labels, modulus=None)
+        kept = toxicity.keep_clean(docs, model)
+        assert kept.columns == docs.columns and kept.count() <= docs.count()
+        found = language_id.language_id(docs).collect()
+        assert len(found) == docs.count() and all(r.held_out == (remainder(r.doc_id, 4) == 2) for r in found)
+        stay = language_id.keep_identified(docs, language_id.fit(docs))
+        assert stay.columns == docs.columns and stay.count() == docs.where(r"text rlike '[a-z]'").count()
+        mixed = mixing.mix(docs)
+        assert mixed.columns == docs.columns
+        coded = corpus_pipeline.encode_bytes(spark, docs, "")
+        assert coded.count() == docs.count()
+    one = {(r.doc_id, r.lang_pred, r.score) for r in language_id.language_id(df).collect() if r.doc_id == 2}
+    assert len(one) == 1  # equal texts, equal results
+
+
 def test_pipeline_stages(spark, data):
     docs = spark.read.parquet(f"{data}/documents.parquet")
     assert [n for n, _ in corpus_pipeline.STAGES] == ["language", "toxicity", "near_duplicates", "mixing", "encoding"]

@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -69,6 +70,23 @@ def test_operators_on_odd_rows(spark):
     assert byte_bpe.round_trip(empty, P.path("byte_bpe_50k.tiktoken"), P.PATTERN).count() == 0
 
 
+def marks_by_hand(payload):
+    """Peaks and pairs frame by frame."""
+    x = np.frombuffer(payload, np.uint8).astype(np.float32) - 128.0
+    count = max(1, -(-(len(x) - media.FRAME) // media.HOP) + 1)
+    x = np.pad(x, (0, (count - 1) * media.HOP + media.FRAME - len(x)))
+    power = [np.abs(np.fft.rfft(x[t * media.HOP : t * media.HOP + media.FRAME] * media.WINDOW)) ** 2 for t in range(count)]
+    peaks = []
+    for t, p in enumerate(power):
+        best = max(
+            ((p[b], -b) for b in range(1, len(p) - 1) if p[b] > p[b - 1] and p[b] > p[b + 1] and all(p[b] >= power[o][b] for o in (t - 1, t + 1) if 0 <= o < count)), default=(0, 0)
+        )
+        if best[0] > 1e-3:
+            peaks.append((t, -best[1]))
+    pairs = sorted((t, b << 14 | c << 6 | u - t) for i, (t, b) in enumerate(peaks) for u, c in peaks[i + 1 : i + 1 + media.FAN] if u - t <= media.REACH)
+    return [t for t, _ in pairs], [c for _, c in pairs]
+
+
 def test_media_round_trip(spark):
     found = media.media_digests(rows(spark)).collect()
     for r in found:
@@ -78,6 +96,12 @@ def test_media_round_trip(spark):
         payload = raw + b"\0" * (-len(raw) % 64 if raw else 64)
         assert (r.n_bytes, r.payload_bytes) == (len(raw), len(payload)) and len(payload) % 64 == 0
         assert r.payload_sha256 == hashlib.sha256(payload).hexdigest() and r.tail_crc32 == zlib.crc32(payload[-64:])
+        wav = media.to_wav(payload)
+        assert (r.media_bytes, r.media_sha256) == (len(wav), hashlib.sha256(wav).hexdigest())
+        assert wav[:4] == b"RIFF" and wav[-len(payload) :] == payload
+        frames, codes = marks_by_hand(payload)
+        assert (r.frames, r.codes) == (frames, codes) and r.feature.startswith(f"{len(codes)}:")
+    assert len({r.feature for r in found if r.doc_id in (0, 2)}) == 1  # equal payloads, equal values
     stored = media.store_media(rows(spark))
     for r in media.read_media(stored).collect():
         assert len(r.frames) == len(r.codes) and r.payload is not None
@@ -123,6 +147,43 @@ def test_contained_detections_are_suppressed():
     assert len(licenses.rules()) > 200
 
 
+def slow_detections(text):
+    """All matches of all rules, without the keyword gate; those inside a better one are left out pair by pair."""
+    line = b" " + b" ".join(licenses.words_of(text)) + b" "
+    found = [(m.start(), m.end(), r) for r, p in licenses.Scanner().rules for m in p.finditer(line)]
+    order = lambda d: (-d[2].tier, d[0] - d[1], -d[2].priority, found.index(d))
+    inside = lambda d, o: o is not d and o[0] <= d[0] and o[1] >= d[1] and order(o) < order(d)
+    return sorted((line.count(b" ", 0, a - 1), line.count(b" ", 0, b), r.label) for a, b, r in (d for d in found if not any(inside(d, o) for o in found)))
+
+
+SENTENCES_OF_LICENSES = [
+    *LICENSED,
+    "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License, either version 3 of the License, or (at your option) any later version.",
+    "Licensed under the Apache License, Version 2.0; you may not use this file except in compliance with the License.",
+    "Permission is hereby granted, free of charge, to any person obtaining a copy. MIT License. BSD 3-Clause License, cc by-nc-sa 4.0",
+    "This is free and unencumbered software released into the public domain. For more see unlicense.org",
+]
+
+
+@pytest.mark.parametrize("text", SENTENCES_OF_LICENSES)
+def test_detections_by_brute_force(text):
+    out = licenses.Scanner().scan(text.encode())
+    want = slow_detections(text.encode())
+    assert sorted((a, b, label) for label, a, b in out[7]) == want
+    assert set(filter(None, out[5].split(","))) == {x[2] for x in want} | set(filter(None, out[4].split(",")))
+    assert (out[6] > 0) == bool(want or out[4])
+
+
+def test_long_texts_take_linear_time():
+    began = time.perf_counter()
+    assert len(CODER.encode("ab" * 1_000_000)) > 0
+    assert len(CODER.encode("xq" * 20_000)) == len(LIBRARY.encode_ordinary("xq" * 20_000))
+    scan = licenses.Scanner().scan
+    out = scan(b"Licensed under the GNU GPL v3. Under the MIT License, Apache License version 2. " * 50_000)
+    assert out[1] == 100_000 and "gpl-3" in out[5]
+    assert time.perf_counter() - began < 60
+
+
 def test_license_query_on_odd_rows(spark):
     assert licenses.license_scan(rows(spark)).count() == len(TEXTS)
     assert licenses.license_scan(rows(spark).where("false")).count() == 0
@@ -152,7 +213,7 @@ def test_language_model_base_by_brute_force(spark):
 
 def small_learner(texts):
     counts = Counter(w for t in texts for w in t.split())
-    code = bit_mixing.Code(bit_mixing.neighbours_of(list(counts), np.array(list(counts.values()), dtype=float)))
+    code = bit_mixing.Code(bit_mixing.follows_of(list(counts), np.array(list(counts.values()), dtype=float)))
     learner = bit_mixing.Learner(code)
     for _ in range(3):  # three blocks: each is predicted by those before
         for block, _ in bit_mixing.blocks_of(texts, code):
@@ -165,9 +226,18 @@ def small_learner(texts):
 MIXED = [b"the cat sat on the mat ", b"the dog sat on the log ", "d\u00e9j\u00e0 vu ".encode(), b"a b ab ba " * 40]
 
 
+def rank_of(code, past, value):
+    """Rank of a byte after the last three of ``past``, of which those before a blank count as blanks."""
+    three = past[-3:]
+    at = max((k for k in range(3) if three[k] == 32), default=0) if 32 in three else 0
+    three = b" " * at + three[at:]
+    row = (int.from_bytes(three, "little") * bit_mixing.STEP & 0xFFFFFFFF) >> (32 - bit_mixing.ROW_BITS)
+    return int(code.ranks[row << 8 | value])
+
+
 def bits_by_hand(text, code, model, states):
     """log10 of a text's probability, byte by byte and bit by bit, after the description of the method."""
-    worths, refined, total = model.worths().astype(np.float32), model.refined(), 0.0
+    worths, refined, total = model.worths(), model.refined(), 0.0
     wide, full = (1 << 64) - 1, (1 << 32) - 1
     hashed = lambda raw: sum((c + 1) * pow(bit_mixing.PRIME, k, 1 << 64) for k, c in enumerate(raw)) & wide
     for at, value in enumerate(text):
@@ -178,16 +248,15 @@ def bits_by_hand(text, code, model, states):
         pair = hashed(text[first:at]) + whole * int(bit_mixing.K2) & wide
         hashes = [((int.from_bytes(past[-k:], "little") + k) * int(bit_mixing.K3) & wide) >> 32 for k in bit_mixing.ORDERS]
         hashes.append((pair * int(bit_mixing.K1) & wide) >> 32)
-        path = past[-1] << 8 | value
+        path = rank_of(code, past, value)
         for d in range(code.sizes[path]):
             z = np.float32(0)
             gate = min(d, bit_mixing.DEPTHS - 1) * bit_mixing.PLACES + min(at - first, bit_mixing.PLACES - 1)
             for i, h in enumerate(hashes):
                 slot = (h + int(code.nodes[d, path]) & full) >> (32 - bit_mixing.SLOT_BITS[i])
-                z += np.float32(model.weights[gate, i] * model.worths()[i][states[bit_mixing.OFFSETS[i] + slot]])
+                z += np.float32(model.weights[gate, i] * worths[i][states[bit_mixing.OFFSETS[i] + slot]])
             p = refined[gate, int(bit_mixing.bin_of(np.array([z]))[0])]
             total += math.log10(p if code.bits[d, path] else 1 - p)
-    assert worths.shape == (bit_mixing.CONTEXTS, bit_mixing.STATES)
     return total
 
 
@@ -236,9 +305,9 @@ def test_learners_merge(spark):
     texts = [t.decode() for t in MIXED] * 3
     docs = spark.createDataFrame([(t,) for t in texts], "text string").select(F.col("text").cast("binary").alias("text")).repartition(3)
     words = language_model.word_counts(docs)
-    code = bit_mixing.Code(language_model.neighbours(words))
+    code = bit_mixing.Code(language_model.follows(words))
     rows = {r.piece: r for r in language_model.merged(language_model.learned(docs, code)).collect()}
-    bits = sum(int(code.sizes[past << 8 | c]) for t in MIXED for past, c in zip(b" " + t[:-1], t)) * 3
+    bits = sum(int(code.sizes[rank_of(code, b"   " + t[:k], c)]) for t in MIXED for k, c in enumerate(t)) * 3
     for i in range(bit_mixing.CONTEXTS):
         own = [rows[n] for n, (k, _) in enumerate(language_model.pieces()) if k == i and n in rows]
         assert sum(np.frombuffer(r.tallies).sum() for r in own) == bits
