@@ -1,8 +1,8 @@
 """Online logistic context mixing over the bits of texts, in blocks of bytes.
 
 A text is read as its words, lower-cased, with a blank after each. A byte is coded bit by bit along a binary code of the byte
-values, one code for each byte before it, so that likely bytes take few bits. Each bit is predicted in several hashed contexts: the
-two, four and six bytes before it, whatever words they belong to, and the word so far with the whole word before it. A context's table
+values' ranks after the three bytes before, so that likely bytes take few bits. Each bit is predicted in several hashed contexts: the
+four and six bytes before it, whatever words they belong to, and the word so far with the whole word before it. A context's table
 counts zeros and ones; the counts have a state (how many, how uneven), and each context learns what its states are worth. These
 predictions, stretched, are weighed and summed, with weights that a gate chooses by the place in the code and in the word. A last
 table, by gate and mixed prediction, refines what comes out.
@@ -21,19 +21,22 @@ import numpy as np
 
 BLANK, PRIME = 32, 0x100000001B3
 #: Contexts: so many bytes before the bit, then the word with the one before; slots of their tables as powers of two.
-ORDERS = (2, 4, 6)
-SLOT_BITS = (20, 22, 22, 22)
+ORDERS = (4, 6)
+SLOT_BITS = (22, 22, 22)
 CONTEXTS = len(SLOT_BITS)
 OFFSETS = np.concatenate([[0], np.cumsum([1 << b for b in SLOT_BITS])])
 SLOTS = int(OFFSETS[-1])
 STATES, SIDES = 256, 16
 PLACES, DEPTHS = 4, 6
 GATES = PLACES * DEPTHS
+#: Rows of ranks.
+ROW_BITS = 14
+ROWS = 1 << ROW_BITS
 #: Bins of a mixed prediction: from -8 to 8 in sixteenths.
 BINS, PER_UNIT = 257, 16
 BLOCK = 1 << 16
 #: Bytes after which the states are read from the counts again: at first often, then each time this many.
-REFRESH = 8_000_000
+REFRESH = 16_000_000
 RATE, HELD_STATE, HELD_BIN = 0.1, 8.0, 20.0
 #: Blanks before each text of a block, which its first bytes see as context.
 PAD = 8
@@ -50,7 +53,7 @@ def squash(x: np.ndarray) -> np.ndarray:
 
 
 def code_of(times: np.ndarray) -> list[list[tuple[int, int]]]:
-    """(node, bit) from the root down of each byte value, by a code that is short for frequent ones; every value has a code."""
+    """(node, bit) from the root down of each of 256 symbols, by a code that is short for frequent ones; every symbol has a code."""
     least = max(1.0, float(times.sum()) / 60_000)
     heap = [(max(float(n), least), v, [v]) for v, n in enumerate(times)]
     heapq.heapify(heap)
@@ -67,19 +70,39 @@ def code_of(times: np.ndarray) -> list[list[tuple[int, int]]]:
 
 
 class Code:
-    """Binary codes of the byte values by the byte before, from counts of neighbours [before, value]."""
+    """Bytes as ranks among what follows the three bytes before, and a binary code of the ranks, in which likely bytes take few bits.
 
-    def __init__(self, neighbours: np.ndarray):
-        plain = code_of(neighbours.sum(axis=0))
-        paths = [code_of(row) if row.sum() >= 1000 else plain for row in neighbours]
-        self.sizes = np.array([len(p) for row in paths for p in row], dtype=np.uint8)
+    ``follows``: how often a byte value follows, under row << 8 | value; the three bytes are hashed to ``ROWS`` rows.
+    """
+
+    def __init__(self, follows: np.ndarray):
+        counts = follows.reshape(ROWS, 256)
+        plain = counts.sum(axis=0)
+        order = np.argsort(-plain, kind="stable")  # among bytes that never follow, the frequent ones first
+        at = order[np.argsort(-counts[:, order], axis=1, kind="stable")]
+        self.ranks = np.empty((ROWS, 256), dtype=np.uint8)
+        np.put_along_axis(self.ranks, at, np.arange(256, dtype=np.uint8)[None], axis=1)
+        self.ranks = self.ranks.ravel()
+        paths = code_of(np.bincount(self.ranks, weights=follows, minlength=256))
+        self.sizes = np.array([len(p) for p in paths], dtype=np.uint8)
         self.longest = int(self.sizes.max())
-        self.nodes = np.zeros((self.longest, 1 << 16), dtype=np.uint32)
-        self.bits = np.zeros((self.longest, 1 << 16), dtype=np.uint8)
-        for at, path in enumerate(p for row in paths for p in row):
+        self.nodes = np.zeros((self.longest, 256), dtype=np.uint32)
+        self.bits = np.zeros((self.longest, 256), dtype=np.uint8)
+        for rank, path in enumerate(paths):
             for d, (node, bit) in enumerate(path):
-                self.nodes[d, at] = (node + 1) * STEP & 0xFFFFFFFF
-                self.bits[d, at] = bit
+                self.nodes[d, rank] = (node + 1) * STEP & 0xFFFFFFFF
+                self.bits[d, rank] = bit
+
+
+def rows_of(before: np.ndarray, value: np.ndarray) -> np.ndarray:
+    """Places in ``Code.ranks`` of bytes, by the three before (the latest one highest of 24 bits); what stands before a blank counts as a blank."""
+    last, middle = before >> np.uint32(16) == BLANK, before >> np.uint32(8) & np.uint32(255) == BLANK
+    before = np.where(last, np.uint32(BLANK * 0x010101), np.where(middle, before & np.uint32(0xFFFF00) | np.uint32(BLANK), before))
+    before *= np.uint32(STEP)
+    before >>= np.uint32(32 - ROW_BITS)
+    before <<= np.uint32(8)
+    before |= value
+    return before.astype(np.int64)
 
 
 _powers: list[np.ndarray] = []
@@ -118,7 +141,8 @@ class Block:
         whole[1:] = (sums[first[1:]] - sums[first[:-1]]) * down[first[:-1]]
         before = whole * K2 - sums[first] * down[first]
         pair = sums[:n] * down[first][word] + before[word]
-        coded = code.sizes[self._pairs(joined, n)]
+        rank = code.ranks.take(rows_of((latest >> np.uint64(40)).astype(np.uint32), raw))
+        coded = code.sizes.take(rank)
         for start, size in zip(starts, sizes, strict=True):
             coded[start + size : start + size + PAD] = 0
         coded[:lead] = 0
@@ -128,29 +152,64 @@ class Block:
         latest = latest[order]
         self.hashes = [(((latest >> np.uint64(64 - 8 * k)) + np.uint64(k)) * K3 >> np.uint64(32)).astype(np.uint32) for k in ORDERS]
         self.hashes.append((pair[order] * K1 >> np.uint64(32)).astype(np.uint32))
-        self.path = self._pairs(joined, n)[order]
+        self.path = rank[order]
         place = order - first[word[order]]
-        self.gate = np.minimum(place, PLACES - 1)
+        self.gate = np.minimum(place, PLACES - 1).astype(np.int64)
+        self.costs, self.worths = self.gate * (2 * BINS), self.gate * STATES  # places in tables by gate
         text = np.searchsorted(starts, order, side="right") - 1 if len(texts) > 1 else np.zeros(len(order), dtype=np.int64)
         self.text = text
 
-    @staticmethod
-    def _pairs(joined: np.ndarray, n: int) -> np.ndarray:
-        """Each byte with the byte before it."""
-        return joined[PAD - 1 : PAD - 1 + n].astype(np.int64) << 8 | joined[PAD : PAD + n]
 
-    def depths(self, code: Code):
-        """(depth, bytes that have a bit there, their nodes, their bits)."""
+#: What a bit exceeds its predicted chance by: by place in the word, bin and bit, as ``Desk.bins`` counts.
+GAPS = np.tile(np.stack([[0, 1] - squash((k - BINS // 2) / PER_UNIT) for k in range(BINS)]).ravel(), PLACES).astype(np.float32)
+
+
+class Desk:
+    """Room for the arrays of a block, used again by the next, so that they stay in the processor's caches."""
+
+    def __init__(self):
+        self.size = 0
+
+    def room(self, n: int) -> None:
+        if n > self.size:
+            self.size = n
+            self.node, self.mixed = (np.empty(n, dtype=np.uint32) for _ in range(2))
+            self.slot, self.at = (np.empty(n, dtype=np.int64) for _ in range(2))
+            self.bit, self.state = (np.empty(n, dtype=np.uint8) for _ in range(2))
+            self.z, self.part = (np.empty(n, dtype=np.float32) for _ in range(2))
+            self.x = np.empty((CONTEXTS, n), dtype=np.float32)
+
+    def depths(self, block: Block, code: Code):
+        """(depth, bytes that have a bit there); their nodes and bits lie on the desk."""
+        self.room(len(block.path))
         for d in range(code.longest):
-            m = int(self.live[d + 1])
+            m = int(block.live[d + 1])
             if not m:
                 return
-            path = self.path[:m]
-            yield d, m, code.nodes[d].take(path), code.bits[d].take(path)
-
-    def slots(self, i: int, m: int, node: np.ndarray) -> np.ndarray:
-        """Slots in the table of context i."""
-        return (self.hashes[i][:m] + node >> np.uint32(32 - SLOT_BITS[i])).astype(np.int64)
+            np.take(code.nodes[d], block.path[:m], out=self.node[:m], mode="clip")
+            np.take(code.bits[d], block.path[:m], out=self.bit[:m], mode="clip")
+            self.z[:m] = 0
+            yield d, m
+
+    def states_at(self, block: Block, i: int, m: int, states: np.ndarray) -> np.ndarray:
+        """States of the slots in the table of context i; the slots lie on the desk."""
+        mixed_, slot, state = self.mixed[:m], self.slot[:m], self.state[:m]
+        np.add(block.hashes[i][:m], self.node[:m], out=mixed_)
+        np.right_shift(mixed_, np.uint32(32 - SLOT_BITS[i]), out=mixed_)
+        slot[:] = mixed_
+        return np.take(states, slot, out=state, mode="clip")
+
+    def bins(self, block: Block, m: int) -> np.ndarray:
+        """Places in tables by gate, bin of the mixed prediction, and bit, without the gate's depth."""
+        z, at = self.z[:m], self.at[:m]
+        np.clip(z, -8, 8, out=z)
+        np.multiply(z, np.float32(PER_UNIT), out=self.part[:m])
+        self.part[:m] += np.float32(BINS // 2 + 0.5)
+        at[:] = self.part[:m]
+        at *= 2
+        at += self.bit[:m]
+        at += block.costs[:m]
+        return at
 
 
 def states_of(counts: np.ndarray) -> np.ndarray:
@@ -237,6 +296,7 @@ class Learner:
         self.code, self.model = code, Model()
         self.counts = [np.zeros(2 << b, dtype=np.uint32) for b in SLOT_BITS]
         self.states = [np.zeros(1 << b, dtype=np.uint8) for b in SLOT_BITS]
+        self.desk = Desk()
         self.fresh, self.due = 0, BLOCK
         self.worths = self.model.worths().astype(np.float32)
 
@@ -250,26 +310,28 @@ class Learner:
         self.fresh, self.due = 0, min(REFRESH, 4 * self.due)
 
     def learn(self, block: Block) -> None:
-        model = self.model
+        model, desk = self.model, self.desk
         weights = model.weights.astype(np.float32)
         pulls = np.zeros((GATES, CONTEXTS))
-        for d, m, node, bit in block.depths(self.code):
-            gate = block.gate[:m]
+        chosen = (block.gate == np.arange(PLACES)[:, None]).astype(np.float32)
+        for d, m in desk.depths(block, self.code):
+            gate, z, part, bit = block.gate[:m], desk.z[:m], desk.part[:m], desk.bit[:m]
             low = min(d, DEPTHS - 1) * PLACES
-            x = np.empty((CONTEXTS, m), dtype=np.float32)
-            z = np.zeros(m, dtype=np.float32)
             for i in range(CONTEXTS):
-                slot = block.slots(i, m, node)
-                np.take(self.worths[i], self.states[i].take(slot), out=x[i])
-                z += x[i] * weights[low : low + PLACES, i].take(gate)
+                state = desk.states_at(block, i, m, self.states[i])
+                x = desk.x[i][:m]
+                np.take(self.worths[i], state, out=x, mode="clip")
+                np.take(weights[low : low + PLACES, i].copy(), gate, out=part, mode="clip")
+                part *= x
+                z += part
+                slot = desk.slot[:m]
                 slot *= 2
                 slot += bit
                 np.add.at(self.counts[i], slot, np.uint32(1))
-            gap = bit - 1 / (1 + np.exp(-np.clip(z, -8, 8)))
-            for i in range(CONTEXTS):
-                pulls[low : low + PLACES, i] += np.bincount(gate, weights=gap * x[i], minlength=PLACES)
-            at = (gate * BINS + bin_of(z)) * 2 + bit
+            at = desk.bins(block, m)
             model.outcomes[low : low + PLACES] += np.bincount(at, minlength=PLACES * BINS * 2).reshape(PLACES, BINS, 2)
+            np.take(GAPS, at, out=part, mode="clip")
+            pulls[low : low + PLACES] += chosen[:, :m] @ (desk.x[:, :m] * part).T
         model.squares += pulls**2
         model.weights = model.weights + RATE * pulls / np.sqrt(model.squares)
         n = int(block.live[1])
@@ -283,22 +345,22 @@ class Scorer:
     """log10 probabilities by frozen states and weights, in single precision. ``states``: those of all contexts, one after the other."""
 
     def __init__(self, code: Code, model: Model, states: np.ndarray):
-        self.code, self.states = code, np.split(states, OFFSETS[1:-1])
+        self.code, self.states, self.desk = code, np.split(states, OFFSETS[1:-1]), Desk()
         worths = model.worths()
-        self.parts = [(model.weights[:, i, None] * worths[i]).astype(np.float32).ravel() for i in range(CONTEXTS)]  # by gate and state
+        # by depth, then by place in the word and state
+        self.parts = [(model.weights[:, i, None] * worths[i]).astype(np.float32).reshape(DEPTHS, -1) for i in range(CONTEXTS)]
         p = model.refined()
-        self.costs = np.log10(np.stack([1 - p, p], axis=2)).astype(np.float32).ravel()
+        self.costs = np.log10(np.stack([1 - p, p], axis=2)).astype(np.float32).reshape(DEPTHS, -1)
 
     def log10(self, block: Block, texts: int) -> np.ndarray:
         """log10 of the probability of each text's coded bytes."""
-        total = np.zeros(len(block.path), dtype=np.float32)
-        for d, m, node, bit in block.depths(self.code):
-            gate = block.gate[:m] + min(d, DEPTHS - 1) * PLACES
-            low = gate * STATES
-            z = np.zeros(m, dtype=np.float32)
+        desk, total = self.desk, np.zeros(len(block.path), dtype=np.float32)
+        for d, m in desk.depths(block, self.code):
+            deep, z, part, at = min(d, DEPTHS - 1), desk.z[:m], desk.part[:m], desk.at[:m]
             for i in range(CONTEXTS):
-                z += self.parts[i].take(self.states[i].take(block.slots(i, m, node)) + low)
-            total[:m] += self.costs.take((gate * BINS + bin_of(z)) * 2 + bit)
+                np.add(desk.states_at(block, i, m, self.states[i]), block.worths[:m], out=at)
+                z += np.take(self.parts[i][deep], at, out=part, mode="clip")
+            total[:m] += np.take(self.costs[deep], desk.bins(block, m), out=part, mode="clip")
         return np.bincount(block.text, weights=total, minlength=texts)
 
 
@@ -327,9 +389,9 @@ def blocks_of(texts: list[bytes], code: Code, size: int = BLOCK):
         yield Block([texts[i] for i in waiting], code), waiting
 
 
-def neighbours_of(words: list[bytes], times: np.ndarray) -> np.ndarray:
-    """[before, value]: how often bytes stand beside each other in words, each so many times, with blanks around it."""
-    raw = np.frombuffer(b" " + b" ".join(words) + b" ", dtype=np.uint8).astype(np.int64)
-    sizes = np.array([len(w) + 1 for w in words])
-    weight = np.repeat(times, sizes)
-    return np.bincount(raw[:-1] << 8 | raw[1:], weights=weight, minlength=1 << 16).reshape(256, 256)
+def follows_of(words: list[bytes], times: np.ndarray) -> np.ndarray:
+    """How often bytes follow in words, each word so many times, with blanks around it: see ``Code``."""
+    raw = np.frombuffer(b"   " + b" ".join(words) + b" ", dtype=np.uint8)
+    before = sum(raw[k : len(raw) - 3 + k].astype(np.uint32) << np.uint32(8 * k) for k in range(3))
+    weight = np.repeat(np.asarray(times, dtype=np.float64), np.array([len(w) + 1 for w in words]))
+    return np.bincount(rows_of(before, raw[3:]), weights=weight, minlength=ROWS << 8)

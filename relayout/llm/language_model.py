@@ -65,23 +65,23 @@ def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     return docs.select(F.col(text_col).cast("binary")).mapInArrow(run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def neighbours(words: DataFrame) -> np.ndarray:
-    """[before, value] counts of neighbouring bytes in all words, each as often as it occurs."""
+def follows(words: DataFrame) -> np.ndarray:
+    """How often bytes follow in all words, each as often as it occurs; at most as many rows as ``mixing.Code`` has places."""
     ship(words.sparkSession)
 
     def run(batches):
-        total = np.zeros(1 << 16)
+        total = np.zeros(mixing.ROWS << 8)
         for batch in batches:
             for part in portions(batch, ["word"]):
                 if part.num_rows:
-                    total += mixing.neighbours_of(part.column(0).to_pylist(), part.column(1).to_numpy()).ravel()
+                    total += mixing.follows_of(part.column(0).to_pylist(), part.column(1).to_numpy())
         some = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some].astype(np.int64))], names=["pair", "n"])
+        yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some].astype(np.int64))], names=["place", "n"])
 
-    found = words.select("word", "n").mapInArrow(run, "pair int, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
-    out = np.zeros(1 << 16)
-    out[found.column("pair").to_numpy()] = found.column("n").to_numpy()
-    return out.reshape(256, 256)
+    found = words.select("word", "n").mapInArrow(run, "place int, n long").groupBy("place").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(mixing.ROWS << 8)
+    out[found.column("place").to_numpy()] = found.column("n").to_numpy()
+    return out
 
 
 def pieces() -> list[tuple[int, int]]:
@@ -147,7 +147,7 @@ def merged(parts: DataFrame) -> DataFrame:
                         yield close()
                     last, total = number, 0
                 raw = payload.as_py()
-                total = total + (np.frombuffer(raw) if number == MODEL else unsqueezed(raw, 2 * min(PIECE, 1 << mixing.SLOT_BITS[pieces()[number][0]])).astype(np.uint64))
+                total = total + (np.frombuffer(raw) if number == MODEL else unsqueezed(raw, 2 * PIECE).astype(np.uint64))
         if last is not None:
             yield close()
         relieve()
@@ -215,7 +215,7 @@ def fit(docs: DataFrame, training: Column, *, text_col: str = "text", frequent:
     table = words.where(F.col("n") >= least).toArrow()
     known = dict(zip(table.column("word").to_pylist(), table.column("n").to_pylist(), strict=True))
 
-    code = mixing.Code(neighbours(words))
+    code = mixing.Code(follows(words))
     enough = max(1, sum(r["bytes"] for r in sizes) // LESSON)
     tasks = max(min(docs.sparkSession.sparkContext.defaultParallelism, enough), -(-chosen.rdd.getNumPartitions() // TOGETHER))
     states = np.zeros(mixing.SLOTS, dtype=np.uint8)
