@@ -1,4 +1,8 @@
-"""Times the headline queries on $BENCH_SF_DIR with local[$BENCH_CPUS]; prints one JSON line."""
+"""Times the headline queries on $BENCH_SF_DIR with local[$BENCH_CPUS], then whole epochs of the schemes and of every order.
+
+Prints one JSON line: ``queries`` in seconds; ``experiments`` with seconds, exchange bytes and ratios. Graphs, features and kept copies are made
+before an epoch's clock starts. ``BENCH_EPOCHS=0`` leaves the epochs out.
+"""
 
 from __future__ import annotations
 
@@ -33,6 +37,42 @@ HEADLINE = [
     "mask_fanout",
     "induced_subgraphs",
 ]
+#: Widths of the nets, features to classes; workers.
+NETS = [(64, 16, 8), (64, 16, 16, 8)]
+WORKERS = [2, 4, 8]
+
+
+def experiments(spark) -> dict:
+    """Schemes by workers and layers, and all orders, on the supplier-part graph; schemes on the co-purchase graph of the first net."""
+    from pyspark.sql import functions as F
+
+    from relayout.plans.orders import enumerate_orders
+    from relayout.sources import graphs
+    from relayout.training import experiments as ex
+
+    base = graphs.vertices(spark, SF_DIR, "part", "p_partkey").count()
+    dense = lambda c: F.when(F.col(c) >= graphs.SUPPLIERS, F.col(c) - graphs.SUPPLIERS + base).otherwise(F.col(c)).alias(c)
+    one = graphs.typed(spark, SF_DIR).where("rel = 'supplies'").select(dense("src"), dense("dst"), "w")
+    supplies = one.union(one.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w"))
+    both = spark.range(base + graphs.vertices(spark, SF_DIR, "supplier", "s_suppkey").count()).withColumnRenamed("id", "vid")
+    coactive = graphs.coactive(spark, SF_DIR)
+    users = coactive.select(F.col("src").alias("vid")).distinct()
+    rows = []
+    for widths in NETS:
+        for workers in WORKERS:
+            rows += ex.epochs(spark, "coactive", coactive, users, widths, workers)
+    rows += ex.epochs(spark, "supplies", supplies, both, NETS[0], 8)
+    runs = spark.createDataFrame(rows, ex.RUN)
+    every = spark.createDataFrame(ex.epochs(spark, "coactive", coactive, users, NETS[0], 8, orders=enumerate_orders(2)), ex.RUN)
+    classes = every.groupBy("is_pareto").agg(F.min("seconds").alias("best"), F.max("seconds").alias("worst"), F.min("exchange_bytes").alias("least_bytes"), F.max("exchange_bytes").alias("most_bytes"))
+    plain = lambda df: [r.asDict() for r in df.collect()]
+    return {
+        "epochs": plain(runs.select("graph", "scheme", "ord", "workers", "layers", F.round("seconds", 3).alias("seconds"), "exchange_bytes", "moved")),
+        "speedups": plain(ex.speedups(runs).withColumn("speedup", F.round("speedup", 3))),
+        "ratios": plain(ex.ratios(runs).where("scheme <> 'relayout'").select("graph", "workers", "layers", "scheme", *[F.round(c, 3).alias(c) for c in ("epoch_ratio", "exchange_ratio")])),
+        "orders": plain(every.select("ord", "is_pareto", F.round("seconds", 3).alias("seconds"), "exchange_bytes", "moved")),
+        "order_classes": plain(classes),
+    }
 
 
 def main() -> None:
@@ -47,7 +87,10 @@ def main() -> None:
         began = time.perf_counter()
         known[name](spark, SF_DIR).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.perf_counter() - began, 3)
-    print(json.dumps({"metric": "total seconds of the headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rpartition("sf")[2]}))
+    out = {"metric": "total seconds of the headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rpartition("sf")[2]}
+    if os.environ.get("BENCH_EPOCHS") != "0":
+        out["experiments"] = experiments(spark)
+    print(json.dumps(out))
     spark.stop()
 
 

@@ -1,7 +1,7 @@
 """Layouts of a dense matrix and the changes between them.
 
 Row bands: (vid, h array<double>). Column slices: (slice, vid, c0..), each slice in one partition. Grid: (cell, panel, slice, vid, c0..),
-cell = panel * R + slice. A change of layout divides rows into chunks, sends every chunk to its owner once, and merges; its volume does not
+cell = panel * R + slice; a grid product leaves each row in its own panel's cells only. A change of layout divides rows into chunks, sends every chunk to its owner once, and merges; its volume does not
 grow with the number of workers.
 """
 
@@ -69,11 +69,46 @@ def to_grid(bands: DataFrame, width: int, parts: int, replicas: int) -> DataFram
     return rows.select(cell.alias("cell"), "panel", "slice", "vid", *[F.col(f"chunk.c{i}").alias(f"c{i}") for i in range(k)]).repartitionById(parts, F.col("cell"))
 
 
+def to_cells(bands: DataFrame, width: int, cuts: list[int], parts: int, replicas: int) -> DataFrame:
+    """Row bands to cells (cell, panel, slice, vid, c0..) that hold each row once a slice, in its own panel: what a grid product leaves."""
+    check_grid(parts, replicas)
+    k = slice_width(width, replicas)
+    rows = bands.select("vid", _chunks(width, replicas)).select("slice", "vid", "chunk", panel_by(F.col("vid"), cuts).alias("panel"))
+    cell = (F.col("panel") * replicas + F.col("slice")).cast("int")
+    return rows.select(cell.alias("cell"), "slice", "vid", *[F.col(f"chunk.c{i}").alias(f"c{i}") for i in range(k)]).repartitionById(parts, F.col("cell"))
+
+
+def spread(cells: DataFrame, parts: int, replicas: int) -> DataFrame:
+    """Each row of the cells to all panels of its slice: one exchange of (parts / replicas - 1) times the matrix."""
+    panel = F.explode(F.sequence(F.lit(0), F.lit(parts // replicas - 1))).alias("panel")
+    rows = cells.drop("cell").select("*", panel)
+    return rows.withColumn("cell", (F.col("panel") * replicas + F.col("slice")).cast("int")).repartitionById(parts, F.col("cell"))
+
+
 def panel_of(vid: Column, vertices: int, panels: int) -> Column:
     """Panels of equally many ids."""
     return F.least(F.floor(vid * panels / vertices), F.lit(panels - 1)).cast("int")
 
 
+def panel_by(vid: Column, cuts: list[int]) -> Column:
+    """Panels by the ids at which the second, third, ... begin."""
+    panel = F.lit(0)
+    for cut in cuts:
+        panel = panel + (vid >= cut).cast("int")
+    return panel.cast("int")
+
+
+def panel_cuts(edges: DataFrame, panels: int) -> list[int]:
+    """The ids at which panels begin, the first left out, so that panels have about equally many non-zeros by both ends."""
+    both = edges.select("dst").union(edges.select(F.col("src").alias("dst")))
+    starts = balanced_cuts(both, panels).groupBy("panel").agg(F.min("dst").alias("start")).where("panel > 0")
+    found = {r["panel"]: r["start"] for r in starts.collect()}
+    cuts: list[int] = []
+    for panel in range(panels - 1, 0, -1):  # a panel without vertices begins where the next does
+        cuts.insert(0, found.get(panel, cuts[0] if cuts else 1 << 62))
+    return cuts
+
+
 def balanced_cuts(edges: DataFrame, panels: int) -> DataFrame:
     """(dst, panel): panels of about equally many non-zeros, by cumulative in-degree in order of the ids.
 
@@ -91,19 +126,22 @@ def balanced_cuts(edges: DataFrame, panels: int) -> DataFrame:
     return placed.select("dst", F.least(F.floor((F.col("before") + F.col("own")) * panels / F.col("all")), F.lit(panels - 1)).cast("int").alias("panel"))
 
 
-def panel_edges(edges: DataFrame, vertices: int, parts: int, replicas: int) -> DataFrame:
-    """(cell, panel, src, dst, w): each row panel once for every slice."""
+def panel_edges(edges: DataFrame, vertices: int | list[int], parts: int, replicas: int) -> DataFrame:
+    """(cell, panel, src, dst, w): each row panel once for every slice.
+
+    ``vertices``: their number, for panels of equally many ids, or the cuts of ``panel_cuts``.
+    """
     check_grid(parts, replicas)
-    panel = panel_of(F.col("dst"), vertices, parts // replicas)
+    panel = panel_by(F.col("dst"), vertices) if isinstance(vertices, list) else panel_of(F.col("dst"), vertices, parts // replicas)
     each = F.explode(F.sequence(F.lit(0), F.lit(replicas - 1))).alias("slice")
     rows = edges.select(panel.alias("panel"), "src", "dst", "w", each)
     return rows.select((F.col("panel") * replicas + F.col("slice")).cast("int").alias("cell"), "panel", "src", "dst", "w").repartitionById(parts, F.col("cell"))
 
 
-def slice_edges(edges: DataFrame, parts: int) -> DataFrame:
-    """(slice, src, dst, w): a copy of all edges for every slice, sent once a run."""
-    each = F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("slice")
-    return edges.select(each, "src", "dst", "w").repartitionById(parts, F.col("slice"))
+def slice_edges(edges: DataFrame, copies: int, parts: int | None = None) -> DataFrame:
+    """(slice, src, dst, w): a copy of all edges for every slice, dealt as the slices are; to be kept, so that it is sent once a run."""
+    each = F.explode(F.sequence(F.lit(0), F.lit(copies - 1))).alias("slice")
+    return edges.select(each, "src", "dst", "w").repartitionById(parts or copies, F.col("slice"))
 
 
 def long_slices(slices: DataFrame, width: int) -> DataFrame:

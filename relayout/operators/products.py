@@ -19,16 +19,20 @@ def reverse(edges: DataFrame) -> DataFrame:
     return edges.select(*[c for c in edges.columns if c not in ("src", "dst", "w")], F.col("dst").alias("src"), F.col("src").alias("dst"), "w")
 
 
-def sparse_product(edges: DataFrame, slices: DataFrame, *, agg: str = "sum", broadcast: bool = True) -> DataFrame:
+def sparse_product(edges: DataFrame, slices: DataFrame, *, agg: str = "sum", broadcast: bool | None = None) -> DataFrame:
     """out[dst] = agg over edges of w * h[src], slice by slice.
 
-    The slices stay where they are: the edges are broadcast, or, if too many, are there once a slice (``slice_edges``).
+    The slices stay where they are: the edges are broadcast, if there are no more than ``BROADCAST_EDGES`` (counted here unless the caller
+    did), or are there once a slice (``slice_edges``), where a merge join keeps both sides in place.
     """
     columns = columns_of(slices)
     made = [AGGREGATES[agg](F.col("w") * F.col(c)).alias(c) for c in columns]
     if "slice" in edges.columns:
-        met = slices.join(edges, (slices.vid == edges.src) & (slices.slice == edges.slice)).select(slices.slice, "dst", "w", *columns)
+        dealt = edges.select(F.col("slice").alias("slice_e"), "src", "dst", "w").hint("merge")
+        met = slices.join(dealt, (F.col("slice") == F.col("slice_e")) & (F.col("vid") == F.col("src"))).select("slice", "dst", "w", *columns)
     else:
+        if broadcast is None:
+            broadcast = edges.count() <= BROADCAST_EDGES
         met = slices.join(F.broadcast(edges) if broadcast else edges, slices.vid == edges.src).select("slice", "dst", "w", *columns)
     return met.groupBy("slice", "dst").agg(*made).withColumnRenamed("dst", "vid")
 
@@ -82,11 +86,12 @@ ACTIVATIONS = {
     "tanh": F.tanh,
     "sigmoid": lambda c: 1 / (1 + F.exp(-c)),
 }
+#: Of the activation's result, so that a layer's output serves for its mask.
 DERIVATIVES = {
-    "relu": lambda c: F.when(c > 0, 1.0).otherwise(0.0),
-    "identity": lambda c: F.lit(1.0),
-    "tanh": lambda c: 1 - F.tanh(c) * F.tanh(c),
-    "sigmoid": lambda c: F.exp(-c) / ((1 + F.exp(-c)) * (1 + F.exp(-c))),
+    "relu": lambda h: F.when(h > 0, 1.0).otherwise(0.0),
+    "identity": lambda h: F.lit(1.0),
+    "tanh": lambda h: 1 - h * h,
+    "sigmoid": lambda h: h * (1 - h),
 }
 
 
@@ -98,17 +103,20 @@ def activate(df: DataFrame, kind: str = "relu") -> DataFrame:
     return df.withColumns({c: f(F.col(c)) for c in columns_of(df)})
 
 
-def mask_gradient(gradient: DataFrame, before: DataFrame, kind: str = "relu") -> DataFrame:
-    """gradient * derivative at ``before``, both in one layout."""
+def mask_gradient(gradient: DataFrame, after: DataFrame, kind: str = "relu") -> DataFrame:
+    """gradient * derivative at the activation's result ``after``, both in one layout."""
     d = DERIVATIVES[kind]
     if "h" in gradient.columns:
-        other = before.select(F.col("vid").alias("z_vid"), F.col("h").alias("z"))
+        other = after.select(F.col("vid").alias("z_vid"), F.col("h").alias("z"))
         joined = gradient.join(other, F.col("vid") == F.col("z_vid"))
         return joined.select("vid", F.zip_with("h", "z", lambda g, z: g * d(z)).alias("h"))
     columns = columns_of(gradient)
-    other = before.select(F.col("slice").alias("z_slice"), F.col("vid").alias("z_vid"), *[F.col(c).alias(f"z_{c}") for c in columns])
-    joined = gradient.join(other, (F.col("slice") == F.col("z_slice")) & (F.col("vid") == F.col("z_vid")))
-    return joined.select("slice", "vid", *[(F.col(c) * d(F.col(f"z_{c}"))).alias(c) for c in columns])
+    keys = [k for k in ("cell", "slice", "vid") if k in gradient.columns]
+    other = after.select(*[F.col(k).alias(f"z_{k}") for k in keys], *[F.col(c).alias(f"z_{c}") for c in columns]).hint("merge")
+    same = F.lit(True)
+    for k in keys:
+        same = same & (F.col(k) == F.col(f"z_{k}"))
+    return gradient.join(other, same).select(*keys, *[(F.col(c) * d(F.col(f"z_{c}"))).alias(c) for c in columns])
 
 
 def gradient_parts(left: DataFrame, right: DataFrame) -> DataFrame:

@@ -21,12 +21,8 @@ def inputs(spark: SparkSession, sf_dir: str, width: int = WIDTH) -> DataFrame:
 EDGES = """SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst, 1.0::DOUBLE AS w
   FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey WHERE a.l_partkey <> b.l_partkey"""
 LINES = """SELECT id, line FROM (SELECT id, line, count(*) OVER (PARTITION BY line) AS uses FROM
-  (SELECT DISTINCT doc_id AS id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 40) WHERE uses BETWEEN 2 AND 50"""
-OVERLAP = f"SELECT DISTINCT a.id AS src, b.id AS dst, 1.0::DOUBLE AS w FROM ({LINES}) a JOIN ({LINES}) b ON a.line = b.line WHERE a.id <> b.id"
-#: The same with every line of two documents or more.
-WHOLE_LINES = """SELECT id, line FROM (SELECT id, line, count(*) OVER (PARTITION BY line) AS uses FROM
   (SELECT DISTINCT doc_id AS id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 40) WHERE uses > 1"""
-WHOLE_OVERLAP = f"SELECT DISTINCT a.id AS src, b.id AS dst, 1.0::DOUBLE AS w FROM ({WHOLE_LINES}) a JOIN ({WHOLE_LINES}) b ON a.line = b.line WHERE a.id <> b.id"
+OVERLAP = f"SELECT DISTINCT a.id AS src, b.id AS dst, 1.0::DOUBLE AS w FROM ({LINES}) a JOIN ({LINES}) b ON a.line = b.line WHERE a.id <> b.id"
 LINKS = "SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS target FROM pages"
 
 
@@ -56,11 +52,29 @@ def gradient(left: str, right: str) -> str:
     return f"SELECT a.fid AS i, b.fid AS j, sum(a.val * b.val) + 0.0 AS val FROM ({left}) a JOIN ({right}) b ON a.vid = b.vid GROUP BY a.fid, b.fid"
 
 
-#: One pass with the generated upstream gradient, as a chain of named tables.
-PASS = f"""WITH e AS ({EDGES}), h0 AS ({generated(WIDTH)}), w1 AS ({weights(1, WIDTH, HIDDEN)}), w2 AS ({weights(2, HIDDEN, OUT)}),
-t1 AS ({sparse("FROM e", "FROM h0")}), z1 AS ({dense("FROM t1", "FROM w1")}), h1 AS ({relu("FROM z1")}),
-t2 AS ({sparse("FROM e", "FROM h1")}), z2 AS ({dense("FROM t2", "FROM w2")}),
-g2 AS ({generated(OUT)}), a2 AS ({sparse("FROM e", "FROM g2", back=True)}), d1 AS ({dense("FROM a2", "FROM w2", transposed=True)}),
-g1 AS (SELECT d1.vid, d1.fid, CASE WHEN z1.val > 0 THEN d1.val ELSE 0.0 END + 0.0 AS val FROM d1 JOIN z1 USING (vid, fid)),
-a1 AS ({sparse("FROM e", "FROM g1", back=True)}), y2 AS ({gradient("FROM t2", "FROM g2")}), y1 AS ({gradient("FROM h0", "FROM a1")})
-"""
+def passes(widths: tuple[int, ...]) -> str:
+    """A pass of any number of layers with the generated upstream gradient, as a chain of named tables: t, z, h, g, a, d, y by layer."""
+    layers = len(widths) - 1
+    named = [("e", EDGES), ("h0", generated(widths[0]))]
+    for l in range(1, layers + 1):
+        named += [(f"w{l}", weights(l, widths[l - 1], widths[l])), (f"t{l}", sparse("FROM e", f"FROM h{l - 1}")), (f"z{l}", dense(f"FROM t{l}", f"FROM w{l}"))]
+        if l < layers:
+            named.append((f"h{l}", relu(f"FROM z{l}")))
+    named.append((f"g{layers}", generated(widths[-1])))
+    for l in range(layers, 0, -1):
+        named += [(f"a{l}", sparse("FROM e", f"FROM g{l}", back=True)), (f"y{l}", gradient(f"FROM t{l}", f"FROM g{l}"))]
+        if l > 1:
+            k = l - 1
+            named += [
+                (f"d{k}", dense(f"FROM a{l}", f"FROM w{l}", transposed=True)),
+                (f"g{k}", f"SELECT d{k}.vid, d{k}.fid, CASE WHEN z{k}.val > 0 THEN d{k}.val ELSE 0.0 END + 0.0 AS val FROM d{k} JOIN z{k} USING (vid, fid)"),
+            ]
+    return "WITH " + ", ".join(f"{name} AS ({text})" for name, text in named) + "\n"
+
+
+def gradients(layers: int) -> str:
+    return " UNION ALL ".join(f"SELECT {l}::INT AS layer, i, j, val FROM y{l}" for l in range(1, layers + 1))
+
+
+#: The pass of the registered two-layer queries.
+PASS = passes((WIDTH, HIDDEN, OUT))

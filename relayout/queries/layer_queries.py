@@ -8,9 +8,9 @@ from ..operators import baselines, layout, products
 from ..plans.orders import enumerate_orders, order_of
 from ..session import training_conf
 from ..sources import features, graphs
-from ..training.engine import Pass, Relayout
+from ..training.engine import Matrix, Pass, Relayout
 from . import query
-from .common import EDGES, HIDDEN, OUT, PARTS, PASS, W1, W2, WIDTH, dense, generated, inputs, parts, relu, sparse, weights
+from .common import EDGES, HIDDEN, OUT, PARTS, PASS, W1, W2, WIDTH, dense, generated, gradients, inputs, parts, passes, relu, sparse, weights
 
 N = "(SELECT count(*) FROM part)"
 
@@ -127,17 +127,18 @@ def _net(spark, sf_dir) -> Relayout:
     return Relayout(graphs.copurchase(spark, sf_dir), parts=PARTS, kernel="sql", replicate="broadcast")
 
 
+def _long(m: Matrix):
+    return layout.long_slices(m.slices, m.width) if m.bands is None else layout.long_bands(m.bands)
+
+
 def _layer(first: str):
     """One layer; sparse first ends in row bands, dense first in column slices."""
 
     def run(spark, sf_dir):
         net, held = _net(spark, sf_dir), Pass()
-        from ..training.engine import Matrix
-
-        h = Matrix(inputs(spark, sf_dir), WIDTH, True)
+        h = Matrix(WIDTH, bands=inputs(spark, sf_dir))
         z = net.dense(net.sparse(h, held), W1, held) if first == "S" else net.sparse(net.dense(h, W1, held), held)
-        out = products.activate(z.df)
-        return layout.long_bands(out) if z.bands else layout.long_slices(out, HIDDEN)
+        return _long(Matrix(z.width, *(None if df is None else products.activate(df) for df in z)))
 
     return run
 
@@ -151,12 +152,10 @@ def _backward(first: str):
     """The gradient at the first layer's output before its mask, from the generated upstream gradient."""
 
     def run(spark, sf_dir):
-        from ..training.engine import Matrix
-
         net, held = _net(spark, sf_dir), Pass()
-        g = Matrix(inputs(spark, sf_dir, OUT), OUT, True)
+        g = Matrix(OUT, bands=inputs(spark, sf_dir, OUT))
         down = net.dense(net.sparse(g, held, back=True), W2.T, held) if first == "S" else net.sparse(net.dense(g, W2.T, held), held, back=True)
-        return layout.long_bands(down.df) if down.bands else layout.long_slices(down.df, HIDDEN)
+        return _long(down)
 
     return run
 
@@ -169,16 +168,14 @@ def _gradient(source: str):
     """The second layer's weight gradient: from the forward product, from the backward product, or computed again."""
 
     def run(spark, sf_dir):
-        from ..training.engine import Matrix
-
         net, held = _net(spark, sf_dir), Pass()
-        h1 = Matrix(products.activate(net.dense(net.sparse(Matrix(inputs(spark, sf_dir), WIDTH, True), held), W1, held).df), HIDDEN, True)
-        g2 = Matrix(inputs(spark, sf_dir, OUT), OUT, True)
+        h1 = Matrix(HIDDEN, bands=products.activate(net.dense(net.sparse(Matrix(WIDTH, bands=inputs(spark, sf_dir)), held), W1, held).bands))
+        g2 = Matrix(OUT, bands=inputs(spark, sf_dir, OUT))
         if source == "reuse":
-            return products.gradient_parts(h1.df, net.bands(net.sparse(g2, held, back=True), held).df)
+            return products.gradient_parts(h1.bands, net.bands(net.sparse(g2, held, back=True), held).bands)
         if source == "recompute":  # the narrower side
-            return products.gradient_parts(h1.df, net.bands(net.sparse(g2, Pass(), back=True), held).df)
-        return products.gradient_parts(net.bands(net.sparse(h1, held), held).df, g2.df)
+            return products.gradient_parts(h1.bands, net.bands(net.sparse(g2, Pass(), back=True), held).bands)
+        return products.gradient_parts(net.bands(net.sparse(h1, held), held).bands, g2.bands)
 
     return run
 
@@ -189,8 +186,8 @@ for source in ("memo", "reuse", "recompute"):
 
 def _forward(order: str):
     def run(spark, sf_dir):
-        out = _net(spark, sf_dir).forward(order, inputs(spark, sf_dir), [W1, W2], memoize=False).outputs[-1]
-        return layout.long_bands(out.df) if out.bands else layout.long_slices(out.df, OUT)
+        out = _net(spark, sf_dir).forward(order, inputs(spark, sf_dir), [W1, W2], Pass(keeping=False), memoize=False).outputs[-1]
+        return _long(out)
 
     return run
 
@@ -206,15 +203,17 @@ W3 = features.generated_weights(3, OUT, 2)
 SELECT vid, fid, val FROM ({dense('FROM t3', 'FROM w3')})"""
 )
 def forward3(spark, sf_dir):
-    out = _net(spark, sf_dir).forward("DSD", inputs(spark, sf_dir), [W1, W2, W3], memoize=False).outputs[-1]
-    return layout.long_bands(out.df) if out.bands else layout.long_slices(out.df, 2)
+    out = _net(spark, sf_dir).forward("DSD", inputs(spark, sf_dir), [W1, W2, W3], Pass(keeping=False), memoize=False).outputs[-1]
+    return _long(out)
 
 
-def _epoch(number: int):
+def _epoch(order: str, widths: tuple[int, ...] = (WIDTH, HIDDEN, OUT), **options):
     def run(spark, sf_dir):
         with training_conf(spark):
-            net = Relayout(graphs.copurchase(spark, sf_dir).persist(), parts=PARTS)
-            found = net.epoch(order_of(number), inputs(spark, sf_dir), [W1, W2], inputs(spark, sf_dir, OUT))
+            net = Relayout(graphs.copurchase(spark, sf_dir).persist(), parts=PARTS, **options)
+            given = [features.generated_weights(l, a, b) for l, (a, b) in enumerate(zip(widths, widths[1:], strict=False), 1)]
+            found = net.epoch(order, net.load(inputs(spark, sf_dir, widths[0]), widths[0]), given, inputs(spark, sf_dir, widths[-1]))
+            net.close()
             net.forward_edges.unpersist()
         rows = [(l, i, j, float(x) + 0.0) for l, y in enumerate(found, 1) for i, row in enumerate(y) for j, x in enumerate(row)]
         return spark.createDataFrame(rows, "layer int, i int, j int, val double")
@@ -222,8 +221,81 @@ def _epoch(number: int):
     return run
 
 
+TWO = PASS + gradients(2)
 for number in range(len(enumerate_orders(2))):
-    query(f"{PASS} SELECT 1::INT AS layer, i, j, val FROM y1 UNION ALL SELECT 2, i, j, val FROM y2", f"epoch_gradients_{number}")(_epoch(number))
+    query(TWO, f"epoch_gradients_{number}")(_epoch(order_of(number)))
+for r in (1, 2, 4):
+    query(TWO, f"epoch_gradients_R{r}")(_epoch("DSDS", replicas=r))
+query(TWO, "epoch_gradients_copies")(_epoch("SDSD", replicate="slices"))
+for order in ("SDSDSD", "DSDSDS", "DDSSDD"):
+    query(passes((WIDTH, HIDDEN, OUT, 2)) + gradients(3), f"epoch_gradients3_{order}")(_epoch(order, (WIDTH, HIDDEN, OUT, 2)))
+
+
+def _volumes_sql() -> str:
+    """Charged columns of each order, and where the engine departs from them: by number, with a > b > c the widths."""
+    from .plan_queries import _costs_sql
+
+    table = _costs_sql([("net", WIDTH, HIDDEN, OUT)])
+    departs = f"CASE id WHEN 6 THEN {HIDDEN} WHEN 9 THEN {HIDDEN} WHEN 14 THEN -{HIDDEN} WHEN 15 THEN -{HIDDEN} ELSE 0 END"
+    extra = f"CASE WHEN id IN (6, 9) THEN {HIDDEN} ELSE 0 END"
+    return f"SELECT id, ord, comm AS charged, (comm + {departs})::BIGINT AS switched, {extra}::BIGINT AS extra, sparse, (({PARTS} - 1) * {N} * (comm + {departs}) // {PARTS})::BIGINT AS moved FROM ({table})"
+
+
+@query(_volumes_sql())
+def order_volumes(spark, sf_dir):
+    """What passes of all orders send, the gradient at the input included, beside what the model charges.
+
+    Two orders need the first layer's output in a layout in which it is nowhere at hand, only for the mask: that is ``extra``. Two have a
+    gradient at hand in slices that the model changes to them.
+    """
+    from ..plans.costs import order_cost
+    from ..training.train import elements
+
+    n, rows = parts(spark, sf_dir).count(), []
+    with training_conf(spark):
+        net = Relayout(graphs.copurchase(spark, sf_dir).persist(), parts=PARTS, kernel="sql")  # it keeps bands dealt by vertex
+        h, up = net.load(inputs(spark, sf_dir), WIDTH), inputs(spark, sf_dir, OUT)
+        for number in range(16):
+            run = net.measured(order_of(number), h, [W1, W2], up, input_gradient=True)
+            cost = order_cost(order_of(number), (WIDTH, HIDDEN, OUT))
+            rows.append((number, order_of(number), cost.comm, sum(run.switched), sum(run.extra), sum(run.sparse), elements(run, n, PARTS, PARTS)))
+        net.close()
+        net.forward_edges.unpersist()
+    return spark.createDataFrame(rows, "id int, ord string, charged long, switched long, extra long, sparse long, moved long")
+
+
+@query(
+    f"""WITH v(graph, n) AS (SELECT 'parts', {N} UNION ALL SELECT 'typed', (SELECT count(*) FROM part) + (SELECT count(*) FROM supplier)),
+m AS (SELECT graph, n * 3 * ({WIDTH} + {HIDDEN} + {HIDDEN} + {OUT}) AS band, n * ({WIDTH} + 4 * {HIDDEN} + 2 * {OUT}) // 2 + n * ({WIDTH} + 2 * {HIDDEN} + {OUT}) AS replicated, 3 * n * (4 * {HIDDEN}) // 4 AS own FROM v)
+SELECT round(exp(avg(ln(band::DOUBLE / own))), 9) AS band_broadcast, round(exp(avg(ln(replicated::DOUBLE / own))), 9) AS replicated_band FROM m"""
+)
+def speedup_geomean(spark, sf_dir):
+    """Geometric means over two graphs of the elements that passes of the baselines send, over those of the order with least volume."""
+    from ..training.train import elements
+
+    rows = []
+    supplies = graphs.typed(spark, sf_dir).where("rel = 'supplies'")
+    at = lambda c: F.when(F.col(c) >= graphs.SUPPLIERS, F.col(c) - graphs.SUPPLIERS + parts(spark, sf_dir).count()).otherwise(F.col(c)).alias(c)
+    both = supplies.select(at("src"), at("dst"), "w")
+    several = {
+        "parts": (graphs.copurchase(spark, sf_dir), parts(spark, sf_dir)),
+        "typed": (both.union(products.reverse(both)), parts(spark, sf_dir).union(graphs.vertices(spark, sf_dir, "supplier", "s_suppkey").select(F.col("vid") + parts(spark, sf_dir).count()))),
+    }
+    with training_conf(spark):
+        for name, (edges, vertices) in several.items():
+            edges, vertices = edges.persist(), vertices.persist()
+            n, moved = vertices.count(), {}
+            for scheme, replicas, order in (("band", 1, "SSSS"), ("replicated", 2, "SSSS"), ("own", PARTS, "DSDS")):
+                net = Relayout(edges, parts=PARTS, replicas=replicas, kernel="sql")
+                run = net.measured(order, net.load(features.generated(vertices, WIDTH), WIDTH), [W1, W2], features.generated(vertices, OUT), input_gradient=True)
+                moved[scheme] = elements(run, n, PARTS, replicas)
+                net.close()
+            edges.unpersist()
+            vertices.unpersist()
+            rows.append((name, moved["band"] / moved["own"], moved["replicated"] / moved["own"]))
+    ratios = spark.createDataFrame(rows, "graph string, band_broadcast double, replicated_band double")
+    mean = lambda c: F.round(F.exp(F.avg(F.log(c))), 9).alias(c)
+    return ratios.agg(mean("band_broadcast"), mean("replicated_band"))
 
 
 @query(

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..sources import features, graphs, tables
 from ..sources.tables import table
 from . import query
-from .common import EDGES, LINKS, OVERLAP, PARTS, WHOLE_LINES, WHOLE_OVERLAP, inputs, parts
+from .common import EDGES, LINES, LINKS, OVERLAP, PARTS, inputs, parts
 
 DEGREE = f"SELECT dst AS vid, count(*) AS degree FROM ({EDGES}) GROUP BY dst"
 
@@ -58,9 +58,9 @@ def sink_bucketed_edges(spark, sf_dir):
     return spark.table(name).groupBy("src").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM lineitem a JOIN lineitem b USING (l_orderkey) WHERE a.l_partkey <> b.l_partkey AND a.l_quantity > 45 AND b.l_quantity > 45")
+@query("SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM lineitem a JOIN lineitem b USING (l_orderkey) WHERE a.l_partkey <> b.l_partkey")
 def filter_self_loops(spark, sf_dir):
-    items = table(spark, sf_dir, "lineitem").where("l_quantity > 45").select("l_orderkey", "l_partkey")
+    items = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey")
     other = items.withColumnRenamed("l_partkey", "dst")
     return items.withColumnRenamed("l_partkey", "src").join(other, "l_orderkey").where("src <> dst").select("src", "dst").distinct()
 
@@ -84,13 +84,8 @@ def join_shuffle_hash(spark, sf_dir):
 
 @query(f"SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT src FROM ({OVERLAP}))")
 def join_anti_isolated(spark, sf_dir):
-    return table(spark, sf_dir, "documents").select("doc_id").join(graphs.overlap(spark, sf_dir), F.col("doc_id") == F.col("src"), "left_anti")
-
-
-@query(f"SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT id FROM ({WHOLE_LINES}))")
-def join_anti_isolated_whole(spark, sf_dir):
-    """Documents without a shared line of any use; no pair is made."""
-    shared = graphs.document_lines(spark, sf_dir, most=None).select("id").distinct()
+    """Documents without a shared line: who shares one has an edge, so no pair is made."""
+    shared = graphs.document_lines(spark, sf_dir).select("id").distinct()
     return table(spark, sf_dir, "documents").select("doc_id").join(shared, F.col("doc_id") == F.col("id"), "left_anti")
 
 
@@ -101,26 +96,17 @@ def join_left_isolated_zero(spark, sf_dir):
 
 
 CITES = f"SELECT * FROM ({OVERLAP}) WHERE src > dst"
-WHOLE_CITES = f"SELECT * FROM ({WHOLE_OVERLAP}) WHERE src > dst"
 
 
-def _full_degree(e):
+@query(f"SELECT coalesce(i.vid, o.vid) AS vid, coalesce(n_in, 0) AS n_in, coalesce(n_out, 0) AS n_out FROM (SELECT dst AS vid, count(*) AS n_in FROM ({CITES}) GROUP BY dst) i FULL JOIN (SELECT src AS vid, count(*) AS n_out FROM ({CITES}) GROUP BY src) o ON i.vid = o.vid")
+def join_full_degree(spark, sf_dir):
+    e = graphs.citation(spark, sf_dir)
     into = e.groupBy(F.col("dst").alias("v_in")).agg(F.count(F.lit(1)).alias("n_in"))
     out = e.groupBy(F.col("src").alias("v_out")).agg(F.count(F.lit(1)).alias("n_out"))
     zero = lambda c: F.coalesce(c, F.lit(0)).alias(c)
     return into.join(out, F.col("v_in") == F.col("v_out"), "full").select(F.coalesce("v_in", "v_out").alias("vid"), zero("n_in"), zero("n_out"))
 
 
-@query(f"SELECT coalesce(i.vid, o.vid) AS vid, coalesce(n_in, 0) AS n_in, coalesce(n_out, 0) AS n_out FROM (SELECT dst AS vid, count(*) AS n_in FROM ({CITES}) GROUP BY dst) i FULL JOIN (SELECT src AS vid, count(*) AS n_out FROM ({CITES}) GROUP BY src) o ON i.vid = o.vid")
-def join_full_degree(spark, sf_dir):
-    return _full_degree(graphs.citation(spark, sf_dir))
-
-
-@query(f"SELECT coalesce(i.vid, o.vid) AS vid, coalesce(n_in, 0) AS n_in, coalesce(n_out, 0) AS n_out FROM (SELECT dst AS vid, count(*) AS n_in FROM ({WHOLE_CITES}) GROUP BY dst) i FULL JOIN (SELECT src AS vid, count(*) AS n_out FROM ({WHOLE_CITES}) GROUP BY src) o ON i.vid = o.vid")
-def join_full_degree_whole(spark, sf_dir):
-    return _full_degree(graphs.citation(spark, sf_dir, most=None))
-
-
 @query(
     """SELECT least(a.user_id, b.user_id) AS u, greatest(a.user_id, b.user_id) AS v, count(*) AS n FROM events a JOIN events b
 ON a.event_type = b.event_type AND a.user_id <> b.user_id AND a.event_id < b.event_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 600000000 GROUP BY 1, 2"""
@@ -276,6 +262,13 @@ def topk_per_group(spark, sf_dir):
     return table(spark, sf_dir, "part").withColumn("r", r).where("r <= 3").select("p_brand", "p_partkey")
 
 
+@query("SELECT p_partkey, p_brand, p_size, p_retailprice FROM part ORDER BY p_brand, p_size DESC, p_retailprice, p_partkey")
+def sort_multi(spark, sf_dir):
+    """A total order over several keys: dealt by range, sorted in place."""
+    p = table(spark, sf_dir, "part").select("p_partkey", "p_brand", "p_size", "p_retailprice")
+    return p.orderBy("p_brand", F.desc("p_size"), "p_retailprice", "p_partkey")
+
+
 @query("SELECT p_partkey, p_size FROM part ORDER BY p_size DESC, p_brand, p_partkey LIMIT 30 OFFSET 10")
 def limit_offset(spark, sf_dir):
     return table(spark, sf_dir, "part").orderBy(F.desc("p_size"), "p_brand", "p_partkey").offset(10).limit(30).select("p_partkey", "p_size")
@@ -289,26 +282,23 @@ def _turned(e):
 
 
 @query(f"SELECT src, dst FROM ({CITED}) UNION SELECT dst, src FROM ({CITED})")
-def set_symmetrise(spark, sf_dir, most=graphs.LINE_DOCUMENTS):
-    e = graphs.citation(spark, sf_dir, most=most).select("src", "dst")
+def set_symmetrise(spark, sf_dir):
+    e = graphs.citation(spark, sf_dir).select("src", "dst")
     return e.union(_turned(e)).distinct()
 
 
 @query(f"SELECT src, dst FROM ({OVERLAP}) INTERSECT SELECT dst, src FROM ({OVERLAP})")
-def set_reciprocal(spark, sf_dir, most=graphs.LINE_DOCUMENTS):
-    e = graphs.overlap(spark, sf_dir, most=most).select("src", "dst")
+def set_reciprocal(spark, sf_dir):
+    e = graphs.overlap(spark, sf_dir).select("src", "dst")
     return e.intersect(_turned(e))
 
 
 @query(f"SELECT src, dst FROM ({CITED}) EXCEPT SELECT dst, src FROM ({CITED})")
-def set_one_way(spark, sf_dir, most=graphs.LINE_DOCUMENTS):
-    e = graphs.citation(spark, sf_dir, most=most).select("src", "dst")
+def set_one_way(spark, sf_dir):
+    e = graphs.citation(spark, sf_dir).select("src", "dst")
     return e.subtract(_turned(e))
 
 
-query(f"SELECT src, dst FROM ({WHOLE_CITES}) UNION SELECT dst, src FROM ({WHOLE_CITES})", "set_symmetrise_whole")(lambda s, d: set_symmetrise(s, d, None))
-query(f"SELECT src, dst FROM ({WHOLE_OVERLAP}) INTERSECT SELECT dst, src FROM ({WHOLE_OVERLAP})", "set_reciprocal_whole")(lambda s, d: set_reciprocal(s, d, None))
-query(f"SELECT src, dst FROM ({WHOLE_CITES}) EXCEPT SELECT dst, src FROM ({WHOLE_CITES})", "set_one_way_whole")(lambda s, d: set_one_way(s, d, None))
 
 
 @query("SELECT l_partkey FROM lineitem EXCEPT ALL SELECT p_partkey FROM part")
@@ -316,11 +306,6 @@ def set_except_all(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").select("l_partkey").exceptAll(parts(spark, sf_dir))
 
 
-@query("SELECT lang, substr(text, 1, 4) AS gram, count(*) AS n FROM documents GROUP BY 1, 2")
-def str_4grams(spark, sf_dir):
-    return table(spark, sf_dir, "documents").groupBy("lang", F.substring("text", 1, 4).alias("gram")).agg(rows())
-
-
 GRAMS = "SELECT doc_id, lang, unnest(list_transform(range(1, length(text) - 2), lambda p : substr(text, p, 4))) AS gram FROM documents WHERE length(text) >= 4"
 
 
@@ -332,7 +317,7 @@ def _grams():
 
 
 @query(f"SELECT lang, gram, count(*) AS n FROM ({GRAMS}) GROUP BY 1, 2")
-def str_4grams_whole(spark, sf_dir):
+def str_4grams(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").where(F.length("text") >= 4)
     return docs.select("lang", F.explode(_grams()).alias("gram")).groupBy("lang", "gram").agg(rows())
 
@@ -355,37 +340,82 @@ def date_buckets(spark, sf_dir):
     return table(spark, sf_dir, "orders").groupBy(F.date_trunc("month", F.col("o_orderdate").cast("timestamp_ntz")).cast("timestamp_ntz").alias("month")).agg(rows())
 
 
-@query("SELECT vec_id, round(exp(embedding[1]::DOUBLE) / list_sum(list_transform(embedding, lambda x : exp(x::DOUBLE))), 9) AS first FROM embeddings")
+VALUES = "SELECT vec_id, unnest(range(len(embedding)))::INT AS fid, unnest(embedding)::DOUBLE AS val FROM embeddings"
+
+
+@query(f"SELECT vec_id, fid, round(exp(val) / sum(exp(val)) OVER (PARTITION BY vec_id), 9) AS val FROM ({VALUES})")
 def math_softmax_row(spark, sf_dir):
-    e = F.transform("embedding", lambda x: F.exp(x.cast("double")))
-    return table(spark, sf_dir, "embeddings").select("vec_id", F.round(F.get(e, F.lit(0)) / F.aggregate(e, F.lit(0.0), lambda s, x: s + x), 9).alias("first"))
-
-
-@query("SELECT vec_id, round(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[]), 6) AS norm, list_position(embedding, list_max(embedding))::INT - 1 AS best, round(list_sum(list_transform(embedding[1:8], lambda x : greatest(x::DOUBLE, 0))), 6) AS head FROM embeddings")
-def array_kernels(spark, sf_dir):
-    e = table(spark, sf_dir, "embeddings").withColumn("h", F.transform("embedding", lambda x: x.cast("double")))
-    add = lambda c: F.aggregate(c, F.lit(0.0), lambda s, x: s + x)
-    return e.select(
-        "vec_id",
-        F.round(add(F.zip_with("h", "h", lambda a, b: a * b)), 6).alias("norm"),
-        (F.array_position("h", F.array_max("h")) - 1).cast("int").alias("best"),
-        F.round(add(F.transform(F.slice("h", 1, 8), lambda x: F.greatest(x, F.lit(0.0)))), 6).alias("head"),
-    )
+    """Softmax of every row, shifted by its largest value."""
+    e = F.transform("embedding", lambda x: F.exp(x.cast("double") - F.array_max("embedding").cast("double")))
+    total = F.aggregate("e", F.lit(0.0), lambda s, x: s + x)
+    rows_of = table(spark, sf_dir, "embeddings").select("vec_id", e.alias("e")).withColumn("total", total)
+    return rows_of.select("vec_id", "total", F.posexplode("e").alias("fid", "v")).select("vec_id", "fid", F.round(F.col("v") / F.col("total"), 9).alias("val"))
 
 
-@query("SELECT doc_id, len(list_distinct(list_transform(range(1, least(length(text), 200) - 2), lambda p : substr(text, p, 4)))) AS grams FROM documents WHERE length(text) >= 4")
-def map_gram_counts(spark, sf_dir):
-    """Distinct 4-grams of each text's head as the size of a map."""
-    grams = F.transform(F.sequence(F.lit(1), F.least(F.length("text"), F.lit(200)) - 3), lambda i: F.substring(F.col("text"), i, 4))
-    counted = F.map_from_entries(F.transform(F.array_distinct(grams), lambda g: F.struct(g, F.lit(1))))
-    return table(spark, sf_dir, "documents").where(F.length("text") >= 4).select("doc_id", F.size(counted).cast("long").alias("grams"))
+def _vectors(spark, sf_dir):
+    return table(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("h"))
+
+
+def _add(c):
+    return F.aggregate(c, F.lit(0.0), lambda s, x: s + x)
+
+
+@query("SELECT vec_id, round(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[]), 6) AS norm FROM embeddings")
+def array_dot(spark, sf_dir):
+    return _vectors(spark, sf_dir).select("vec_id", F.round(_add(F.zip_with("h", "h", lambda a, b: a * b)), 6).alias("norm"))
+
+
+@query(f"SELECT vec_id, fid, greatest(val, 0.0) AS val FROM ({VALUES})")
+def array_relu(spark, sf_dir):
+    return _vectors(spark, sf_dir).select("vec_id", F.posexplode(F.transform("h", lambda x: F.greatest(x, F.lit(0.0)))).alias("fid", "val"))
+
+
+@query(f"SELECT vec_id, (fid // 8)::INT AS chunk, round(sum(val), 6) AS total FROM ({VALUES}) GROUP BY 1, 2")
+def array_chunk(spark, sf_dir):
+    chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size("h") - 1) / 8).cast("int")), lambda k: _add(F.slice("h", k * 8 + 1, F.lit(8))))
+    return _vectors(spark, sf_dir).select("vec_id", F.posexplode(chunks).alias("chunk", "total")).withColumn("total", F.round("total", 6))
+
+
+@query("SELECT vec_id, list_position(embedding, list_max(embedding))::INT - 1 AS best FROM embeddings")
+def array_argmax(spark, sf_dir):
+    return _vectors(spark, sf_dir).select("vec_id", (F.array_position("h", F.array_max("h")) - 1).cast("int").alias("best"))
+
+
+@query("SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS cosine FROM embeddings a JOIN nation ON a.vec_id = n_nationkey CROSS JOIN embeddings b")
+def join_cross_kernel(spark, sf_dir):
+    """Every vector beside a stated few (those numbered like a nation): the few are broadcast, the kernel is a zipped sum."""
+    few = table(spark, sf_dir, "nation").select(F.col("n_nationkey").cast("long").alias("a"))
+    h = _vectors(spark, sf_dir)
+    left = few.join(h, F.col("a") == F.col("vec_id")).select("a", F.col("h").alias("x"))
+    norm = lambda c: F.sqrt(_add(F.transform(c, lambda v: v * v)))
+    met = h.crossJoin(F.broadcast(left))  # one row a nation
+    cosine = _add(F.zip_with("x", "h", lambda p, q: p * q)) / (norm("x") * norm("h"))
+    return met.select("a", F.col("vec_id").alias("b"), F.round(cosine, 6).alias("cosine"))
 
 
 @query(f"SELECT doc_id, count(DISTINCT gram) AS grams FROM ({GRAMS}) GROUP BY doc_id")
-def map_gram_counts_whole(spark, sf_dir):
-    """Distinct 4-grams of each whole text."""
+def map_gram_counts(spark, sf_dir):
+    """Distinct 4-grams of each whole text, as the size of a map."""
+    docs = table(spark, sf_dir, "documents").where(F.length("text") >= 4)
+    grams = F.map_from_entries(F.transform(F.array_distinct(_grams()), lambda g: F.struct(g, F.lit(1))))
+    return docs.select("doc_id", F.size(grams).cast("long").alias("grams"))
+
+
+@query(
+    f"""WITH g AS (SELECT doc_id, gram, count(*) AS n FROM ({GRAMS}) GROUP BY 1, 2), m AS (SELECT doc_id, lead(doc_id) OVER (ORDER BY doc_id) AS other FROM (SELECT DISTINCT doc_id FROM g))
+SELECT m.doc_id, sum(a.n * b.n)::BIGINT AS dot FROM m JOIN g a USING (doc_id) JOIN g b ON b.doc_id = m.other AND a.gram = b.gram GROUP BY 1"""
+)
+def map_sparse_dot(spark, sf_dir):
+    """Dot product of the 4-gram counts of each document and the next, from maps zipped by key; documents without a common gram are left out."""
     docs = table(spark, sf_dir, "documents").where(F.length("text") >= 4)
-    return docs.select("doc_id", F.size(F.array_distinct(_grams())).cast("long").alias("grams"))
+    counts = docs.select("doc_id", F.explode(_grams()).alias("gram")).groupBy("doc_id", "gram").agg(rows())
+    maps = counts.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("gram", "n"))).alias("m"))
+    ids = graphs.numbered(maps, "doc_id")
+    at = maps.join(ids, "doc_id")
+    following = at.select((F.col("number") - 1).alias("before"), F.col("m").alias("m_next"))
+    both = at.join(following, F.col("number") == F.col("before"))
+    zipped = F.map_values(F.map_zip_with("m", "m_next", lambda _, a, b: F.coalesce(a, F.lit(0)) * F.coalesce(b, F.lit(0))))
+    return both.select("doc_id", F.aggregate(zipped, F.lit(0).cast("long"), lambda s, x: s + x).alias("dot")).where("dot > 0")
 
 
 @query("SELECT user_id, sum((props->>'$.k')::INT) AS k FROM events GROUP BY user_id")

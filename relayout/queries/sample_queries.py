@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..operators import normalize, sampling
+from ..plans.orders import enumerate_orders
 from ..sources import features, graphs
 from ..sources.tables import table
-from ..training import train
+from ..training import experiments, train
 from . import query
 from .common import EDGES, parts
 
@@ -93,7 +94,7 @@ def workload(spark, sf_dir, buckets: int = 64):
     training = labels.where("split = 'train'")
     long = features.standardised(features.gram_frequencies(spark, sf_dir, buckets), training, max(1, training.count()))
     bands = features.bands_of(long, v.select("vid"), buckets)
-    return graphs.overlap(spark, sf_dir, most=None), bands, buckets, labels
+    return graphs.overlap(spark, sf_dir), bands, buckets, labels
 
 
 def _normal(edges, bands):
@@ -130,10 +131,49 @@ query(name="train_data_parallel")(_subgraphs("data_parallel"))
 
 @query()
 def accuracy_by_epoch(spark, sf_dir):
-    """Accuracy after each epoch: full batch beside data-parallel subgraphs, from the same first weights."""
+    """Accuracy against time: full batch, subgraphs one after another and subgraphs side by side, from the same first weights."""
     edges, bands, width, labels = workload(spark, sf_dir)
-    config = train.Config(order="DSDS", epochs=2, rate=0.1)
-    full = train.fit_full(_normal(edges, bands), bands, width, labels, config).frame(spark, "full")
     batches = sampling.random_vertices(bands.select("vid"), BATCHES, SEED)
-    some = train.fit_subgraphs(edges, bands, width, labels, batches, config, kind="data_parallel").frame(spark, "data_parallel")
-    return full.union(some).select("run", "epoch", "accuracy", "loss", "updates")
+    return experiments.accuracy(spark, "overlap", edges, bands, width, labels, batches, train.Config(order="DSDS", epochs=2, rate=0.1), _normal)
+
+
+@query()
+def accuracy_labelled(spark, sf_dir):
+    """The same on the overlap graph of documents with labels, whose quality is the class."""
+    edges, bands, width, _ = workload(spark, sf_dir)
+    own = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("vid"), F.col("quality").alias("y")).dropDuplicates(["vid"])
+    labels = own.select("vid", F.col("y").cast("int").alias("y"), features.split_of(F.col("vid")).alias("split"))
+    bands = bands.join(own.select("vid"), "vid", "left_semi").select("vid", "h")
+    batches = sampling.random_vertices(bands.select("vid"), BATCHES, SEED)
+    config = train.Config(order="DSDS", classes=2, epochs=2, rate=0.1)
+    return experiments.accuracy(spark, "labelled_overlap", graphs.labelled_overlap(spark, sf_dir), bands, width, labels, batches, config, _normal)
+
+
+@query()
+def train_masked(spark, sf_dir):
+    """Metrics of epochs in which each vertex keeps a few neighbours, drawn anew from a shared seed."""
+    edges, bands, width, labels = workload(spark, sf_dir)
+    mask = lambda e, epoch: sampling.masked_edges(e, seed=SEED, epoch=epoch, fanout=5)
+    return train.fit_full(edges, bands, width, labels, train.Config(order="DSDS", epochs=2, rate=0.1), mask=mask).frame(spark, "masked")
+
+
+@query()
+def train_three_layers(spark, sf_dir):
+    """Metrics of a net of three layers on row panels with two replicas."""
+    edges, bands, width, labels = workload(spark, sf_dir)
+    config = train.Config(order="DSDSDS", layers=3, epochs=2, rate=0.1, replicas=2)
+    return train.fit_full(_normal(edges, bands), bands, width, labels, config).frame(spark, "three_layers")
+
+
+@query()
+def order_seconds(spark, sf_dir):
+    """Seconds, bytes and moved elements of a pass of every two-layer order on the co-purchase graph."""
+    rows = experiments.epochs(spark, "copurchase", graphs.copurchase(spark, sf_dir), parts(spark, sf_dir), (16, 8, 4), BATCHES, orders=enumerate_orders(2))
+    return spark.createDataFrame(rows, experiments.RUN)
+
+
+@query()
+def scheme_seconds(spark, sf_dir):
+    """The same of every scheme, two layers and three."""
+    made = [experiments.epochs(spark, "copurchase", graphs.copurchase(spark, sf_dir), parts(spark, sf_dir), w, BATCHES) for w in ((16, 8, 4), (16, 8, 8, 4))]
+    return spark.createDataFrame(made[0] + made[1], experiments.RUN)

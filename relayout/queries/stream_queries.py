@@ -53,25 +53,35 @@ def stream_running_degree(spark, sf_dir):
     return out.groupBy("user_id").agg(F.max("degree").alias("degree"))
 
 
-@query()
+PIECES = """SELECT *, least(((epoch_us(ts) - low) * 3 // (high - low + 1)), 2) AS piece FROM events, (SELECT min(epoch_us(ts)) AS low, max(epoch_us(ts)) AS high FROM events)"""
+
+
+@query(f"SELECT count(*) AS counted FROM ({PIECES}) WHERE epoch_us(ts) // {HOUR} * {HOUR} + {HOUR} <= high - 600000000")
 def stream_late_dropped(spark, sf_dir):
     """Rows counted in closed windows with rows that come far too late: those are not counted."""
     out = edges.finish(edges.tumbling(_stream(spark, sf_dir, late=True)))
     return out.agg(F.sum("n").alias("counted"))
 
 
-@query()
-def stream_edge_refresh(spark, sf_dir):
-    """Distinct edges after each batch of the stream, merged in foreachBatch."""
-    held, rows = [None], []
+@query(
+    """SELECT a.event_id AS left_id, b.event_id AS right_id FROM events a JOIN events b ON a.user_id = b.user_id
+WHERE a.event_type = 'view' AND b.event_type = 'purchase' AND epoch_us(b.ts) BETWEEN epoch_us(a.ts) AND epoch_us(a.ts) + 600000000"""
+)
+def stream_stream_join(spark, sf_dir):
+    """Purchases at most ten minutes after a view of the same user, from two streams."""
+    folder = edges.staged(spark, sf_dir)
+    of = lambda kind: edges.event_stream(spark, folder).where(F.col("event_type") == kind)
+    return edges.finish(edges.interval_join(of("view"), of("purchase")))
 
-    def merge(batch, number):
-        fresh = batch.distinct()
-        held[0] = fresh.toPandas() if held[0] is None else held[0].merge(fresh.toPandas(), how="outer")
-        rows.append((int(number), len(held[0])))
 
-    edges.refresh(edges.event_stream(spark, edges.staged(spark, sf_dir)), merge)
-    return spark.createDataFrame(rows, "batch int, edges int")
+@query(
+    f"""WITH p AS ({PIECES}), e AS (SELECT user_id, event_type, min(piece) AS born FROM p GROUP BY 1, 2), b AS (SELECT k::INT AS batch FROM range(3) r(k)),
+u AS (SELECT batch, user_id, count(*) AS degree, max(born) AS latest FROM b JOIN e ON born <= batch GROUP BY 1, 2)
+SELECT batch, sum(degree)::BIGINT AS edges, count(*) FILTER (latest = batch) AS touched, coalesce(sum(degree) FILTER (latest = batch), 0)::DOUBLE AS total FROM u GROUP BY batch"""
+)
+def stream_edge_refresh(spark, sf_dir):
+    """The graph after each batch, and inference at the users that it touches."""
+    return edges.refresh(edges.event_stream(spark, edges.staged(spark, sf_dir)))
 
 
 @query(f"SELECT vid, fid, round(exp(val) / sum(exp(val)) OVER (PARTITION BY vid), 9) AS val FROM ({generated(4)})")

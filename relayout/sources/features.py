@@ -6,6 +6,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import ship
 from .tables import table
 
 GRAM, BUCKETS, PART_WIDTH = 4, 256, 32
@@ -32,26 +33,29 @@ def split_of(vid: Column) -> Column:
     return F.when(place < 6, "train").when(place < 8, "valid").otherwise("test")
 
 
-def gram_buckets(text: Column, buckets: int) -> Column:
-    """Buckets of all letter 4-grams of a text. The text is cut into letters once: a substring at a place counts from the start."""
-    codes = F.transform(F.split(text, ""), lambda c: F.ascii(c).cast("long"))
-    at = lambda c, i: F.get(c, i)
+def bucket_counts(text: str | None, buckets: int) -> np.ndarray:
+    """How many of a text's letter 4-grams fall into each bucket."""
+    c = np.frombuffer((text or "").encode("utf-32-le", "surrogatepass"), dtype=np.uint32).astype(np.int64)
+    if len(c) < GRAM:
+        return np.zeros(buckets, dtype=np.int64)
+    return np.bincount((c[:-3] * 29791 + c[1:-2] * 961 + c[2:-1] * 31 + c[3:]) % buckets, minlength=buckets)
 
-    def bucket(c):
-        one = lambda i: ((at(c, i) * 29791 + at(c, i + 1) * 961 + at(c, i + 2) * 31 + at(c, i + 3)) % buckets).cast("int")
-        return F.transform(F.sequence(F.lit(0), F.length(text) - GRAM), one)
 
-    # the codes are made once a text: they are the one element of an array that a lambda goes over
-    return F.when(F.length(text) >= GRAM, F.flatten(F.transform(F.array(codes), bucket))).otherwise(F.array().cast("array<int>"))
+def gram_counts(docs: DataFrame, buckets: int = BUCKETS) -> DataFrame:
+    """(vid, fid, n): hashed letter 4-grams of each text, counted text by text; only the counts are shuffled."""
+    import pyarrow as pa
 
+    ship(docs.sparkSession)
 
-def gram_counts(docs: DataFrame, buckets: int = BUCKETS) -> DataFrame:
-    """(vid, fid, n): hashed letter 4-grams of each text; counted in each task before anything is shuffled."""
-    return (
-        docs.select(F.col("doc_id").alias("vid"), F.explode(gram_buckets(F.col("text"), buckets)).alias("fid"))
-        .groupBy("vid", "fid")
-        .agg(F.count(F.lit(1)).alias("n"))
-    )
+    def run(batches):
+        for b in batches:
+            for vid, text in zip(b.column(0), b.column(1), strict=True):
+                n = bucket_counts(text.as_py(), buckets)
+                fid = np.flatnonzero(n)
+                yield pa.RecordBatch.from_arrays([pa.array([vid.as_py()] * len(fid), pa.int64()), pa.array(fid, pa.int32()), pa.array(n[fid], pa.int64())], names=["vid", "fid", "n"])
+
+    counted = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "vid long, fid int, n long")
+    return counted.groupBy("vid", "fid").agg(F.sum("n").alias("n"))
 
 
 def gram_frequencies(spark: SparkSession, sf_dir: str, buckets: int = BUCKETS) -> DataFrame:

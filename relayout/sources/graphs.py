@@ -9,7 +9,7 @@ from .tables import table
 
 #: Ids of suppliers, customers and nations in the typed graph lie this far above those of parts.
 SUPPLIERS, CUSTOMERS, NATIONS = 1 << 40, 2 << 40, 3 << 40
-LINE_LENGTH, LINE_DOCUMENTS = 40, 50
+LINE_LENGTH = 40
 #: About so many members of one key meet as many others in a task.
 BLOCK = 256
 
@@ -26,14 +26,20 @@ def sharing(members: DataFrame, *keys: str, ordered: bool = False) -> DataFrame:
     return _weighted(met.where("src > dst" if ordered else "src <> dst").select("src", "dst"))
 
 
-def sharing_in_blocks(members: DataFrame, key: str, *, size: int = BLOCK) -> DataFrame:
-    """As ``sharing``, from distinct (id, key, n), n the members of the key: each two blocks of a key's members meet on their own."""
+def sharing_in_blocks(members: DataFrame, *keys: str, size: int = BLOCK) -> DataFrame:
+    """As ``sharing``, from distinct (id, keys, n), n the members of the key: each two blocks of a key's members meet on their own."""
     blocks = F.ceil(F.col("n") / size).cast("int")
     block = F.pmod(F.xxhash64("id"), blocks).cast("int")
     each = F.explode(F.sequence(F.lit(0), blocks - 1))
-    left = members.select(F.col("id").alias("src"), key, block.alias("i"), each.alias("j"))
-    right = members.select(F.col("id").alias("dst"), key, each.alias("i"), block.alias("j"))
-    return _weighted(left.join(right, [key, "i", "j"]).where("src <> dst").select("src", "dst"))
+    left = members.select(F.col("id").alias("src"), *keys, block.alias("i"), each.alias("j"))
+    right = members.select(F.col("id").alias("dst"), *keys, each.alias("i"), block.alias("j"))
+    return _weighted(left.join(right, [*keys, "i", "j"]).where("src <> dst").select("src", "dst"))
+
+
+def counted(members: DataFrame, *keys: str) -> DataFrame:
+    """Distinct (id, keys) with n, the members of the key."""
+    sizes = members.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    return members.join(sizes, list(keys))
 
 
 def copurchase(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -41,47 +47,51 @@ def copurchase(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharing(table(spark, sf_dir, "lineitem").select(F.col("l_partkey").alias("id"), "l_orderkey"), "l_orderkey")
 
 
-def _used_lines(spark: SparkSession, sf_dir: str, most: int | None) -> DataFrame:
+def _used_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(line, id, n) of lines of some length in n documents, two or more."""
     lines = (
         table(spark, sf_dir, "documents")
         .select(F.col("doc_id").alias("id"), F.explode(F.split("text", "\n")).alias("line"))
         .where(F.length("line") >= LINE_LENGTH)
         .distinct()
     )
-    uses = lines.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where("n > 1" if most is None else f"n between 2 and {most}")
+    uses = lines.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     return lines.join(uses, "line")
 
 
-def document_lines(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
-    """(id, line) of lines of some length in two documents or more, and in at most ``most``, which bounds the pairs of a line."""
-    return _used_lines(spark, sf_dir, most).select("line", "id")
+def document_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(id, line) of lines of some length in two documents or more: the overlap graph before its pairs are made."""
+    return _used_lines(spark, sf_dir).select("line", "id")
 
 
-def overlap(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
-    """Documents that share a line."""
-    return sharing_in_blocks(_used_lines(spark, sf_dir, most), "line")
+def overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents that share a line, however many documents have it."""
+    return sharing_in_blocks(_used_lines(spark, sf_dir), "line")
 
 
-def citation(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
+def citation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The overlap graph from later to earlier documents: directed, without cycles."""
-    return overlap(spark, sf_dir, most=most).where("src > dst")
+    return overlap(spark, sf_dir).where("src > dst")
 
 
-def labelled_overlap(spark: SparkSession, sf_dir: str, *, most: int | None = LINE_DOCUMENTS) -> DataFrame:
-    """The overlap graph among documents with labels."""
+def labelled_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The overlap graph among documents with labels; lines of other documents go before pairs are made."""
     some = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("id")).distinct()
-    return overlap(spark, sf_dir, most=most).join(some.withColumnRenamed("id", "src"), "src", "left_semi").join(some.withColumnRenamed("id", "dst"), "dst", "left_semi").select("src", "dst", "w")
+    lines = document_lines(spark, sf_dir).join(some, "id", "left_semi")
+    uses = lines.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    return sharing_in_blocks(lines.join(uses, "line"), "line")
 
 
-def customers(spark: SparkSession, sf_dir: str, *, every: int = 8) -> DataFrame:
-    """Customers who bought a common part, of every eighth part."""
+def customers(spark: SparkSession, sf_dir: str, *, every: int = 1) -> DataFrame:
+    """Customers who bought a common part; with ``every``, of parts whose number it divides, for timings."""
     bought = (
         table(spark, sf_dir, "lineitem")
         .where(F.col("l_partkey") % every == 0)
         .join(table(spark, sf_dir, "orders"), F.col("l_orderkey") == F.col("o_orderkey"))
         .select(F.col("o_custkey").alias("id"), "l_partkey")
+        .distinct()
     )
-    return sharing(bought, "l_partkey")
+    return sharing_in_blocks(counted(bought, "l_partkey"), "l_partkey")
 
 
 def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -90,26 +100,40 @@ def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "pages").select("page_id", links.alias("target")).distinct()
 
 
+def numbered(rows: DataFrame, column: str, first: int = 0) -> DataFrame:
+    """(column, number): distinct values numbered from ``first`` in their order.
+
+    The values are dealt by range; a window numbers each range on its own, and the few counts of the ranges make the offsets.
+    """
+    spread = rows.select(column).distinct().repartitionByRange(column).withColumn("part", F.spark_partition_id()).persist()
+    counts = sorted((r["part"], r["n"]) for r in spread.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect())
+    before, offsets = first, []
+    for part, n in counts:
+        offsets.append((part, before))
+        before += n
+    start = F.create_map(*[F.lit(x) for pair in offsets for x in pair])[F.col("part")] if offsets else F.lit(first)
+    inside = F.row_number().over(Window.partitionBy("part").orderBy(column)) - 1
+    return spread.select(column, (start + inside).cast("long").alias("number"))
+
+
 def web(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages to hyperlink targets; targets are numbered after the pages in string order."""
     links = page_links(spark, sf_dir)
-    first = table(spark, sf_dir, "pages").agg((F.max("page_id") + 1).alias("first"))
-    # one row a target, so the one window partition is as large as the vertex table of targets
-    ids = links.select("target").distinct().withColumn("n", F.row_number().over(Window.orderBy("target")) - 1)
-    ids = ids.crossJoin(F.broadcast(first)).select("target", (F.col("first") + F.col("n")).alias("dst"))
+    first = (table(spark, sf_dir, "pages").agg(F.max("page_id")).first()[0] or 0) + 1
+    ids = numbered(links, "target", first).withColumnRenamed("number", "dst")
     return _weighted(links.join(ids, "target").select(F.col("page_id").alias("src"), "dst"))
 
 
 def copage(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages that share a target."""
-    return sharing(page_links(spark, sf_dir).select(F.col("page_id").alias("id"), "target"), "target")
+    return sharing_in_blocks(counted(page_links(spark, sf_dir).select(F.col("page_id").alias("id"), "target"), "target"), "target")
 
 
 def coactive(spark: SparkSession, sf_dir: str, *, minutes: int = 5) -> DataFrame:
     """Users with an event of one type in one tumbling window."""
     bucket = F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / (minutes * 60_000_000))
-    seen = table(spark, sf_dir, "events").select(F.col("user_id").alias("id"), "event_type", bucket.alias("bucket"))
-    return sharing(seen, "event_type", "bucket")
+    seen = table(spark, sf_dir, "events").select(F.col("user_id").alias("id"), "event_type", bucket.alias("bucket")).distinct()
+    return sharing_in_blocks(counted(seen, "event_type", "bucket"), "event_type", "bucket")
 
 
 def typed(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -128,22 +152,34 @@ def knn(spark: SparkSession, sf_dir: str, *, k: int = 10) -> DataFrame:
     return nearest(table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("vid"), F.col("embedding").cast("array<double>").alias("h")), k)
 
 
-def nearest(vectors: DataFrame, k: int, *, blocks: int = 4) -> DataFrame:
-    """(src, dst, w) of the k nearest by cosine: each two blocks give their k best, the best of those stay."""
+#: Vectors of a block, and of the chunk of a block that is multiplied at a time.
+KNN_ROWS, KNN_CHUNK = 4096, 512
+
+
+def nearest(vectors: DataFrame, k: int, *, rows: int = KNN_ROWS) -> DataFrame:
+    """(src, dst, w) of the k nearest by cosine: each two blocks of about ``rows`` vectors give their k best, the best of those stay."""
     import numpy as np
     import pandas as pd
 
+    blocks = max(1, -(-vectors.count() // rows))
+
+    def unit(x):
+        a = np.stack(x)
+        return a / np.linalg.norm(a, axis=1)[:, None]
+
     def meet(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left) or not len(right):
             return pd.DataFrame({"src": [], "dst": [], "w": []})
-        a, b = np.stack(left["h"]), np.stack(right["h"])
-        score = (a / np.linalg.norm(a, axis=1)[:, None]) @ (b / np.linalg.norm(b, axis=1)[:, None]).T
-        ids = right["vid"].to_numpy()
-        score[left["vid"].to_numpy()[:, None] == ids] = -np.inf
-        best = np.lexsort((np.broadcast_to(ids, score.shape), -score), axis=1)[:, :k]
-        rows = np.arange(len(a))[:, None]
-        out = pd.DataFrame({"src": np.repeat(left["vid"].to_numpy(), best.shape[1]), "dst": ids[best].ravel(), "w": score[rows, best].ravel()})
-        return out[np.isfinite(out["w"])]
+        right = right.sort_values("vid")
+        a, b, ids, own = unit(left["h"]), unit(right["h"]), right["vid"].to_numpy(), left["vid"].to_numpy()
+        found = []
+        for start in range(0, len(a), KNN_CHUNK):
+            score = a[start : start + KNN_CHUNK] @ b.T
+            score[own[start : start + KNN_CHUNK, None] == ids] = -np.inf
+            least = np.partition(score, max(0, score.shape[1] - k), axis=1)[:, max(0, score.shape[1] - k), None]
+            row, at = np.nonzero((score >= least) & np.isfinite(score))  # ties at the k-th place too
+            found.append(pd.DataFrame({"src": own[start + row], "dst": ids[at], "w": score[row, at]}))
+        return pd.concat(found)
 
     from ..session import ship
 

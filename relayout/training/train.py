@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -13,7 +14,7 @@ from ..operators import layout, normalize, sampling
 from ..plans.costs import order_cost
 from ..plans.orders import enumerate_orders, pareto_of
 from ..session import ship, training_conf
-from .engine import Relayout
+from .engine import Matrix, Pass, Relayout
 from .loss import OPTIMIZERS, softmax_xent
 
 
@@ -30,6 +31,8 @@ class Config:
     trial_epochs: int = 1
     seed: int = 0
     activation: str = "relu"
+    replicas: int | str | None = None
+    worker_memory: float = 4e9
 
     def widths(self, features: int) -> tuple[int, ...]:
         return (features, *[self.hidden] * (self.layers - 1), self.classes)
@@ -42,6 +45,7 @@ class History:
     weights: list[np.ndarray] = field(default_factory=list)
     epochs: list[dict] = field(default_factory=list)
     updates: int = 0
+    replicas: int = 0
 
     def frame(self, spark, run: str) -> DataFrame:
         rows = [(run, e["epoch"], e["order"], e["seconds"], e["loss"], e["accuracy"], e["moved"], e["updates"]) for e in self.epochs]
@@ -59,10 +63,10 @@ def candidates(widths: tuple[int, ...]) -> list[str]:
     return [o for o, *_ in pareto_of(costs)]
 
 
-def predict(net: Relayout, order: str, features: DataFrame, weights: list[np.ndarray]) -> DataFrame:
+def predict(net: Relayout, order: str, features: DataFrame | Matrix, weights: list[np.ndarray]) -> DataFrame:
     """(vid, predicted) of all vertices."""
-    run = net.forward(order, features, weights, memoize=False)
-    return net.bands(run.outputs[-1], run).df.select("vid", (F.array_position("h", F.array_max("h")) - 1).cast("int").alias("predicted"))
+    run = net.forward(order, features, weights, Pass(keeping=False), memoize=False)
+    return net.bands(run.outputs[-1], run).bands.select("vid", (F.array_position("h", F.array_max("h")) - 1).cast("int").alias("predicted"))
 
 
 def accuracy(predicted: DataFrame, labels: DataFrame, split: str = "test") -> float:
@@ -71,46 +75,82 @@ def accuracy(predicted: DataFrame, labels: DataFrame, split: str = "test") -> fl
 
 
 def _epoch(net, order, features, labels, weights, rows):
-    """(gradients, loss, switched columns) of one pass."""
+    """(gradients, loss, what the pass counted)."""
     run = net.forward(order, features, weights)
-    found = softmax_xent(net.bands(run.outputs[-1], run).df, labels, rows).persist()
+    found = softmax_xent(net.bands(run.outputs[-1], run).bands, labels, rows).persist()
     loss = float(found.agg(F.sum("loss")).first()[0] or 0.0) / rows
-    net.backward(order, run, found.select("vid", "h"), weights)
+    net.backward(order, run, found.select("vid", "h"), weights, loose=True)
     gradients = [run.gradients[l] for l in range(1, len(weights) + 1)]
     run.release()
     found.unpersist()
-    return gradients, loss, sum(run.switched)
+    return gradients, loss, run
 
 
-def fit_full(edges: DataFrame, features: DataFrame, width: int, labels: DataFrame, config: Config, *, watch: bool = True) -> History:
-    """Full-batch epochs. Without an order, each Pareto order is timed in real epochs first, and the fastest stays."""
+def _materialised(*frames: DataFrame) -> None:
+    """Makes kept frames now, so that no epoch's time holds it."""
+    for df in frames:
+        df.count()
+
+
+def fit_full(
+    edges: DataFrame, features: DataFrame, width: int, labels: DataFrame, config: Config, *, watch: bool = True, mask: Callable[[DataFrame, int], DataFrame] | None = None
+) -> History:
+    """Full-batch epochs. Without an order, each Pareto order is timed in real epochs first, and the fastest stays.
+
+    ``mask(edges, epoch)`` gives the edges of an epoch, as ``sampling.masked_edges`` does from a shared seed; they are normalised anew.
+    """
     spark = edges.sparkSession
     with training_conf(spark):
-        edges, features, labels = edges.persist(), features.persist(), labels.persist()
+        edges, labels = edges.persist(), labels.persist()
         widths = config.widths(width)
+        history = History(candidates=[config.order] if config.order else candidates(widths))
+        if len(history.candidates) > 1 and config.epochs < len(history.candidates) * config.trial_epochs:
+            raise ValueError(f"{config.epochs} epochs do not try {len(history.candidates)} orders for {config.trial_epochs}")
+        vertices = features.count()
+        net = _net_of(edges, config, widths, vertices)
+        inputs = net.load(features, width)
         rows = max(1, labels.where("split = 'train' and y is not null").count())
-        net = Relayout(edges, parts=config.parts, activation=config.activation)
+        _materialised(edges, inputs.bands, inputs.slices)
         weights, optimizer = initial_weights(widths, config.seed), OPTIMIZERS[config.optimizer](config.rate)
-        history = History(candidates=[config.order] if config.order else candidates(widths))
         spent: dict[str, float] = {}
         for epoch in range(config.epochs):
-            trial, turn = divmod(epoch, config.trial_epochs)
+            trial = epoch // config.trial_epochs
             order = history.candidates[trial] if trial < len(history.candidates) and len(history.candidates) > 1 else min(spent, key=spent.get) if spent else history.candidates[0]
+            own, given = net, inputs
+            if mask is not None:
+                some = normalize.normalize(normalize.add_loops(mask(edges, epoch), inputs.bands.select("vid"))).persist()
+                _materialised(some)
+                own = _net_of(some, config, widths, vertices)
+                given = inputs if own.panels == 1 else own.load(features, width)  # the panels are those of these edges
             began = time.perf_counter()
-            gradients, loss, columns = _epoch(net, order, features, labels, weights, rows)
+            gradients, loss, run = _epoch(own, order, given, labels, weights, rows)
             weights = optimizer.step(weights, gradients)
             seconds = time.perf_counter() - began
             spent[order] = min(seconds, spent.get(order, seconds))
             history.updates += 1
-            share = accuracy(predict(net, order, features, weights), labels) if watch else float("nan")
-            moved = (config.parts - 1) * columns * features.count() // config.parts
+            share = accuracy(predict(net, order, inputs, weights), labels) if watch and mask is None else float("nan")
+            moved = elements(run, vertices, config.parts, own.replicas)
             history.epochs.append({"epoch": epoch, "order": order, "seconds": seconds, "loss": loss, "accuracy": share, "moved": moved, "updates": history.updates})
-        history.weights, history.order = weights, min(spent, key=spent.get)
-        for df in (edges, features, labels):
+            if own is not net:
+                own.close()
+                some.unpersist()
+        history.weights, history.order, history.replicas = weights, min(spent, key=spent.get), net.replicas
+        net.close()
+        for df in (edges, labels):
             df.unpersist()
     return history
 
 
+def _net_of(edges: DataFrame, config: Config, widths: tuple[int, ...], vertices: int) -> Relayout:
+    return Relayout(edges, parts=config.parts, activation=config.activation, replicas=config.replicas, worker_memory=config.worker_memory, vertices=vertices, widths=widths)
+
+
+def elements(run: Pass, vertices: int, parts: int, replicas: int) -> int:
+    """Elements that a pass sent: its changes of layout inside replica groups, its sparse products' rows to the other panels, and bands dealt again."""
+    switched, realigned = sum(run.switched), sum(run.realigned)
+    return int((replicas - 1) * vertices * switched // replicas + (parts // replicas - 1) * vertices * sum(run.sparse) + (parts - 1) * vertices * realigned // parts)
+
+
 def fit_subgraphs(
     edges: DataFrame, features: DataFrame, width: int, labels: DataFrame, batches: DataFrame, config: Config, *, kind: str = "relayout", workers: int = 2
 ) -> History:
@@ -128,23 +168,29 @@ def fit_subgraphs(
         history = History(order=order, candidates=[order])
         numbers = sorted(r["batch_id"] for r in batches.select("batch_id").distinct().collect())
         whole = normalize.normalize(normalize.add_loops(edges, features.select("vid"))).persist()
-        net = Relayout(whole, parts=config.parts, activation=config.activation)
+        vertices = features.count()
+        net = _net_of(whole, config, widths, vertices)
+        inputs = net.load(features, width)
+        _materialised(edges, labels, batches, whole, inputs.bands, inputs.slices)
         for epoch in range(config.epochs):
-            began, losses, columns = time.perf_counter(), [], 0
+            began, losses, moved = time.perf_counter(), [], 0
             if kind == "relayout":
                 for number in numbers:
-                    batch = batches.where(F.col("batch_id") == number)
-                    own = features.join(batch.select(F.col("vid").alias("b_vid")), F.col("vid") == F.col("b_vid"), "left_semi")
-                    some = labels.join(batch.select(F.col("vid").alias("b_vid")), F.col("vid") == F.col("b_vid"), "left_semi")
+                    batch = batches.where(F.col("batch_id") == number).select(F.col("vid").alias("b_vid"))
+                    own = features.join(batch, F.col("vid") == F.col("b_vid"), "left_semi")
+                    some = labels.join(batch, F.col("vid") == F.col("b_vid"), "left_semi")
                     rows = some.where("split = 'train' and y is not null").count()
                     if not rows:
                         continue
-                    inner = normalize.normalize(normalize.add_loops(sampling.induced(edges, batch), own.select("vid")))
-                    gradients, loss, moved = _epoch(Relayout(inner, parts=config.parts, activation=config.activation), order, own, some, weights, rows)
+                    inner = normalize.normalize(normalize.add_loops(sampling.induced(edges, batch.withColumnRenamed("b_vid", "vid")), own.select("vid"))).persist()
+                    part = _net_of(inner, config, widths, vertices)
+                    gradients, loss, run = _epoch(part, order, part.load(own, width), some, weights, rows)
                     weights = optimizer.step(weights, gradients)
                     history.updates += 1
                     losses.append(loss)
-                    columns += moved
+                    moved += elements(run, own.count(), config.parts, part.replicas)
+                    part.close()
+                    inner.unpersist()
             else:
                 for first in range(0, len(numbers), workers):
                     group = batches.where(F.col("batch_id").isin(numbers[first : first + workers]))
@@ -155,11 +201,12 @@ def fit_subgraphs(
                     history.updates += 1
                     losses.append(loss)
             seconds = time.perf_counter() - began
-            share = accuracy(predict(net, order, features, weights), labels)
+            share = accuracy(predict(net, order, inputs, weights), labels)
             history.epochs.append(
-                {"epoch": epoch, "order": order, "seconds": seconds, "loss": float(np.mean(losses)) if losses else 0.0, "accuracy": share, "moved": columns, "updates": history.updates}
+                {"epoch": epoch, "order": order, "seconds": seconds, "loss": float(np.mean(losses)) if losses else 0.0, "accuracy": share, "moved": moved, "updates": history.updates}
             )
         history.weights = weights
+        net.close()
         for df in (edges, features, labels, batches, whole):
             df.unpersist()
     return history

@@ -126,8 +126,8 @@ def test_adam_first_step_is_the_rate():
 def test_backward_sides_agree(spark, toy):
     edges, _, up = toy
     net, held = Relayout(edges, parts=2, kernel="sql"), Pass()
-    g = Matrix(up, 2, True)
+    g = Matrix(2, bands=up)
     one = net.dense(net.sparse(g, held, back=True), W[1].T, held)
     two = net.sparse(net.dense(g, W[1].T, held), held, back=True)
-    assert measures.largest_difference(layout.long_bands(one.df), layout.long_slices(two.df, 3)) == 0
+    assert measures.largest_difference(layout.long_bands(one.bands), layout.long_slices(two.slices, 3)) == 0
     assert held.switched == [2, 2, 3] and F is not None

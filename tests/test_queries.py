@@ -6,7 +6,6 @@ from oracle import compare
 from relayout import queries
 
 ALL, SQL = queries.queries(), queries.oracle_sql()
-SLOW = {"train_full", "train_subgraph", "train_data_parallel", "accuracy_by_epoch", "auto_order"}
 
 
 @pytest.mark.parametrize("name", sorted(SQL))
@@ -14,7 +13,7 @@ def test_query_equals_sql(spark, data, name):
     compare(spark, data, ALL[name], SQL[name])
 
 
-@pytest.mark.parametrize("name", sorted(set(ALL) - set(SQL) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(ALL) - set(SQL)))
 def test_query_has_rows(spark, data, name):
     assert ALL[name](spark, data).count() > 0
 

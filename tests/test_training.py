@@ -1,11 +1,13 @@
 """Training on a small graph whose classes its features show."""
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from relayout.operators import normalize, sampling
 from relayout.sources import features
-from relayout.training import train
+from relayout.training import experiments, train
+from relayout.training.engine import Relayout
 
 
 def workload(spark, n=60):
@@ -36,3 +38,105 @@ def test_updates_by_subgraph_and_in_parallel(spark):
     two = train.fit_subgraphs(edges, h, width, labels, batches, config, kind="data_parallel", workers=2)
     assert one.updates == 3 and two.updates == 2
     assert all(np.isfinite(w).all() for w in one.weights + two.weights)
+
+
+def collected(edges, bands, labels):
+    """The graph as arrays: n, ends, weights, features, classes of training rows (-1 elsewhere)."""
+    rows = sorted((r.vid, r.h) for r in bands.collect())
+    index = {v: i for i, (v, _) in enumerate(rows)}
+    e = [(index[r.src], index[r.dst], r.w) for r in edges.collect()]
+    y = np.full(len(rows), -1)
+    for r in labels.collect():
+        if r.split == "train" and r.y is not None and r.vid in index:
+            y[index[r.vid]] = r.y
+    src, dst, w = (np.array(x) for x in zip(*e, strict=True))
+    return len(rows), src.astype(int), dst.astype(int), w.astype(float), np.array([h for _, h in rows]), y
+
+
+def by_hand(graphs, config, width, epochs, workers=1):
+    """(losses, weights, updates): an update after each ``workers`` graphs, from their mean gradient."""
+    weights, optimizer = train.initial_weights(config.widths(width), config.seed), train.OPTIMIZERS[config.optimizer](config.rate)
+    losses, updates = [], 0
+    for _ in range(epochs):
+        some = []
+        for first in range(0, len(graphs), workers):
+            made = [train.local_pass(*g, weights) for g in graphs[first : first + workers] if (g[5] >= 0).any()]
+            weights = optimizer.step(weights, [np.mean([m[0][l] for m in made], axis=0) for l in range(len(weights))])
+            some.append(np.mean([m[1] for m in made]))
+            updates += 1
+        losses.append(float(np.mean(some)))
+    return losses, weights, updates
+
+
+def close(a, b):
+    return all(np.allclose(x, y, atol=1e-9) for x, y in zip(a, b, strict=True))
+
+
+@pytest.mark.parametrize("options", [{"order": "DSDS"}, {"order": "SDDS", "optimizer": "sgd"}, {"order": "DSSD", "replicas": 1}, {"order": "SSSS", "replicas": 2, "parts": 4}, {"order": "DSDSDS", "layers": 3}])
+def test_full_batch_by_numpy(spark, options):
+    edges, h, width, labels = workload(spark)
+    normal = normalize.normalize(normalize.add_loops(edges, h.select("vid"))).persist()
+    config = train.Config(**({"hidden": 8, "classes": 3, "parts": 2, "epochs": 2, "rate": 0.1} | options))
+    history = train.fit_full(normal, h, width, labels, config)
+    losses, weights, updates = by_hand([collected(normal, h, labels)], config, width, 2)
+    assert np.allclose([e["loss"] for e in history.epochs], losses, atol=1e-9) and close(history.weights, weights) and history.updates == updates
+
+
+def subgraphs(spark):
+    edges, h, width, labels = workload(spark)
+    batches = sampling.random_vertices(h.select("vid"), 4, 1)
+    graphs = []
+    for number in sorted(r.batch_id for r in batches.select("batch_id").distinct().collect()):
+        batch = batches.where(F.col("batch_id") == number)
+        own = h.join(batch.select("vid"), "vid", "left_semi").select("vid", "h")
+        inner = normalize.normalize(normalize.add_loops(sampling.induced(edges, batch), own.select("vid")))
+        graphs.append(collected(inner, own, labels))
+    return edges, h, width, labels, batches, graphs
+
+
+def test_subgraphs_by_numpy(spark):
+    edges, h, width, labels, batches, graphs = subgraphs(spark)
+    config = train.Config(hidden=8, classes=3, parts=2, epochs=2, rate=0.1, order="DSDS")
+    for kind, workers in (("relayout", 1), ("data_parallel", 2)):
+        history = train.fit_subgraphs(edges, h, width, labels, batches, config, kind=kind, workers=workers)
+        losses, weights, updates = by_hand(graphs, config, width, 2, workers)
+        assert history.updates == updates == (8 if workers == 1 else 4)
+        assert close(history.weights, weights) and np.allclose([e["loss"] for e in history.epochs], losses, atol=1e-9)
+
+
+def test_masked_training_draws_its_edges_from_the_seed(spark):
+    edges, h, width, labels = workload(spark)
+    mask = lambda e, epoch: sampling.masked_edges(e, seed=3, epoch=epoch, probability=0.5)
+    config = train.Config(hidden=8, classes=3, parts=2, epochs=2, rate=0.1, order="DSDS", replicas=1)
+    history = train.fit_full(edges, h, width, labels, config, mask=mask)
+    weights, optimizer = train.initial_weights(config.widths(width), 0), train.OPTIMIZERS["adam"](0.1)
+    for epoch in range(2):
+        some = normalize.normalize(normalize.add_loops(mask(edges, epoch), h.select("vid")))
+        gradients, loss = train.local_pass(*collected(some, h, labels), weights)
+        weights = optimizer.step(weights, gradients)
+        assert abs(history.epochs[epoch]["loss"] - loss) < 1e-9
+    assert close(history.weights, weights)
+
+
+def test_trials_need_epochs(spark):
+    edges, h, width, labels = workload(spark)
+    with pytest.raises(ValueError, match="do not try"):
+        train.fit_full(edges, h, width, labels, train.Config(hidden=3, classes=2, epochs=1))
+
+
+def test_replicas_by_memory(spark):
+    edges, h, width, labels = workload(spark)
+    for memory_, replicas in ((1e9, 4), (1_300.0, 1)):
+        net = Relayout(edges, parts=4, replicas="auto", worker_memory=memory_, vertices=60, widths=(6, 8, 3))
+        assert net.replicas == replicas
+
+
+def test_experiment_rows(spark):
+    edges, h, width, labels = workload(spark)
+    rows = experiments.epochs(spark, "ring", edges, h.select("vid"), (8, 4, 3), 2)
+    made = spark.createDataFrame(rows, experiments.RUN)
+    assert {r.scheme for r in made.collect()} == set(experiments.SCHEMES)
+    assert all(r.seconds > 0 and r.exchange_bytes > 0 for r in made.collect())
+    assert experiments.speedups(made).count() == 4 and experiments.ratios(made).count() == 5
+    each = experiments.epochs(spark, "ring", edges, h.select("vid"), (8, 4, 3), 2, orders=["DSDS", "SSSS"])
+    assert [r[2] for r in each] == ["DSDS", "SSSS"] and each[0][10] < each[1][10]

@@ -34,11 +34,11 @@ def pairs(df):
 
 def test_line_of_many_documents_is_kept(spark, hot):
     q = queries.queries()
-    assert pairs(q["graph_overlap_whole"](spark, hot)) == PAIRS
-    assert pairs(q["graph_citation_whole"](spark, hot)) == {(a, b) for a, b in PAIRS if a > b}
-    assert pairs(q["graph_labelled_overlap_whole"](spark, hot)) == {(a, b) for a, b in PAIRS if max(a, b) < 9}
-    assert {r.doc_id for r in q["join_anti_isolated_whole"](spark, hot).collect()} == {70, 71}
-    assert {r.vid: r.n_lines for r in q["shared_lines_whole"](spark, hot).collect()} == {i: 1 + (i in (3, 5)) for i in range(70)}
+    assert pairs(q["graph_overlap"](spark, hot)) == PAIRS
+    assert pairs(q["graph_citation"](spark, hot)) == {(a, b) for a, b in PAIRS if a > b}
+    assert pairs(q["graph_labelled_overlap"](spark, hot)) == {(a, b) for a, b in PAIRS if max(a, b) < 9}
+    assert {r.doc_id for r in q["join_anti_isolated"](spark, hot).collect()} == {70, 71}
+    assert {r.vid: r.n_lines for r in q["shared_lines"](spark, hot).collect()} == {i: 1 + (i in (3, 5)) for i in range(70)}
 
 
 def test_training_graph_keeps_line_of_many_documents(spark, hot):
@@ -46,17 +46,17 @@ def test_training_graph_keeps_line_of_many_documents(spark, hot):
 
 
 def test_blocks_meet_once(spark, hot):
-    members = graphs._used_lines(spark, hot, None)
+    members = graphs._used_lines(spark, hot)
     assert pairs(graphs.sharing_in_blocks(members, "line", size=7)) == PAIRS
 
 
 def test_grams_of_whole_texts(spark, hot):
     docs = [(r.doc_id, r.lang, r.text) for r in spark.read.parquet(f"{hot}/documents.parquet").collect()]
     grams = {i: [t[k : k + 4] for k in range(len(t) - 3)] for i, _, t in docs}
-    got = queries.queries()["map_gram_counts_whole"](spark, hot).collect()
+    got = queries.queries()["map_gram_counts"](spark, hot).collect()
     assert {r.doc_id: r.grams for r in got} == {i: len(set(g)) for i, g in grams.items()}
     want = Counter((lang, g) for i, lang, _ in docs for g in grams[i])
-    assert {(r.lang, r.gram): r.n for r in queries.queries()["str_4grams_whole"](spark, hot).collect()} == want
+    assert {(r.lang, r.gram): r.n for r in queries.queries()["str_4grams"](spark, hot).collect()} == want
 
 
 def test_customers_of_all_parts(spark, data):
@@ -67,4 +67,4 @@ def test_customers_of_all_parts(spark, data):
         if r.l_orderkey in buyer:
             bought[r.l_partkey].add(buyer[r.l_orderkey])
     want = {(a, b) for some in bought.values() for a in some for b in some if a != b}
-    assert pairs(queries.queries()["graph_customers_whole"](spark, data)) == want
+    assert pairs(queries.queries()["graph_customers"](spark, data)) == want
