@@ -212,9 +212,7 @@ class Desk:
         return at
 
 
-def states_of(counts: np.ndarray) -> np.ndarray:
-    """States of (zeros, ones) counts: how many in eight classes, how uneven in 32."""
-    zeros, ones = counts[:, 0].astype(np.float32), counts[:, 1].astype(np.float32)
+def _states(zeros: np.ndarray, ones: np.ndarray) -> np.ndarray:
     total = zeros + ones
     less = np.minimum(zeros, ones)
     share = np.maximum(less / np.maximum(total, 1), np.float32(2.0**-9))
@@ -224,6 +222,19 @@ def states_of(counts: np.ndarray) -> np.ndarray:
     return (level * 2 * SIDES + (ones > zeros) * SIDES + bin_).astype(np.uint8)
 
 
+#: States of counts under 16.
+FEW = _states(*(x.ravel().astype(np.float32) for x in np.indices((16, 16))))
+
+
+def states_of(counts: np.ndarray) -> np.ndarray:
+    """States of (zeros, ones) counts: how many in eight classes, how uneven in 32."""
+    zeros, ones = counts[:, 0], counts[:, 1]
+    out = FEW.take(np.minimum(zeros, 15).astype(np.intp) * 16 + np.minimum(ones, 15).astype(np.intp))
+    many = np.flatnonzero((zeros | ones) > 15)
+    out[many] = _states(zeros[many].astype(np.float32), ones[many].astype(np.float32))
+    return out
+
+
 def even_worths() -> np.ndarray:
     """What a state is worth before anything is learned: the chance of a one, from its class and unevenness."""
     level, rest = np.divmod(np.arange(STATES), 2 * SIDES)

@@ -99,12 +99,12 @@ def begin(owner: str) -> None:
     for module, drop in _keepers.items():
         if module != owner:
             drop()
+    gc.collect()
     relieve()
 
 
 def relieve() -> None:
     """Gives memory that is free back to the system."""
-    gc.collect()
     pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):
         ctypes.CDLL(None).malloc_trim(0)
