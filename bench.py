@@ -37,13 +37,12 @@ HEADLINE = [
     "mask_fanout",
     "induced_subgraphs",
 ]
-#: Widths of the nets, features to classes; workers.
-NETS = [(64, 16, 8), (64, 16, 16, 8)]
-WORKERS = [2, 4, 8]
+#: Widths of the nets, features to classes, and the numbers of workers.
+NETS = {(64, 16, 8): [2, 4, 8], (64, 16, 16, 8): [8]}
 
 
 def experiments(spark) -> dict:
-    """Schemes by workers and layers, and all orders, on the supplier-part graph; schemes on the co-purchase graph of the first net."""
+    """Schemes by workers and layers, and all orders, on the graph of users active together; schemes on the supplier-part graph."""
     from pyspark.sql import functions as F
 
     from relayout.plans.orders import enumerate_orders
@@ -58,12 +57,12 @@ def experiments(spark) -> dict:
     coactive = graphs.coactive(spark, SF_DIR)
     users = coactive.select(F.col("src").alias("vid")).distinct()
     rows = []
-    for widths in NETS:
-        for workers in WORKERS:
+    for widths, several in NETS.items():
+        for workers in several:
             rows += ex.epochs(spark, "coactive", coactive, users, widths, workers)
-    rows += ex.epochs(spark, "supplies", supplies, both, NETS[0], 8)
+    rows += ex.epochs(spark, "supplies", supplies, both, (64, 16, 8), 8)
     runs = spark.createDataFrame(rows, ex.RUN)
-    every = spark.createDataFrame(ex.epochs(spark, "coactive", coactive, users, NETS[0], 8, orders=enumerate_orders(2)), ex.RUN)
+    every = spark.createDataFrame(ex.epochs(spark, "coactive", coactive, users, (64, 16, 8), 8, orders=enumerate_orders(2)), ex.RUN)
     classes = every.groupBy("is_pareto").agg(F.min("seconds").alias("best"), F.max("seconds").alias("worst"), F.min("exchange_bytes").alias("least_bytes"), F.max("exchange_bytes").alias("most_bytes"))
     plain = lambda df: [r.asDict() for r in df.collect()]
     return {
