@@ -56,9 +56,15 @@ def stream_running_degree(spark, sf_dir):
 PIECES = """SELECT *, least(((epoch_us(ts) - low) * 3 // (high - low + 1)), 2) AS piece FROM events, (SELECT min(epoch_us(ts)) AS low, max(epoch_us(ts)) AS high FROM events)"""
 
 
-@query(f"SELECT count(*) AS counted FROM ({PIECES}) WHERE epoch_us(ts) // {HOUR} * {HOUR} + {HOUR} <= high - 600000000")
+@query(
+    f"""WITH p AS (SELECT *, epoch_us(ts) // {HOUR} * {HOUR} + {HOUR} AS closes FROM ({PIECES})), w AS (SELECT max(epoch_us(ts)) - 600000000 AS mark FROM p WHERE piece = 0)
+SELECT count(*) FILTER (closes <= high - 600000000) + count(*) FILTER (piece = 0 AND event_id % 10 = 0 AND closes > mark) AS counted FROM p, w"""
+)
 def stream_late_dropped(spark, sf_dir):
-    """Rows counted in closed windows with rows that come far too late: those are not counted."""
+    """Rows counted in closed windows, with rows of the first piece that come again in the third.
+
+    A batch drops what was late already when the batch before it began, so only windows that were open after the first piece take late rows.
+    """
     out = edges.finish(edges.tumbling(_stream(spark, sf_dir, late=True)))
     return out.agg(F.sum("n").alias("counted"))
 
