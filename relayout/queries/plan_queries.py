@@ -160,7 +160,7 @@ def agg_geomean(spark, sf_dir):
     return measures.geometric_mean(table(spark, sf_dir, "lineitem"), "l_quantity", "l_returnflag").withColumn("l_quantity_geomean", F.round("l_quantity_geomean", 9))
 
 
-@query(None)
+@query("SELECT * FROM (VALUES ('relayout', 1::INT), ('grid', 1::INT), ('shuffle_join', 3::INT)) t(scheme, exchanges)")
 def exchange_counts(spark, sf_dir):
     """Exchanges in the plans of one product for each scheme."""
     from ..operators import baselines, layout, products

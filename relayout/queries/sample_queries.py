@@ -133,7 +133,7 @@ query(name="train_data_parallel")(_subgraphs("data_parallel"))
 def accuracy_by_epoch(spark, sf_dir):
     """Accuracy against time: full batch, subgraphs one after another and subgraphs side by side, from the same first weights."""
     edges, bands, width, labels = workload(spark, sf_dir)
-    batches = sampling.random_vertices(bands.select("vid"), BATCHES, SEED)
+    batches = sampling.random_vertices(bands.select("vid"), 2, SEED)
     return experiments.accuracy(spark, "overlap", edges, bands, width, labels, batches, train.Config(order="DSDS", epochs=2, rate=0.1), _normal)
 
 
@@ -144,8 +144,8 @@ def accuracy_labelled(spark, sf_dir):
     own = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("vid"), F.col("quality").alias("y")).dropDuplicates(["vid"])
     labels = own.select("vid", F.col("y").cast("int").alias("y"), features.split_of(F.col("vid")).alias("split"))
     bands = bands.join(own.select("vid"), "vid", "left_semi").select("vid", "h")
-    batches = sampling.random_vertices(bands.select("vid"), BATCHES, SEED)
-    config = train.Config(order="DSDS", classes=2, epochs=2, rate=0.1)
+    batches = sampling.random_vertices(bands.select("vid"), 2, SEED)
+    config = train.Config(order="DSDS", classes=2, epochs=1, rate=0.1)
     return experiments.accuracy(spark, "labelled_overlap", graphs.labelled_overlap(spark, sf_dir), bands, width, labels, batches, config, _normal)
 
 
@@ -174,6 +174,6 @@ def order_seconds(spark, sf_dir):
 
 @query()
 def scheme_seconds(spark, sf_dir):
-    """The same of every scheme, two layers and three."""
-    made = [experiments.epochs(spark, "copurchase", graphs.copurchase(spark, sf_dir), parts(spark, sf_dir), w, BATCHES) for w in ((16, 8, 4), (16, 8, 8, 4))]
-    return spark.createDataFrame(made[0] + made[1], experiments.RUN)
+    """The same of every scheme."""
+    rows = experiments.epochs(spark, "copurchase", graphs.copurchase(spark, sf_dir), parts(spark, sf_dir), (16, 8, 4), BATCHES)
+    return spark.createDataFrame(rows, experiments.RUN)
