@@ -68,3 +68,16 @@ def test_customers_of_all_parts(spark, data):
             bought[r.l_partkey].add(buyer[r.l_orderkey])
     want = {(a, b) for some in bought.values() for a in some for b in some if a != b}
     assert pairs(queries.queries()["graph_customers"](spark, data)) == want
+
+
+def test_pairs_are_made_once_and_not_shuffled(spark, hot, data):
+    """Keys in common more than once, blocks of a few members; the plan has no shuffle after the pairs are made."""
+    rows = [(i, f"k{k}") for i in range(40) for k in range(1, 6) if i % k == 0]
+    members = graphs.counted(spark.createDataFrame(rows, "id long, key string"), "key")
+    for size in (1, 7, 1000):
+        assert pairs(graphs.sharing_few(members, "key", size=size)) == {(a, b) for a in range(40) for b in range(40) if a != b}
+        assert pairs(graphs.sharing_few(members, "key", size=size, ordered=True)) == {(a, b) for a in range(40) for b in range(a)}
+    for name in ("set_one_way", "graph_copage"):
+        df = queries.queries()[name](spark, hot if name == "set_one_way" else data)
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan.split("SortMergeJoin")[0].split("Final Plan")[-1]
