@@ -55,3 +55,37 @@ def test_tiles_multiply_as_rows_do(spark, monkeypatch, agg, replicas):
 def test_cuts_are_balanced(spark):
     edges = spark.createDataFrame([(i, j, 1.0) for i in range(40) for j in range(i)], "src long, dst long, w double")
     assert packed.cuts(packed.pack(edges), 4) == layout.panel_cuts(edges, 4)
+
+
+@pytest.mark.parametrize("spread", [1, 1 << 40])
+def test_tiles_of_shared_keys(spark, monkeypatch, spread):
+    """Repeated rows, nulls, a key of many ids, ids far apart; small chunks; the tiles serve both ways and are not split by panel."""
+    for name, n in (("RANGE", 40), ("KEYS", 50), ("PAIRS", 30), ("TILE", 25)):
+        monkeypatch.setattr(packed, name, n)
+    monkeypatch.setattr(products, "BROADCAST_EDGES", 10)
+    rng = np.random.default_rng(2)
+    rows = [(int(i) * spread - 7, int(k)) for i, k in zip(rng.integers(0, 60, 300), rng.integers(0, 90, 300), strict=True)]
+    rows += rows[:20] + [(i * spread - 7, -5) for i in range(40)] + [(None, 1), (3, None)]
+    by = {}
+    for i, k in rows:
+        if i is not None and k is not None:
+            by.setdefault(k, set()).add(i)
+    want = {(a, b) for some in by.values() for a in some for b in some if a != b}
+    made = packed.sharing(spark.createDataFrame(rows, "id long, key long"), 4)
+    got = [(r.src, r.dst, r.w) for r in packed.unpack(made.tiles).collect()]
+    assert len(got) == len(want)
+    assert {(a, b) for a, b, _ in got} == want
+    assert {w for *_, w in got} == {1.0}
+    assert made.starts == sorted(made.starts)
+    assert len(made.starts) % 4 == 0
+    from relayout.training.engine import Matrix, Pass
+
+    bands = spark.createDataFrame([(v * spread - 7, [float(v), 1.0]) for v in range(60)], "vid long, h array<double>")
+    for replicas in (1, 2):
+        net = Relayout(made, parts=4, replicas=replicas)
+        for back in (False, True):
+            out = {(r.vid, r.fid): r.val for r in layout.long_slices(net.sparse(Matrix(2, bands=bands), Pass(), back=back).slices, 2).collect()}
+            assert out == {(v, f): sum((a + 7) / spread if f == 0 else 1.0 for a, b in want if b == v) for v in {b for _, b in want} for f in range(2)}
+        assert len(net.placed) == 1
+        net.close()
+    assert packed.unpack(packed.sharing(spark.createDataFrame([], "id long, key long"), 4).tiles).count() == 0
