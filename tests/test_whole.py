@@ -81,3 +81,19 @@ def test_pairs_are_made_once_and_not_shuffled(spark, hot, data):
         df = queries.queries()[name](spark, hot if name == "set_one_way" else data)
         plan = df._jdf.queryExecution().executedPlan().toString()
         assert "Exchange" not in plan.split("SortMergeJoin")[0].split("Final Plan")[-1]
+
+
+def test_pairs_of_ids_with_the_same_keys(spark):
+    """Classes of many ids and of one, classes that share some keys, in blocks of any size; every pair once."""
+    rows = [(i, k) for i in range(30) for k in ((0, 1) if i % 3 else (1, 2))] + [(30, 0), (31, 7), (32, 7), (33, 8), (34, 2), (34, 7)]
+    by = {}
+    for i, k in rows:
+        by.setdefault(f"t{k}", set()).add(i)
+    want = {(a, b, 1.0) for some in by.values() for a in some for b in some if a != b}
+    members = graphs.counted(spark.createDataFrame([(i, f"t{k}") for i, k in rows], "id long, key string").distinct(), "key")
+    for size in (3, 1000):
+        out = graphs.sharing_alike(members, "key", size=size, rows=100)
+        got = [tuple(r) for r in out.select("src", "dst", "w").collect()]
+        assert len(got) == len(want)
+        assert set(got) == want
+    assert graphs.sharing_alike(members.limit(0), "key").count() == 0
