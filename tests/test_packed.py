@@ -89,3 +89,34 @@ def test_tiles_of_shared_keys(spark, monkeypatch, spread):
         assert len(net.placed) == 1
         net.close()
     assert packed.unpack(packed.sharing(spark.createDataFrame([], "id long, key long"), 4).tiles).count() == 0
+
+
+@pytest.mark.parametrize("most", [10, 1 << 20])
+def test_training_on_tiles_is_training_on_rows(spark, monkeypatch, most):
+    """Full batch and both kinds of subgraphs, with vertices that have no edge."""
+    from relayout.operators import normalize, sampling
+    from relayout.sources import graphs
+    from relayout.training import train
+
+    monkeypatch.setattr(products, "BROADCAST_EDGES", most)
+    rng = np.random.default_rng(3)
+    members = spark.createDataFrame([(int(i), int(k)) for i, k in zip(rng.integers(0, 40, 60), rng.integers(0, 25, 60), strict=True)], "id long, key long").persist()
+    bands = spark.createDataFrame([(v, rng.normal(size=6).tolist()) for v in range(44)], "vid long, h array<double>").persist()
+    labels = spark.createDataFrame([(v, v % 3, "train" if v % 4 else "test") for v in range(44)], "vid long, y int, split string")
+    config = train.Config(hidden=4, classes=3, order="DSDS", epochs=2, rate=0.1)
+    rows, tiles = graphs.sharing(members, "key").persist(), packed.sharing(members, 4)
+    whole = packed.normalised(tiles, bands.select("vid"))
+    loops = normalize.normalize(normalize.add_loops(rows, bands.select("vid")))
+    want = {(r.src, r.dst): r.w for r in loops.collect()}
+    got = {(r.src, r.dst): r.w for r in packed.unpack(whole.tiles, whole.scale).collect()}
+    assert got.keys() == want.keys()
+    assert all(abs(got[k] - want[k]) < 1e-12 for k in want)
+    batches = sampling.random_vertices(bands.select("vid"), 2, 5)
+    runs = [(train.fit_full(e, bands, 6, labels, config), train.fit_full(f, bands, 6, labels, config)) for e, f in [(whole, loops)]]
+    for kind in ("relayout", "data_parallel"):
+        runs.append(tuple(train.fit_subgraphs(e, bands, 6, labels, batches, config, kind=kind) for e in (tiles, rows)))
+    for a, b in runs:
+        assert a.updates == b.updates > 0
+        assert all(np.allclose(x, y, atol=1e-10) for x, y in zip(a.weights, b.weights, strict=True))
+        assert [e["accuracy"] for e in a.epochs] == [e["accuracy"] for e in b.epochs]
+    members.unpersist()
