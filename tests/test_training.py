@@ -140,3 +140,35 @@ def test_experiment_rows(spark):
     assert experiments.speedups(made).count() == 4 and experiments.ratios(made).count() == 5
     each = experiments.epochs(spark, "ring", edges, h.select("vid"), (8, 4, 3), 2, orders=["DSDS", "SSSS"])
     assert [r[2] for r in each] == ["DSDS", "SSSS"] and each[0][10] < each[1][10]
+
+
+def test_what_the_caller_keeps_stays_and_subgraphs_are_made_once(spark, monkeypatch):
+    edges, h, width, labels, batches, _ = subgraphs(spark)
+    frames = [df.persist() for df in (edges, h, labels, batches)]
+    made = []
+    for name in ("_subgraph", "_parallel_inputs"):
+        monkeypatch.setattr(train, name, lambda *a, f=getattr(train, name): made.append(f.__name__) or f(*a))
+    config = train.Config(hidden=8, classes=3, parts=2, epochs=2, rate=0.1, order="DSDS")
+    for kind in ("relayout", "data_parallel"):
+        train.fit_subgraphs(edges, h, width, labels, batches, config, kind=kind)
+    assert all(df.storageLevel.useMemory for df in frames)
+    assert sorted(made) == ["_parallel_inputs"] * 2 + ["_subgraph"] * 4
+    for df in frames:
+        df.unpersist()
+
+
+def test_accuracy_runs_share_one_net(spark, monkeypatch):
+    """The whole graph is normalised and loaded once, and each epoch's accuracy is that of its own weights."""
+    edges, h, width, labels, batches, _ = subgraphs(spark)
+    normal = normalize.normalize(normalize.add_loops(edges, h.select("vid"))).persist()
+    loaded, shares = [], []
+    monkeypatch.setattr(train, "load", lambda *a, f=train.load: loaded.append(f(*a)) or loaded[-1])
+    config = train.Config(hidden=8, classes=3, parts=2, epochs=3, rate=0.1, order="DSDS")
+    rows = experiments.accuracy(spark, "ring", edges, h, width, labels, batches, config, lambda e, b: normal).collect()
+    assert len(loaded) == 1 and len(rows) == 9
+    for epochs in (1, 2, 3):
+        weights = by_hand([collected(normal, h, labels)], config, width, epochs)[1]
+        net = Relayout(normal, parts=2)
+        shares.append(train.accuracy(train.predict(net, "DSDS", h, weights), labels))
+        net.close()
+    assert [r.accuracy for r in sorted(rows, key=lambda r: r.epoch) if r.run == "full"] == shares
