@@ -120,3 +120,11 @@ def test_training_on_tiles_is_training_on_rows(spark, monkeypatch, most):
         assert all(np.allclose(x, y, atol=1e-10) for x, y in zip(a.weights, b.weights, strict=True))
         assert [e["accuracy"] for e in a.epochs] == [e["accuracy"] for e in b.epochs]
     members.unpersist()
+
+
+def test_made_tiles_are_not_broadcast_as_rows(spark, monkeypatch):
+    monkeypatch.setattr(packed, "FEW", 10)
+    made = packed.sharing(spark.createDataFrame([(i, i // 4) for i in range(40)], "id long, key long"), 4)
+    net = Relayout(made, parts=4)
+    assert net.tiles is not None and net.replicate != "broadcast"
+    net.close()
