@@ -128,3 +128,23 @@ def test_made_tiles_are_not_broadcast_as_rows(spark, monkeypatch):
     net = Relayout(made, parts=4)
     assert net.tiles is not None and net.replicate != "broadcast"
     net.close()
+
+
+@pytest.mark.parametrize("spread", [1, 1 << 20, 1 << 33])
+def test_keys_and_ids_of_any_range(spark, spread):
+    """Keys and ids that fit one number together, and those that do not, negative ones among them; repeated rows."""
+    rows = [((i * 7 % 30 - 9) * spread, (i % 11 - 5) * spread) for i in range(200)]
+    by = {}
+    for i, k in rows:
+        by.setdefault(k, set()).add(i)
+    want = {(a, b) for some in by.values() for a in some for b in some if a != b}
+    got = [(r.src, r.dst) for r in packed.unpack(packed.sharing(spark.createDataFrame(rows + rows, "id long, key long"), 4).tiles).collect()]
+    assert len(got) == len(want)
+    assert set(got) == want
+
+
+def test_distinct_pairs_are_sorted_not_hashed(monkeypatch):
+    monkeypatch.setattr(np, "unique", None)
+    x = np.array([5, 1, 5, 1 << 63, 0, 0], np.uint64)
+    assert packed.ordered(x).tolist() == [0, 1, 5, 1 << 63]
+    assert packed.ordered(np.zeros(0, np.uint64)).tolist() == []
