@@ -172,3 +172,23 @@ def test_accuracy_runs_share_one_net(spark, monkeypatch):
         shares.append(train.accuracy(train.predict(net, "DSDS", h, weights), labels))
         net.close()
     assert [r.accuracy for r in sorted(rows, key=lambda r: r.epoch) if r.run == "full"] == shares
+
+
+def test_settled_frames_stand_without_what_made_them(spark, tmp_path, monkeypatch):
+    """Without a checkpoint folder a frame is only kept; with one its rows are read from there, and what was kept for it goes."""
+    from pyspark import SparkContext
+
+    from relayout.session import settled
+
+    base = spark.range(100).selectExpr("id % 7 as k", "id").persist()
+    held = [base]
+    monkeypatch.setattr(SparkContext, "getCheckpointDir", lambda self: None)
+    assert settled(base.groupBy("k").count(), held).storageLevel.useMemory
+    assert held == [base]
+    monkeypatch.undo()
+    spark.sparkContext.setCheckpointDir(str(tmp_path))
+    got = settled(base.groupBy("k").count(), held)
+    assert held == [] and not base.storageLevel.useMemory
+    assert "Exchange" not in got._jdf.queryExecution().analyzed().toString()
+    assert {(r["k"], r["count"]) for r in got.collect()} == {(k, 15 if k < 2 else 14) for k in range(7)}
+    got.unpersist()
