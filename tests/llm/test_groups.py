@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from oracle import compare
-from relayout.llm import embedding_duplicates, language_id, mixing, near_duplicates, queries, toxicity
+from relayout.llm import common, embedding_duplicates, language_id, mixing, near_duplicates, queries, toxicity
 from relayout.llm.common import connected_components
 
 
@@ -39,6 +39,24 @@ def test_components(spark):
     assert connected_components(df.where("false")).count() == 0
 
 
+def test_components_of_few_edges_take_no_rounds(spark, monkeypatch):
+    """The driver holds the plans of rounds; as many as a group's links need made it outgrow its memory."""
+    rng = random.Random(4)
+    links = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(i + 1, i) for i in range(200, 299)] + [(7, 7), (0, 5), (5, 0)]
+    df = spark.createDataFrame(links, "a long, b long").repartition(5)
+    written = []
+    monkeypatch.setattr(common, "stored", lambda df, f=common.stored, **k: written.append(1) or f(df, **k))
+    found = {r.node: r.component for r in connected_components(df).collect()}
+    assert len(written) == 2
+    low = reach(300, links)
+    assert found == {i: low[i] for i in range(300) if low[i] != i}
+    assert found == {r.node: r.component for r in connected_components(df, few=0).collect() if r.node != r.component}
+    assert len(written) > 4
+    monkeypatch.setattr(common, "HOT", 5)
+    star = spark.createDataFrame([(0, i) for i in range(1, 60)] + [(100, 101), (101, 59)], "a long, b long")
+    assert {r.component for r in connected_components(star, few=0).collect()} == {0}
+
+
 def near_texts():
     rng = random.Random(5)
     base = [" ".join(rng.choice("abcdefghij") + str(rng.randrange(40)) for _ in range(60)) for _ in range(6)]
