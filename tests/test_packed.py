@@ -2,6 +2,7 @@
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from oracle import compare
 from relayout import queries
@@ -148,3 +149,67 @@ def test_distinct_pairs_are_sorted_not_hashed(monkeypatch):
     x = np.array([5, 1, 5, 1 << 63, 0, 0], np.uint64)
     assert packed.ordered(x).tolist() == [0, 1, 5, 1 << 63]
     assert packed.ordered(np.zeros(0, np.uint64)).tolist() == []
+
+
+def memberships(seed=4):
+    """Common keys, keys within a common one, keys that overlap it, ids with the same keys, repeated rows, nulls and ids with a key of their own."""
+    rng = np.random.default_rng(seed)
+    rows = [(i, 0) for i in range(25)] + [(i, 1) for i in range(20, 34)] + [(i, 10 + i // 2) for i in range(20)] + [(i, 40 + i) for i in range(44)]
+    return rows + [(int(i), 90 + int(k)) for i, k in zip(rng.integers(0, 40, 40), rng.integers(0, 20, 40), strict=True)] + [(3, 0), (None, 0), (3, None)]
+
+
+def linked(rows):
+    by = {}
+    for i, k in rows:
+        if i is not None and k is not None:
+            by.setdefault(k, set()).add(i)
+    return {(a, b) for some in by.values() for a in some for b in some if a != b}
+
+
+def test_classes_stand_for_all_pairs(spark):
+    """Pairs of classes, and of ids in one class, are the pairs of ids that share a key; keys within a common one make no class."""
+    rows = memberships()
+    made = packed.classed(spark.createDataFrame(rows, "id long, key long"), 4)
+    tiles = {(r.src, r.dst) for r in packed.unpack(made.tiles).collect()}
+    ids = {}
+    for i, c in zip(made.ids.tolist(), made.names[made.of].tolist(), strict=True):
+        ids.setdefault(c, []).append(i)
+    got = {(a, b) for c in ids for d in ids if c == d or (c, d) in tiles for a in ids[c] for b in ids[d] if a != b}
+    assert got == linked(rows)
+    assert len(tiles) < len(got) / 2
+    made = packed.classed(spark.createDataFrame([(i, 0) for i in range(30)] + [(i, 1 + i // 2) for i in range(30)], "id long, key long"), 4)
+    assert len(made.names) == 1
+    assert packed.unpack(made.tiles).count() == 0
+    assert not len(packed.classed(spark.createDataFrame([(1, 1), (2, 2)], "id long, key long"), 4).ids)
+
+
+def test_training_on_classes_is_training_on_rows(spark):
+    """Full batch and both kinds of subgraphs, with vertices that have no edge, and every order; no pair of ids is made."""
+    from relayout.operators import normalize, sampling
+    from relayout.plans.orders import enumerate_orders
+    from relayout.training import train
+
+    rng = np.random.default_rng(3)
+    rows = memberships()
+    bands = spark.createDataFrame([(v, rng.normal(size=6).tolist()) for v in range(48)], "vid long, h array<double>").persist()
+    labels = spark.createDataFrame([(v, v % 3, "train" if v % 4 else "test") for v in range(48)], "vid long, y int, split string")
+    edges = spark.createDataFrame([(a, b, 1.0) for a, b in sorted(linked(rows))], "src long, dst long, w double").persist()
+    made = packed.classed(spark.createDataFrame(rows, "id long, key long"), 4)
+    whole = packed.normalised(made, bands.select("vid"))
+    loops = normalize.normalize(normalize.add_loops(edges, bands.select("vid"))).persist()
+    batches = sampling.random_vertices(bands.select("vid"), 2, 5)
+    config = train.Config(hidden=4, classes=3, order="DSDS", epochs=2, rate=0.1)
+    runs = [tuple(train.fit_full(e, bands, 6, labels, config) for e in (whole, loops))]
+    for kind in ("relayout", "data_parallel"):
+        runs.append(tuple(train.fit_subgraphs(e, bands, 6, labels, batches, config, kind=kind) for e in (made, edges)))
+    for a, b in runs:
+        assert a.updates == b.updates > 0
+        assert all(np.allclose(x, y, atol=1e-10) for x, y in zip(a.weights, b.weights, strict=True))
+        assert [e["accuracy"] for e in a.epochs] == [e["accuracy"] for e in b.epochs]
+    weights = train.initial_weights((6, 4, 2), 0)
+    net, other = Relayout(whole, parts=4), Relayout(loops, parts=4)
+    up = bands.select("vid", F.slice("h", 1, 2).alias("h"))
+    for order in enumerate_orders(2)[6:10:3]:
+        assert all(np.allclose(x, y, atol=1e-10) for x, y in zip(net.epoch(order, bands, weights, up), other.epoch(order, bands, weights, up), strict=True))
+    with pytest.raises(ValueError, match="by classes"):
+        Relayout(made, parts=4)

@@ -192,3 +192,39 @@ def test_settled_frames_stand_without_what_made_them(spark, tmp_path, monkeypatc
     assert "Exchange" not in got._jdf.queryExecution().analyzed().toString()
     assert {(r["k"], r["count"]) for r in got.collect()} == {(k, 15 if k < 2 else 14) for k in range(7)}
     got.unpersist()
+
+
+def test_standard_grams_are_those_of_long_form(spark):
+    """A row for each id: repeated ids, texts too short for a gram or null, a null id; buckets that no training text has."""
+    text = ["the quick brown fox", "jumps over", None, "abc", "", "lazy dogs sleep", "the quick brown dog jumps"]
+    docs = spark.createDataFrame([(i // 2 if i % 5 else i, text[i % 7]) for i in range(40)] + [(None, "some text")], "doc_id long, text string")
+    v = docs.select(F.col("doc_id").alias("vid")).distinct()
+    training = v.where(features.split_of(F.col("vid")) == "train")
+    counts = features.gram_counts(docs, 16)
+    total = counts.groupBy("vid").agg(F.sum("n").alias("total"))
+    long = counts.join(total, "vid").select("vid", "fid", (F.col("n") / F.col("total")).alias("val"))
+    want = {r.vid: r.h for r in features.bands_of(features.standardised(long, training, training.count()), v, 16).collect()}
+    rows = features.standard_grams(docs, 16).collect()
+    assert len(rows) == len(want)
+    assert all(np.allclose(r.h, want[r.vid], atol=1e-9) for r in rows)
+
+
+def test_local_pass_takes_the_narrower_side_first():
+    """Gradients and loss of layers that widen and that narrow, against the sparse product first; no wide matrix is aggregated."""
+    rng = np.random.default_rng(1)
+    a = rng.random((7, 7))
+    a += a.T
+    h, y, weights = rng.normal(size=(7, 6)), np.array([0, 1, -1, 0, 1, 1, -1]), [rng.normal(size=s) for s in ((6, 3), (3, 5), (5, 2))]
+    seen = []
+    gradients, loss = train.local_pass(7, None, None, None, h, y, weights, product=lambda x: seen.append(x.shape[1]) or a @ x)
+    assert max(seen) == 3
+    at = [h]
+    for l, w in enumerate(weights):
+        at.append(a @ at[-1] @ w if l == 2 else np.maximum(a @ at[-1] @ w, 0))
+    p = np.exp(at[-1]) / np.exp(at[-1]).sum(axis=1, keepdims=True)
+    used = y >= 0
+    assert abs(loss + np.log(p[used, y[used]]).mean()) < 1e-12
+    g = np.where(used[:, None], (p - np.eye(2)[y]) / used.sum(), 0)
+    for l in (2, 1, 0):
+        assert np.allclose(gradients[l], (a @ at[l]).T @ g)
+        g = a @ g @ weights[l].T * (at[l] > 0)

@@ -97,3 +97,12 @@ def test_pairs_of_ids_with_the_same_keys(spark):
         assert len(got) == len(want)
         assert set(got) == want
     assert graphs.sharing_alike(members.limit(0), "key").count() == 0
+
+
+def test_classes_of_documents_are_all_pairs(spark, hot):
+    """The training graph by classes: a line of seventy documents, one within it, and a document of no other; among some documents too."""
+    for among, most in ((None, 70), (spark.range(9), 9)):
+        made = graphs.overlap_tiles(spark, hot, 4, among)
+        assert made.ids.tolist() == list(range(most))
+        assert made.names.tolist() == [0]
+        assert made.tiles.count() == 0
